@@ -1,7 +1,70 @@
-"""placeholder"""
+"""Training-data pipeline: language ID, line dedup, n-gram Jaccard join, source mixing, byte-level BPE.
+
+Each stage takes (spark, docs, sf_dir) and returns a DataFrame, which is written as Parquet and reread for the next.
+All but the last return the columns of ``documents``.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from octmat.llm import bpe, langid, lines, mixing, near
+from octmat.sources.shared import table, written
+
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+
+
+def _columns(docs: DataFrame) -> DataFrame:
+    return docs.select(*COLUMNS)
+
+
+def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose text no language model accepts go; ``lang`` stays as it was given."""
+    model = langid.fit(docs.select("doc_id", "text", "lang"))
+    return _columns(langid.identify(_columns(docs), model).where("accepted"))
+
+
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Lines that ten or more documents share go from all; n_chars follows the text."""
+    left = lines.drop_repeated_lines(_columns(docs))
+    return _columns(left.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text").cast("long"))))
+
+
+def jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of near duplicates stays, that of the smallest doc_id."""
+    return _columns(near.dedup(_columns(docs)))
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as the mix takes them: not at all, once or twice."""
+    return _columns(mixing.emit(mixing.mix(_columns(docs))))
+
+
+def byte_bpe(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """doc_id, source, ids, n_tokens and the round trip's verdict for each row."""
+    from octmat import _tokenizer_assets
+
+    ranks = bpe.read_ranks(_tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+    coded = bpe.encode(_columns(docs), ranks, _tokenizer_assets.PATTERN)
+    same = F.col("decoded") == F.encode(F.coalesce("text", F.lit("")), "UTF-8")
+    return coded.select("doc_id", "source", F.size("ids").cast("long").alias("n_tokens"), "ids", same.alias("round_trip"))
+
+
+STAGES = [
+    ("language_id", language_id),
+    ("line_dedup", line_dedup),
+    ("jaccard_join", jaccard_join),
+    ("mix_sources", mix_sources),
+    ("byte_bpe", byte_bpe),
+]
+
+#: Language models and near duplicates by signatures can't be put in SQL; the tests hold run() against a plain version.
 ORACLE_SQL = None
-STAGES = []
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = written(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -45,7 +45,7 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share:
     ``share`` (a fraction) of all sizes is dealt by weight; no target is above ``cap`` times its
     source's size, and what is cut off goes to the others by weight. In the order of
     cap over weight, the sources at their cap are a prefix, so the level of the
-    rest is the first that does not exceed the next source's own ratio.
+    rest is the first, and so the largest, that does not exceed the next source's own ratio.
     """
     up, down = share
     by_name = Window.orderBy("key")
@@ -59,7 +59,7 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share:
         .withColumn("all_size", F.sum("source_size").over(whole))
         .withColumn("level", (F.lit(up) * F.col("all_size") - F.lit(down) * F.col("capped")).cast("double") / (F.lit(down) * F.col("left_w")).cast("double"))
     )
-    level = F.min(F.when(F.col("level") <= F.col("ratio"), F.col("level"))).over(whole)
+    level = F.max(F.when(F.col("level") <= F.col("ratio"), F.col("level"))).over(whole)
     return ranked.withColumn("level", level).select("key", "source_size", F.least((F.lit(cap) * F.col("source_size")).cast("double"), F.coalesce(F.col("w") * F.col("level"), F.lit(float("inf")))).alias("target"))
 
 
@@ -115,7 +115,7 @@ l AS (
   FROM r),
 v AS (SELECT *, CAST(3 * all_size - 2 * capped AS DOUBLE) / CAST(2 * left_w AS DOUBLE) AS lev FROM l),
 t AS (
-  SELECT key, source_size, least(CAST(2 * source_size AS DOUBLE), coalesce(w * (SELECT min(lev) FROM v WHERE lev <= ratio), CAST('inf' AS DOUBLE))) AS target
+  SELECT key, source_size, least(CAST(2 * source_size AS DOUBLE), coalesce(w * (SELECT max(lev) FROM v WHERE lev <= ratio), CAST('inf' AS DOUBLE))) AS target
   FROM v),
 e AS (
   SELECT doc_id, size, source_size, target,

@@ -39,17 +39,17 @@ def propagate(state: DataFrame, shards: int, rounds: int = 4, slack: float = SLA
     """(row, group, size, shard) after ``rounds`` of moves towards the shard that holds most of the group."""
     for i in range(rounds):
         cells = state.groupBy("group", "shard").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
-        linked = cells.groupBy("group").agg(F.sum("n").alias("all"), F.max(F.struct("n", (-F.col("shard")).alias("to"))).alias("most"))
-        wish = linked.where("all > 1").select("group", (-F.col("most.to")).alias("to"))
+        linked = cells.groupBy("group").agg(F.sum("n").alias("all"), F.max(F.struct("n", F.xxhash64("group", "shard").alias("tie"), "shard")).alias("most"))
+        wish = linked.where("all > 1").select("group", F.col("most.shard").alias("to"))
         moves = written(state.join(wish, "group", "left"), "wish")
         flow = moves.groupBy("shard", "to").agg(F.sum("size").cast("double").alias("bytes")).collect()  # at most shards ** 2 rows
-        load = [0.0] * shards
+        most = (1 + slack) * sum(size for *_, size in flow) / shards
+        room = [most] * shards  # unlinked documents can leave later, so they leave room
         want = {}
         for shard, to, size in flow:
-            load[shard] += size
+            room[shard] -= size if to is not None else 0.0
             if to is not None and to != shard:
                 want[shard, to] = size
-        room = [(1 + slack) * sum(load) / shards - x for x in load]
         quota = {}
         for a, b in want:  # what two shards exchange leaves their sizes as they are; the rest shares the room
             back = min(want[a, b], want.get((b, a), 0.0))
@@ -64,7 +64,7 @@ def propagate(state: DataFrame, shards: int, rounds: int = 4, slack: float = SLA
     return state
 
 
-def even_out(state: DataFrame, shards: int, rounds: int = 4, rows_a_bucket: int = ROWS_A_BUCKET) -> DataFrame:
+def even_out(state: DataFrame, shards: int, rounds: int = 6, rows_a_bucket: int = ROWS_A_BUCKET) -> DataFrame:
     """Moves bytes above a shard's share to shards below theirs; what is over lies on a line that the gaps of the others divide."""
     for i in range(rounds):
         state = written(state, "shards")
@@ -78,10 +78,10 @@ def even_out(state: DataFrame, shards: int, rounds: int = 4, rows_a_bucket: int
         alone = state.join(state.groupBy("group").agg((F.count(F.lit(1)) > 1).cast("int").alias("linked")), "group")
         pool = alone.withColumn("above", above).where((F.col("above") >= 1) & (F.col("size") <= F.col("above")))
         per = max(1, n // shards // rows_a_bucket)
-        pool = pool.withColumn("b", F.floor(chance(F.col("row"), "b", i) * per).cast("long"))
-        pool = prefix_sum(pool, ["shard"], ["linked", "b"], [F.col("size").desc(), F.col("row")], "size", "upto")
-        out = pool.where(F.col("upto") <= F.col("above")).select("row", "size", "b", F.lit(0).alias("one"))
-        out = prefix_sum(out, ["one"], ["b"], [F.col("size").desc(), F.col("row")], "size", "upto")
+        pool = pool.withColumn("b", F.floor(chance(F.col("group"), "b", i) * per).cast("long"))
+        pool = prefix_sum(pool, ["shard"], ["linked", "b"], [F.col("group"), F.col("size").desc(), F.col("row")], "size", "upto")
+        out = pool.where(F.col("upto") <= F.col("above")).select("row", "group", "size", "b", F.lit(0).alias("one"))
+        out = prefix_sum(out, ["one"], ["b"], [F.col("group"), F.col("size").desc(), F.col("row")], "size", "upto")
         gaps, at = [], 0.0
         for s, v in over.items():
             if v < 0:
