@@ -42,29 +42,47 @@ PLUS = _RNG.integers(0, 1 << 63, TOKENS, dtype=np.uint64)
 WINDOW = _RNG.integers(1, 1 << 63, WORDS, dtype=np.uint64) | np.uint64(1)
 
 
-class Shingler:
-    """Sets of shingles as sorted 64-bit hashes; keeps the hashes of words it has met."""
-
-    def __init__(self):
-        self.words: dict[str, int] = {}
-
-    def __call__(self, text: str | None) -> np.ndarray:
-        words = (text or "").lower().split()
-        if len(self.words) > 500_000:
-            self.words.clear()
-        known = self.words
-        for w in set(words).difference(known):
-            known[w] = xxhash.xxh3_64_intdigest(w)
-        h = np.fromiter(map(known.__getitem__, words), np.uint64, len(words))
-        n = min(WORDS, len(h))
-        if not n:
-            return h
-        out = np.zeros(len(h) - n + 1, np.uint64)
-        for k in range(n):
-            x = h[k : len(h) - n + 1 + k] * WINDOW[k]
-            out += x ^ (x >> np.uint64(31))
-        out ^= out >> np.uint64(32)
-        return np.unique(out * np.uint64(0x9E3779B97F4A7C15))
+BASE = 0x9E3779B97F4A7C15
+_BYTES = _RNG.integers(0, 1 << 63, 256, dtype=np.uint64)
+#: White space: fixed values.
+_GAP = np.zeros(256, bool)
+_GAP[[0x20, *range(0x09, 0x0E)]] = True
+_POWERS: list[np.ndarray] = []
+
+
+def _powers(n: int) -> list[np.ndarray]:
+    """BASE ** i and BASE ** -i modulo 2 ** 64 for i below n at least."""
+    if not _POWERS or len(_POWERS[0]) < n:
+        n = max(1 << 17, 1 << (n - 1).bit_length())
+        _POWERS[:] = [np.multiply.accumulate(np.r_[np.uint64(1), np.full(n - 1, x, np.uint64)]) for x in (np.uint64(BASE), np.uint64(pow(BASE, -1, 1 << 64)))]
+    return _POWERS
+
+
+def word_hashes(text: bytes) -> np.ndarray:
+    """A 64-bit hash of each word, from sums of bytes times powers that stand at the word's place."""
+    x = np.frombuffer(text, np.uint8)
+    edge = np.diff(np.r_[True, _GAP[x], True].astype(np.int8))
+    start, end = np.flatnonzero(edge < 0), np.flatnonzero(edge > 0)
+    up, down = _powers(len(x) + 1)
+    total = np.zeros(len(x) + 1, np.uint64)
+    np.cumsum(_BYTES[x] * up[: len(x)], out=total[1:])
+    h = (total[end] - total[start]) * down[start] + (end - start).astype(np.uint64)
+    h ^= h >> np.uint64(32)
+    return h * np.uint64(0xBF58476D1CE4E5B9)
+
+
+def shingles(text: str | None) -> np.ndarray:
+    """The set of a text's shingles as sorted 64-bit hashes."""
+    h = word_hashes((text or "").lower().encode())
+    n = min(WORDS, len(h))
+    if not n:
+        return h
+    out = np.zeros(len(h) - n + 1, np.uint64)
+    for k in range(n):
+        x = h[k : len(h) - n + 1 + k] * WINDOW[k]
+        out += x ^ (x >> np.uint64(31))
+    out ^= out >> np.uint64(32)
+    return np.unique(out * np.uint64(BASE))
 
 
 def signature(shingles: np.ndarray) -> np.ndarray:
@@ -81,7 +99,6 @@ def shingled(docs: DataFrame) -> DataFrame:
     """(doc_id, key, sig) of each text; key and sig are null where a text has no words."""
 
     def run(batches):
-        shingles = Shingler()
         for whole in batches:
             for i in range(0, whole.num_rows, STEP):
                 b = whole.slice(i, STEP)
@@ -166,19 +183,48 @@ def _pairs_mask(b: np.ndarray, i: int, j: int) -> np.ndarray:
     return ~np.eye(n, dtype=bool) if i == j else b[:, None] != b[None, :]
 
 
-def _meet(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
-    """Links (a, b) that span what the signatures of a bucket hold for similar."""
-    pdf = pdf.drop_duplicates("rep")
-    sig = np.frombuffer(b"".join(pdf["sig"]), np.uint32).reshape(-1, TOKENS)
-    n = len(sig)
-    same = np.zeros((n, n), np.uint8)
+LEAST_SAME = TOKENS * (SIMILARITY - SLACK * math.sqrt(SIMILARITY * (1 - SIMILARITY) / TOKENS))
+
+
+def _meet(rep: np.ndarray, b: np.ndarray, sig: np.ndarray, i: int, j: int) -> tuple[np.ndarray, np.ndarray]:
+    """Links that span what the signatures of a bucket hold for similar. Searches begin at small ids, so equal links come from many buckets."""
+    rep, first = np.unique(rep, return_index=True)
+    b, sig = b[first], sig[first]
+    same = np.zeros((len(rep), len(rep)), np.uint8)
     for t in range(TOKENS):
         same += sig[:, t, None] == sig[None, :, t]
-    least = TOKENS * (SIMILARITY - SLACK * math.sqrt(SIMILARITY * (1 - SIMILARITY) / TOKENS))
-    parent = forest((same >= least) & _pairs_mask(pdf["b"].to_numpy(), keys[1], keys[2]))
-    rep = pdf["rep"].to_numpy()
+    parent = forest((same >= LEAST_SAME) & _pairs_mask(b, i, j))
     child = np.flatnonzero(parent >= 0)
-    return pd.DataFrame({"a": rep[child], "b": rep[parent[child]]})
+    return rep[child], rep[parent[child]]
+
+
+def _meet_all(batches):
+    """(path, i, j, b, rep, sig), sorted by the first three, to links (a, b). What is held at once is a batch and one comparison."""
+    held = None
+    for batch in _and_end(batches):
+        if batch is not None:
+            held = batch if held is None else pa.concat_batches([held, batch])
+        if held is None or not held.num_rows:
+            continue
+        path, i, j, b, rep = (np.array(held.column(k)) for k in range(5))
+        sig = np.frombuffer(b"".join(held.column(5).to_pylist()), np.uint32).reshape(-1, TOKENS)
+        cuts = np.r_[0, np.flatnonzero((np.diff(path) != 0) | (np.diff(i) != 0) | (np.diff(j) != 0)) + 1, len(path)]
+        if batch is not None:  # the last comparison may go on in the next batch
+            held = held.slice(cuts[-2])
+            cuts = cuts[:-1]
+        size = np.diff(cuts)
+        two = cuts[:-1][size == 2]
+        two = two[(sig[two] == sig[two + 1]).sum(axis=1) >= LEAST_SAME]
+        out = [(rep[two], rep[two + 1])]
+        for at, n in zip(cuts[:-1][size > 2].tolist(), size[size > 2].tolist(), strict=True):
+            s = slice(at, at + n)
+            out.append(_meet(rep[s], b[s], sig[s], i[at], j[at]))
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], ["a", "b"])
+
+
+def _and_end(batches):
+    yield from batches
+    yield None
 
 
 def candidates(classes: DataFrame, runs: int) -> DataFrame:
@@ -188,17 +234,21 @@ def candidates(classes: DataFrame, runs: int) -> DataFrame:
     leaves = None
     for level in range(1, LEVELS + 1):
         now = written(now, "paths")
-        full = now.groupBy("path").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-        met = written(now.join(full, "path"), "met")
         last = level == LEVELS
-        leaf = met if last else met.where(F.col("n") <= BUCKET)
+        full = now.groupBy("path").agg(F.count(F.lit(1)).alias("n"), *[F.bit_xor(F.xxhash64(F.lit(k), "rep")).alias(f"x{k}") for k in (1, 2)])
+        full = full.where("n > 1").withColumn("leaf", F.lit(last) | (F.col("n") <= BUCKET))
+        # small buckets with equal members are compared once; large ones each split in their own way
+        full = full.groupBy("n", "leaf", "x1", "x2", F.when(~F.col("leaf"), F.col("path")).alias("own")).agg(F.min("path").alias("path"))
+        met = written(now.join(full.select("path", "n", "leaf"), "path"), "met")
+        leaf = met.where("leaf")
         leaves = leaf if leaves is None else leaves.unionByName(leaf)
-        more = met.where(F.col("n") > BUCKET)
+        more = met.where("not leaf")
         if last or more.isEmpty():
             break
         now = more.join(classes.select("rep", "sig"), "rep").select("rep", "path", "slot", "sig").mapInArrow(_split, "rep long, path long, slot long")
     rows = tiled(leaves.select("path", "rep", "n"), "path", "n").join(classes.select("rep", "sig"), "rep")
-    return rows.groupBy("path", "i", "j").applyInPandas(_meet, "a long, b long")
+    rows = rows.select("path", "i", "j", "b", "rep", "sig").repartition("path", "i", "j").sortWithinPartitions("path", "i", "j")
+    return rows.mapInArrow(_meet_all, "a long, b long").distinct()
 
 
 def intersections(sets: list[np.ndarray]) -> np.ndarray:
@@ -225,7 +275,7 @@ def intersections(sets: list[np.ndarray]) -> np.ndarray:
 
 def _check(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
     """For each member its links over the whole sets (copies of the other class counted), and a link that spans them."""
-    pdf = pdf.drop_duplicates("rep")
+    pdf = pdf.drop_duplicates("rep").sort_values("rep")
     sets = [np.frombuffer(x, np.uint64) for x in pdf["shingles"]]
     size = np.array([len(s) for s in sets])
     common = intersections(sets)
@@ -239,7 +289,7 @@ def _check(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
 def join(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
     """(doc_id, class_id, n_links, kept), one row for each row of ``docs`` (doc_id, text).
 
-    Two documents are linked if the Jaccard similarity of their sets of shingles (five lower-cased words; fewer words are one
+    Two documents are linked if the Jaccard similarity of their sets of shingles (five lower-cased words between white space; fewer words are one
     shingle) is at least 0.8. ``n_links`` counts the other rows linked directly, copies each; ``class_id`` is the smallest doc_id
     reachable over links, and ``kept`` marks the row whose doc_id it is. A text that is null or has no
     words is alone. Repeated rows are linked with each other. A null doc_id is never a class_id unless its
@@ -253,7 +303,6 @@ def join(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
     members = tiled(found.withColumnRenamed("id", "rep").join(sizes, "root").join(classes.select("rep", "key", "copies"), "rep"), "root", "size")
 
     def whole_sets(batches):
-        shingles = Shingler()
         for b in batches:
             got = [shingles(t) for t in b.column(0).to_pylist()]
             keep = pa.array([xxhash.xxh3_128_digest(s.tobytes()) == k for s, k in zip(got, b.column(1).to_pylist(), strict=True)])
@@ -285,7 +334,7 @@ def op9(spark, sf_dir):
 
 ORACLE = r"""
 WITH RECURSIVE w AS (
-  SELECT doc_id, list_filter(string_split_regex(lower(coalesce(text, '')), '\s+'), lambda x: x <> '') AS ws FROM documents),
+  SELECT doc_id, list_filter(string_split_regex(lower(coalesce(text, '')), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws FROM documents),
 s AS (
   SELECT DISTINCT doc_id, unnest(CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 5 THEN [array_to_string(ws, ' ')]
          ELSE list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' ')) END) AS sh FROM w),
