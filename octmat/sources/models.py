@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from octmat.functions import zcode
-from octmat.sources.shared import table
+from octmat.sources.shared import table, written
 
 PROPS = ("vp", "vs", "rho")
 
@@ -68,6 +68,7 @@ def blend(spark: SparkSession, sf_dir: str, top: int = 4) -> Callable[[DataFrame
         items = blend_cells(spark, sf_dir, depth)
         z = zcode.interleave([F.col(c) for c in "ijk"], depth)
         fine = items.groupBy(F.shiftright(z, 3 * (depth - top)).alias("a")).agg(*[F.sum(p).alias(p) for p in PROPS], F.count(F.lit(1)).alias("n"))
+        fine = written(fine, "means")  # one scan of the items serves all levels
         n = 1 << depth
         most = F.when(F.col("k") < n // 8, 4).when(F.col("k") < n // 4, 3).when(F.col("k") < n // 2, 2).otherwise(1)
         for g in range(top + 1):
