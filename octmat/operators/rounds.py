@@ -92,14 +92,11 @@ def build_rounds(samples: DataFrame, th: Thresholds, depth: int, stop_level: int
 def _build_retiring(rows, th, depth, stop_level, dims, literal, cut):
     done, rest = None, rows
     for level in range(depth, stop_level, -1):
-        # rest holds what is live at this level and coarser samples that wait for theirs
-        now = cut(_round(rest.where(F.col("level") == level), th, depth, dims, stop_level, literal))
-        out = now.where(F.col("level") == level)
+        now = cut(_round(rest, th, depth, dims, stop_level, literal))
+        out = now.where(F.col("level") == level)  # what stays at this level has failed; coarser rows go on
         done = out if done is None else done.unionByName(out)
-        waiting = rest.where(F.col("level") < level)
-        live = now.where(F.col("level") == level - 1)
-        rest = live.unionByName(waiting)
-    return done.unionByName(rest).select("z", "level", *PROPS) if done is not None else rest.select("z", "level", *PROPS)
+        rest = now.where(F.col("level") < level)
+    return (rest if done is None else done.unionByName(rest)).select("z", "level", *PROPS)
 
 
 def build_grid(samples: DataFrame) -> DataFrame:
