@@ -10,6 +10,7 @@ piece of one block is a single node, kept as a plain list of live pairs.
 from __future__ import annotations
 
 import base64
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -21,7 +22,7 @@ from octmat.sources.shared import table
 
 BLOCK = 32
 NONE = 1 << 62
-#: Pieces whose ids a task keeps; all are forgotten when so many are held.
+#: Pieces whose ids a task keeps in each of two generations; when the younger is full, the elder is forgotten.
 MOST_PIECES = 400_000
 #: Longer pieces are not kept.
 LONGEST_KEPT = 64
@@ -115,12 +116,13 @@ class Codec:
         self.ranks, self.find = ranks, regex.compile(pattern).findall
         self.bytes_of = {i: b for b, i in ranks.items()}
         self.known: dict[str, bytes] = {}
+        self.elder: dict[str, bytes] = {}
 
     def piece(self, piece: str) -> bytes:
-        ids = np.array(encode_piece(self.ranks, piece.encode()), np.int32).tobytes()
+        ids = self.elder.get(piece) or array("i", encode_piece(self.ranks, piece.encode())).tobytes()
         if len(piece) <= LONGEST_KEPT:
             if len(self.known) >= MOST_PIECES:
-                self.known.clear()
+                self.elder, self.known = self.known, {}
             self.known[piece] = ids
         return ids
 
