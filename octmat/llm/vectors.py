@@ -22,17 +22,37 @@ from octmat.sources.shared import table, written
 
 COSINE = 0.9
 #: Vectors that a cell is meant to own, and pivots at most (their vectors are broadcast).
-CELL = 8192
+CELL = 16384
 MOST_PIVOTS = 1024
 #: Vectors on one side of a comparison in a task.
-TILE = 8192
+TILE = 16384
+ROWS = 512
 #: Added to distances so that rounding never loses a pair; links themselves are decided by the cosine.
 EPS = 1e-9
 OUT = "cell long, home boolean, rep long, copies long, vec binary"
 
 
-def units(data: list[bytes]) -> np.ndarray:
-    return np.frombuffer(b"".join(data), np.float64).reshape(len(data), -1)
+def packed(x: np.ndarray) -> list[bytes]:
+    """Each row's bytes, in single precision where that loses nothing."""
+    with np.errstate(over="ignore"):
+        small = x.astype(np.float32)
+    exact = (small == x).all(axis=1)
+    return [small[i].tobytes() if e else x[i].tobytes() for i, e in enumerate(exact.tolist())]
+
+
+def units(data: list[bytes], dim: int) -> np.ndarray:
+    """Unit vectors in double precision."""
+    wide = np.array([len(d) == 8 * dim for d in data])
+    x = np.empty((len(data), dim))
+    for flag, kind in ((True, np.float64), (False, np.float32)):
+        at = np.flatnonzero(wide == flag)
+        x[at] = np.frombuffer(b"".join([data[i] for i in at]), kind).reshape(len(at), dim)
+    return normal(x)
+
+
+def normal(x: np.ndarray) -> np.ndarray:
+    x = x / np.abs(x).max(axis=1, initial=0)[:, None]  # so that no square over- or underflows
+    return x / np.sqrt((x * x).sum(axis=1))[:, None]
 
 
 def usable(column: str = "embedding"):
@@ -58,14 +78,15 @@ def _compare(keys: tuple, pdf: pd.DataFrame, cosine: float) -> pd.DataFrame:
     if not len(own) or not len(rest):
         return pd.DataFrame({"rep": [], "n": [], "a": [], "b": []}).astype("int64")
     a, b = own["rep"].to_numpy(), rest["rep"].to_numpy()
-    x, y, copies = units(own["vec"].tolist()), units(rest["vec"].tolist()), rest["copies"].to_numpy()
+    dim = int(keys[0]) >> 32
+    x, y, copies = units(own["vec"].tolist(), dim), units(rest["vec"].tolist(), dim), rest["copies"].to_numpy()
     links, linked = np.zeros(len(a), np.int64), {}
-    for i in range(0, len(a), 1024):
-        near = x[i : i + 1024] @ y.T >= cosine
+    for i in range(0, len(a), ROWS):
+        near = x[i : i + ROWS] @ y.T >= cosine
         r, c = np.nonzero(near)
         other = a[i + r] != b[c]
         r, c = r[other], c[other]
-        links[i : i + 1024] = np.bincount(r, copies[c], min(1024, len(a) - i)).astype(np.int64)
+        links[i : i + ROWS] = np.bincount(r, copies[c], min(ROWS, len(a) - i)).astype(np.int64)
         cuts = np.flatnonzero(np.diff(r)) + 1
         if len(r):
             linked.update(zip((i + r[np.r_[0, cuts]]).tolist(), np.split(c, cuts), strict=True))
@@ -105,7 +126,7 @@ def near_join(vectors: DataFrame, cosine: float = COSINE, cell: int = CELL, tile
     for dim, n in sizes.items():
         k = min(MOST_PIVOTS, max(1, round(n / cell)))
         picked = np.array([r.vec for r in distinct.where(F.size("vec") == dim).orderBy(F.xxhash64("rep"), "rep").limit(k).collect()], dtype=np.float64)
-        pivots[dim] = picked / np.linalg.norm(picked, axis=1)[:, None]
+        pivots[dim] = normal(picked)
     sent = spark.sparkContext.broadcast(pivots)
 
     def deal(batches):
@@ -118,10 +139,8 @@ def near_join(vectors: DataFrame, cosine: float = COSINE, cell: int = CELL, tile
                 for dim in np.unique(lengths):
                     at = np.flatnonzero(lengths == dim)
                     x = np.array(vecs.take(pa.array(at)).flatten(), dtype=np.float64).reshape(len(at), -1)
-                    x = x / np.abs(x).max(axis=1)[:, None]
-                    x = x / np.sqrt((x * x).sum(axis=1))[:, None]
-                    home, goes = cells_of(x, sent.value[int(dim)], radius)
-                    data = [r.tobytes() for r in x]
+                    home, goes = cells_of(normal(x), sent.value[int(dim)], radius)
+                    data = packed(x)
                     r, c = np.nonzero(goes)
                     cell_id = np.r_[c, home] + (int(dim) << 32)
                     row = np.r_[r, np.arange(len(at))]
