@@ -80,25 +80,17 @@ def _compare(keys: tuple, pdf: pd.DataFrame, cosine: float) -> pd.DataFrame:
     a, b = own["rep"].to_numpy(), rest["rep"].to_numpy()
     dim = int(keys[0]) >> 32
     x, y, copies = units(own["vec"].tolist(), dim), units(rest["vec"].tolist(), dim), rest["copies"].to_numpy()
-    links, linked = np.zeros(len(a), np.int64), {}
+    links, first, ends = np.zeros(len(a), np.int64), np.full(len(b), -1), []
     for i in range(0, len(a), ROWS):
         near = x[i : i + ROWS] @ y.T >= cosine
-        r, c = np.nonzero(near)
-        other = a[i + r] != b[c]
-        r, c = r[other], c[other]
-        links[i : i + ROWS] = np.bincount(r, copies[c], min(ROWS, len(a) - i)).astype(np.int64)
-        cuts = np.flatnonzero(np.diff(r)) + 1
-        if len(r):
-            linked.update(zip((i + r[np.r_[0, cuts]]).tolist(), np.split(c, cuts), strict=True))
-    # two home vectors with a member in common are joined by the member: one link a member and home vector at most
-    first = np.full(len(b), -1)
-    ends = []
-    for i, c in linked.items():
-        new, old = c[first[c] < 0], c[first[c] >= 0]
-        first[new] = i
-        ends += [(a[i], b[j]) for j in new]
-        for k in np.unique(first[old]):
-            ends.append((a[i], a[k]))
+        near &= a[i : i + ROWS, None] != b[None, :]
+        links[i : i + ROWS] = near @ copies
+        # a member belongs to the first home vector that it meets; home vectors with a member in common are joined through that one
+        new = np.flatnonzero((first < 0) & near.any(axis=0))
+        first[new] = i + near[:, new].argmax(axis=0)
+        ends += zip(a[first[new]].tolist(), b[new].tolist(), strict=True)
+        for r in np.flatnonzero(links[i : i + ROWS]):
+            ends += [(int(a[i + r]), int(a[k])) for k in np.unique(first[near[r]]) if k != i + r]
     at = np.flatnonzero(links)
     out = pd.DataFrame({"rep": a[at], "n": links[at], "a": a[at], "b": a[at]})
     spans = pd.DataFrame(ends, columns=["a", "b"]).drop_duplicates()
