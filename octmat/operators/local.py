@@ -20,16 +20,17 @@ def _get(p, what):
 
 def build_cubes(samples: DataFrame, th: Thresholds, cube_level: int, depth: int) -> DataFrame:
     """Octants of each cube, merged up to the cube itself."""
-    leaf = F.array(F.struct("z", "level", *PROPS))
-    rows = samples.select("sub", F.col("z").alias("a"), F.lit(True).alias("whole"), *PROPS, leaf.alias("leaves"))
+    rows = samples.select("sub", F.col("z").alias("a"), F.lit(True).alias("whole"), *PROPS)
     for level in range(depth - 1, cube_level - 1, -1):
         up = 3 * (depth - level)
         ok = (F.count(F.lit(1)) == 8) & F.bool_and("whole") & (F.count("vp") == 8) & (F.count("vs") == 8) & (F.count("rho") == 8) & homogeneous(th, _get)
-        rows = rows.groupBy("sub", F.shiftright("a", 3).alias("a")).agg(
-            F.coalesce(ok, F.lit(False)).alias("whole"), *[_get(p, "mean").alias(p) for p in PROPS], F.flatten(F.collect_list("leaves")).alias("leaves")
-        )
+        cell = F.struct(F.col("a").alias("z"), F.lit(depth).alias("level"), *PROPS)
+        leaves = F.collect_list(cell) if level == depth - 1 else F.flatten(F.collect_list("leaves"))
+        rows = rows.groupBy("sub", F.shiftright("a", 3).alias("a")).agg(F.coalesce(ok, F.lit(False)).alias("whole"), *[_get(p, "mean").alias(p) for p in PROPS], leaves.alias("leaves"))
         own = F.array(F.struct(F.shiftleft("a", up).alias("z"), F.lit(level).alias("level"), *PROPS))
         rows = rows.withColumn("leaves", F.when(F.col("whole"), own).otherwise(F.col("leaves")))
+    if depth == cube_level:
+        return rows.select(F.col("a").alias("z"), F.lit(depth).alias("level"), *PROPS)
     return rows.select(F.explode("leaves").alias("x")).select("x.*")
 
 

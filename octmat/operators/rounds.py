@@ -104,8 +104,14 @@ def build_grid(samples: DataFrame) -> DataFrame:
     return samples.select("z", "level", *PROPS)
 
 
-def build_seam(roots: DataFrame, th: Thresholds, cube_level: int, depth: int, dims: int = 3) -> DataFrame:
-    """Merges above the cubes. Only rows that cover a whole cube can merge further: at most one a cube."""
+def build_seam(roots: DataFrame, th: Thresholds, cube_level: int, depth: int, dims: int = 3, cut: Callable[[DataFrame], DataFrame] = written) -> DataFrame:
+    """Merges above the cubes. Only rows that cover a whole cube can merge further: at most one a cube.
+
+    The cubes' octants are written first: two branches read them, and the model must not run once for each.
+    """
+    if not cube_level:
+        return roots.select("z", "level", *PROPS)
+    roots = cut(roots.select("z", "level", *PROPS))
     rows = roots.select(F.lit(0).cast("long").alias("sub"), "z", "level", *PROPS)
     whole = rows.where(F.col("level") == cube_level)
     rest = rows.where(F.col("level") != cube_level).select("z", "level", *PROPS)

@@ -178,7 +178,25 @@ def test_local_has_no_exchange(spark):
     plan = local.build_cubes(s, TH, 2, 5)._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in plan
     assert "Exchange" not in rounds.local_round(s, TH, 5)._jdf.queryExecution().executedPlan().toString()
-    assert "Exchange" not in stack.build_stack(s, TH, 0 + 2, 5)._jdf.queryExecution().executedPlan().toString().split("Union")[-1].split("MapInArrow")[-1]
+    assert "Exchange" not in stack.stack_cubes(s, TH, 2, 5)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_model_runs_once(spark, tmp_path):
+    """A builder asks the model for each sample once, though two branches read the cubes' octants."""
+    calls = spark.sparkContext.accumulator(0)
+
+    def model(cells, depth):
+        def run(batches):
+            for b in batches:
+                calls.add(b.num_rows)
+                yield b
+
+        return models.basin()(cells.mapInArrow(run, cells.schema), depth)
+
+    for method in ("local", "stack", "maponly", "retire", "rounds"):
+        before = calls.value
+        stack.build(sample.oversample(spark, model, 3, 1, parts=4), TH, 3, 1, method).collect()
+        assert calls.value - before == 512, method
 
 
 def test_one_exchange_a_round(spark, basin):
