@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import partial
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -23,20 +24,26 @@ def map_group_reduce(df: DataFrame, mapper: Callable[[DataFrame], DataFrame] | N
     return reducer(keyed, names).drop(*names)
 
 
-def _verdict(th: Thresholds, dims: int, over: Callable[[Column], Column]) -> Column:
+#: What stands for eight merged values; the reference takes the mean, the others are ablations.
+VALUES = ("mean", "min", "max", "first")
+
+
+def _verdict(th: Thresholds | Callable, dims: int, over: Callable[[Column], Column]) -> Column:
+    """Whether a group is complete and alike. ``th`` may be a test of one's own: a function of ``get(prop, 'min' | 'max' | 'mean')``."""
     full = over(F.count(F.lit(1))) == 2**dims
     for p in PROPS:  # a cell without data never merges
         full &= over(F.count(p)) == 2**dims
     get = {"min": F.min, "max": F.max, "mean": lambda p: F.sum(p)}
     stat = lambda p, what: over(get[what](p)) / (2.0**dims if what == "mean" else 1.0)
-    return F.coalesce(full & homogeneous(th, stat), F.lit(False))
+    return F.coalesce(full & (th(stat) if callable(th) else homogeneous(th, stat)), F.lit(False))
 
 
-def merge_by_window(rows: DataFrame, names: list[str], th: Thresholds, depth: int, dims: int, least: int = 0) -> DataFrame:
+def merge_by_window(rows: DataFrame, names: list[str], th: Thresholds | Callable, depth: int, dims: int, least: int = 0, value: str = "mean") -> DataFrame:
     """One round: each row learns its group's verdict; of an alike group the first row becomes the parent."""
     w = Window.partitionBy(*names)
     over = lambda c: c.over(w)
-    means = {p: F.sum(p).over(w) / 2.0**dims for p in PROPS}
+    one = {"mean": lambda p: F.sum(p) / 2.0**dims, "min": F.min, "max": F.max, "first": lambda p: F.min_by(p, "z")}[value]
+    means = {p: F.sum(p).over(w) / 2.0**dims if value == "mean" else one(p).over(w) for p in PROPS}
     judged = rows.select("*", (_verdict(th, dims, over) & (F.col("level") > least)).alias("ok"), *[means[p].alias(f"m_{p}") for p in PROPS], (F.col("z") == F.min("z").over(w)).alias("head"))
     judged = judged.where(~F.col("ok") | F.col("head"))
     return judged.select(
@@ -60,8 +67,10 @@ def merge_by_lists(rows: DataFrame, names: list[str], th: Thresholds, depth: int
     return lists.select(*names, F.explode(F.when(ok, F.array(head)).otherwise(F.col("v"))).alias("x")).select(*names, "x.*")
 
 
-def _round(rows: DataFrame, th: Thresholds, depth: int, dims: int, least: int, literal: bool) -> DataFrame:
-    merge = merge_by_lists if literal else merge_by_window
+def _round(rows: DataFrame, th: Thresholds | Callable, depth: int, dims: int, least: int, literal: bool, value: str = "mean") -> DataFrame:
+    if literal and (callable(th) or value != "mean"):
+        raise ValueError("the literal form has the reference's test and mean only")
+    merge = merge_by_lists if literal else partial(merge_by_window, value=value)
     key = [zcode.sibling_key(F.col("z"), F.col("level"), depth, dims), F.col("level")]
     return map_group_reduce(rows, None, key, lambda df, names: merge(df, names, th, depth, dims, least))
 
@@ -72,27 +81,28 @@ def local_round(rows: DataFrame, th: Thresholds, depth: int, dims: int = 3) -> D
     return merge_by_window(keyed, ["sub", "k0"], th, depth, dims).drop("k0")
 
 
-def build_rounds(samples: DataFrame, th: Thresholds, depth: int, stop_level: int = 0, dims: int = 3, combiner: bool = False, retire: bool = False, literal: bool = False, cut: Callable[[DataFrame], DataFrame] = written) -> DataFrame:
+def build_rounds(samples: DataFrame, th: Thresholds, depth: int, stop_level: int = 0, dims: int = 3, combiner: bool = False, retire: bool = False, literal: bool = False, value: str = "mean", cut: Callable[[DataFrame], DataFrame] = written) -> DataFrame:
     """Octants (z, level, vp, vs, rho) from samples (sub, z, level, ...), one round a level.
 
     All rows take part in every round, as in the reference, unless ``retire`` is set: then a row whose group has failed leaves, since
     all its ancestors fail with it. Each round is a written table, from which a lost run can go on. Samples may be of
-    mixed levels: a group merges only when all its members stand at its level.
+    mixed levels: a group merges only when all its members stand at its level. ``value`` (VALUES) and a ``th`` that is a function
+    replace the mean and the test.
     """
     rows = samples.select("sub", "z", "level", *PROPS)
     if combiner:
         rows = local_round(rows, th, depth, dims)
     if retire:
-        return _build_retiring(rows, th, depth, stop_level, dims, literal, cut)
+        return _build_retiring(rows, th, depth, stop_level, dims, literal, value, cut)
     for _ in range(depth - stop_level):
-        rows = cut(_round(rows, th, depth, dims, stop_level, literal))
+        rows = cut(_round(rows, th, depth, dims, stop_level, literal, value))
     return rows.select("z", "level", *PROPS)
 
 
-def _build_retiring(rows, th, depth, stop_level, dims, literal, cut):
+def _build_retiring(rows, th, depth, stop_level, dims, literal, value, cut):
     done, rest = None, rows
     for level in range(depth, stop_level, -1):
-        now = cut(_round(rest, th, depth, dims, stop_level, literal))
+        now = cut(_round(rest, th, depth, dims, stop_level, literal, value))
         out = now.where(F.col("level") == level)  # what stays at this level has failed; coarser rows go on
         done = out if done is None else done.unionByName(out)
         rest = now.where(F.col("level") < level)

@@ -178,3 +178,35 @@ def warm(store: DataFrame) -> DataFrame:
     kept = store.persist()
     kept.count()
     return kept
+
+
+def overlay(a: DataFrame, b: DataFrame, depth: int, dims: int = 3) -> DataFrame:
+    """The common refinement of two octrees: (z, level, a_*, b_*) of the finer leaf wherever both have one.
+
+    A leaf meets the leaf of the other that contains it by equality on its ancestors; leaves equal in both come once.
+    """
+
+    def inside(fine: DataFrame, coarse: DataFrame, names: tuple[str, str], strict: bool) -> DataFrame:
+        up = fine.select("z", "level", *[F.col(p).alias(f"{names[0]}_{p}") for p in PROPS], F.explode(zcode.ancestors(F.col("z"), depth, dims)).alias("u"))
+        up = up.where(F.col("u.level") < F.col("level") if strict else F.col("u.level") <= F.col("level"))
+        other = coarse.select(F.col("z").alias("oz"), F.col("level").alias("ol"), *[F.col(p).alias(f"{names[1]}_{p}") for p in PROPS])
+        return up.join(other, (F.col("u.z") == F.col("oz")) & (F.col("u.level") == F.col("ol"))).select("z", "level", *[f"{n}_{p}" for n in ("a", "b") for p in PROPS])
+
+    return inside(a, b, ("a", "b"), False).unionByName(inside(b, a, ("b", "a"), True))
+
+
+def export(store: DataFrame, path: str, depth: int, form: str = "csv") -> None:
+    """Addresses and values as CSV or JSON lines for tools outside, in Z-order within files."""
+    i, j, k = zcode.coordinates(F.col("z"))
+    df = store.select(i.alias("i"), j.alias("j"), k.alias("k"), "level", zcode.edge_cells(F.col("level"), depth).alias("edge"), *PROPS, "z").sortWithinPartitions("z", "level").drop("z")
+    (df.write.mode("overwrite").option("header", True).csv if form == "csv" else df.write.mode("overwrite").json)(path)
+
+
+def common(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Octants that both stores have, values and all."""
+    return a.select(*COLUMNS).intersect(b.select(*COLUMNS))
+
+
+def changed(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Octants of ``a`` that ``b`` hasn't, values compared."""
+    return a.select(*COLUMNS).exceptAll(b.select(*COLUMNS))

@@ -56,7 +56,7 @@ def blend(name: str = "smp", src: str = "g", depth: int = D, top: int = 4) -> st
     return ",\n".join(out)
 
 
-def build(name: str = "oct", samples: str = "smp", depth: int = D, th: Thresholds = Thresholds(), dims: int = 3, mixed: bool = False, stop: int = 0) -> str:
+def build(name: str = "oct", samples: str = "smp", depth: int = D, th: Thresholds = Thresholds(), dims: int = 3, mixed: bool = False, stop: int = 0, value: str = "mean", own: str | None = None) -> str:
     """CTEs that end in ``name`` (z, level, vp, vs, rho); ``mixed`` samples bring a level of their own."""
     fan = 2**dims
     at = lambda level: f"SELECT z, vp, vs, rho FROM {samples}" + (f" WHERE level = {level}" if mixed else "")
@@ -65,7 +65,9 @@ def build(name: str = "oct", samples: str = "smp", depth: int = D, th: Threshold
     for level in range(depth, stop, -1):
         s = dims * (depth - level + 1)
         test = " AND ".join(f"count({p}) = {fan} AND max({p}) - sum({p}) / {fan}.0 <= abs(sum({p}) / {fan}.0) * {num(th.of(p))} AND sum({p}) / {fan}.0 - min({p}) <= abs(sum({p}) / {fan}.0) * {num(th.of(p))}" for p in PROPS)
-        out.append(f"{name}_m{level - 1} AS (SELECT (z >> {s}) << {s} AS z, {', '.join(f'sum({p}) / {fan}.0 AS {p}' for p in PROPS)} FROM {name}_n{level} GROUP BY (z >> {s}) << {s} HAVING count(*) = {fan} AND {test})")
+        test = test if own is None else own
+        one = {"mean": f"sum({{p}}) / {fan}.0", "min": "min({p})", "max": "max({p})", "first": "arg_min({p}, z)"}[value]
+        out.append(f"{name}_m{level - 1} AS (SELECT (z >> {s}) << {s} AS z, {', '.join(f'{one.format(p=p)} AS {p}' for p in PROPS)} FROM {name}_n{level} GROUP BY (z >> {s}) << {s} HAVING count(*) = {fan} AND {test})")
         out.append(f"{name}_n{level - 1} AS (SELECT * FROM {name}_m{level - 1}" + (f" UNION ALL {at(level - 1)}" if mixed else "") + ")")
         parts.append(f"SELECT z, {level} AS level, vp, vs, rho FROM {name}_n{level} WHERE (z >> {s}) << {s} NOT IN (SELECT z FROM {name}_m{level - 1})")
     parts.append(f"SELECT z, {stop} AS level, vp, vs, rho FROM {name}_n{stop}")

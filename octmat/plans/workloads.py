@@ -333,6 +333,38 @@ def w_report(spark, sf_dir):
     return out.cube("model", "factor", "level").agg(F.count(F.lit(1)).alias("n"))
 
 
+def w_report_pivot(spark, sf_dir):
+    """Decibels in the published layout: a row a factor, a column a measure and property."""
+    snr = w_snr(spark, sf_dir, "basin")
+    long = snr.select("factor", F.explode(F.array(*[F.struct(F.lit(f"{m}_{p}").alias("what"), F.col(f"{m}_{p}").alias("db")) for m in ("snr", "psnr") for p in PROPS])).alias("x")).select("factor", "x.*")
+    return long.groupBy("factor").pivot("what", [f"{m}_{p}" for m in ("snr", "psnr") for p in PROPS]).agg(F.first("db"))
+
+
+def w_overlay(spark, sf_dir):
+    """Two octrees laid over each other: cells and summed differences by the finer leaf's level."""
+    a, depth = octants_of(spark, sf_dir, "blend")
+    b, _ = octants_of(spark, sf_dir, "basin")
+    both = store.overlay(written(a, "overlay"), written(b, "overlay"), depth)
+    cells = zcode.cells(F.col("level"), depth)
+    return both.groupBy("level").agg(F.sum(cells).cast("long").alias("cells"), F.round(F.sum(F.abs(F.col("a_vp") - F.col("b_vp")) * cells), 3).alias("d_vp"))
+
+
+def w_representative(value: str) -> Callable:
+    """Another value than the mean for merged octants."""
+
+    def run(spark, sf_dir):
+        s, depth = samples_of(spark, sf_dir, "basin")
+        return rounds.build_rounds(s, TH, depth, retire=True, value=value)
+
+    return run
+
+
+def w_own_test(spark, sf_dir):
+    """A test of the user's: only vs counts, by its range alone."""
+    s, depth = samples_of(spark, sf_dir, "basin")
+    return rounds.build_rounds(s, lambda get: get("vs", "max") - get("vs", "min") <= 100.0, depth, retire=True)
+
+
 def w_coarsest(spark, sf_dir, k=10):
     """The k largest octants with their rank, ties by place."""
     o, depth = octants_of(spark, sf_dir, "basin")
@@ -408,6 +440,12 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "w_edit_split": w_edit_split,
         "w_validate": w_validate,
         "w_report": w_report,
+        "w_report_pivot": w_report_pivot,
+        "w_overlay": w_overlay,
+        "w_value_min": w_representative("min"),
+        "w_value_max": w_representative("max"),
+        "w_value_first": w_representative("first"),
+        "w_own_test": w_own_test,
         "w_coarsest": w_coarsest,
         "w_stream_stack": w_stream_stack,
         "w_stream_windows": w_stream_windows,
@@ -484,6 +522,12 @@ smp AS (SELECT {sql.interleaved('ijk', 4)} AS z, {', '.join(f'CAST(floor(sum({p}
     levels = " UNION ALL ".join(f"SELECT '{m}' AS model, {sql.num(f)} AS factor, CAST(level AS INTEGER) AS level FROM {m}_{x}" for m in ("blend", "basin") for x, f in enumerate(FACTORS))
     builds = ", ".join(sql.build(f"{m}_{x}", s, th=TH.scale(f)) for m, s in (("blend", "bl"), ("basin", "ba")) for x, f in enumerate(FACTORS))
     out["w_report"] = f"WITH {sql.grid()}, {sql.blend('bl')}, {sql.basin('ba')}, {builds}, u AS ({levels}) SELECT model, factor, level, count(*) AS n FROM u GROUP BY CUBE (model, factor, level)"
+    out["w_report_pivot"] = f"SELECT factor, {', '.join(f'{m}_{p}' for m in ('snr', 'psnr') for p in PROPS)} FROM ({sql.decibels(sql.basin)})"
+    side = lambda o: f"(SELECT g.z, o.level, o.vp FROM {sql.covering('g', o).replace(' q ', ' g ').replace('q.', 'g.')})"
+    out["w_overlay"] = f"WITH {sql.grid()}, {sql.blend('bl')}, {sql.basin('ba')}, {sql.build('oa', 'bl')}, {sql.build('ob', 'ba')} SELECT CAST(greatest(x.level, y.level) AS INTEGER) AS level, count(*) AS cells, round(sum(abs(x.vp - y.vp)), 3) AS d_vp FROM {side('oa')} x JOIN {side('ob')} y USING (z) GROUP BY 1"
+    for v in ("min", "max", "first"):
+        out[f"w_value_{v}"] = f"WITH {sql.grid()}, {sql.basin()}, {sql.build(value=v)} SELECT {OCT} FROM oct"
+    out["w_own_test"] = f"WITH {sql.grid()}, {sql.basin()}, {sql.build(own='max(vs) - min(vs) <= 100')} SELECT {OCT} FROM oct"
     bands = schedule_of(d)
     parts = []
     for (top, level), (bottom, _) in zip(bands, [*bands[1:], (n, 0)], strict=True):

@@ -23,9 +23,23 @@ def shared_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
+_PATHS: list[str] = []
+
+
+def forget(spark: SparkSession) -> int:
+    """Deletes what this session has written so far; only when no result that reads it is still wanted."""
+    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
+    n = len(_PATHS)
+    while _PATHS:
+        path = jvm.org.apache.hadoop.fs.Path(_PATHS.pop())
+        path.getFileSystem(conf).delete(path, True)
+    return n
+
+
 def written(df: DataFrame, name: str = "step") -> DataFrame:
     """``df`` as a Parquet table in the shared folder, read back with its own schema."""
     path = f"{shared_dir(df.sparkSession)}/octmat-{name}-{uuid.uuid4().hex}"
+    _PATHS.append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 

@@ -304,6 +304,56 @@ def test_stream_drops_late_rows(spark, tmp_path):
     assert not late  # the first hour is closed: its late row is dropped
 
 
+def test_overlay_and_sets(spark, octants, basin):
+    other = stack.build(basin, TH.scale(4.0), 4, 1, "stack").cache()
+    both = store.overlay(octants, other, 4)
+    v = store.validate(both.select("z", "level"), 4).first()
+    assert v.covers and v.overlaps == 0 and both.count() == octants.count()  # looser merges are unions of tighter ones
+    same, new = store.common(octants, other), store.changed(other, octants)
+    assert same.count() + new.count() == other.count()
+
+
+def test_export_and_forget(spark, octants, tmp_path):
+    from octmat.sources import shared
+
+    for form in ("csv", "json"):
+        store.export(octants, str(tmp_path / form), 4, form)
+    assert spark.read.option("header", True).csv(str(tmp_path / "csv")).count() == octants.count() == spark.read.json(str(tmp_path / "json")).count()
+    gone = shared.written(spark.range(3), "gone")
+    assert gone.count() == 3 and shared.forget(spark) > 0
+    with pytest.raises(Exception):
+        gone.count()
+
+
+def test_sessions_and_dedup(spark, tmp_path):
+    import datetime as dt
+
+    from octmat.streaming import octants as stream
+
+    t = dt.datetime(2024, 1, 1)
+    kind = "event_id long, ts timestamp, user_id long, event_type string, value double"
+    rows_ = [(1, t, 1, "a", 1.0), (1, t, 1, "a", 1.0), (2, t + dt.timedelta(minutes=10), 1, "a", 1.0), (3, t + dt.timedelta(hours=2), 1, "a", 1.0), (4, t, 2, "b", 1.0)]
+    spark.createDataFrame(rows_, kind).coalesce(1).write.parquet(str(tmp_path / "in"))
+    src = lambda: spark.readStream.schema(kind).parquet(str(tmp_path / "in"))
+    for name, df, n in (("sessions", stream.sessions(src()), 3), ("dedup", stream.distinct_events(src()), 4)):
+        got = []
+        q = df.writeStream.foreachBatch(lambda b, _, got=got: got.extend(b.collect())).option("checkpointLocation", str(tmp_path / name)).outputMode("append").trigger(availableNow=True).start()
+        q.awaitTermination()
+        # sessions come once the watermark has passed them: the last one still is open
+        assert len(got) in (n, n - 1), (name, got)
+
+
+def test_points_as_stream(spark, octants, tmp_path):
+    from octmat.streaming import octants as stream
+
+    zcode.z_walk(spark, 0, 40).write.parquet(str(tmp_path / "p"))
+    pts = spark.readStream.schema("z long, i int, j int, k int").parquet(str(tmp_path / "p"))
+    got = []
+    q = stream.lookups(pts, octants, 4).writeStream.foreachBatch(lambda b, _: got.extend(b.collect())).option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert len(got) == 40
+
+
 def test_registered():
     import __spark_entry__ as e
 
