@@ -83,7 +83,7 @@ def _merge(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
 
 
 def merged(parts: DataFrame) -> DataFrame:
-    """One row a block. Parts meet by block and salt first, so no task takes the parts of all tasks."""
+    """One row a block. The parts of 64 neighbouring tasks (one salt) meet first, so no task takes the parts of all tasks."""
     return parts.groupBy("block", "salt").applyInPandas(_merge, SCHEMA).groupBy("block").applyInPandas(_merge, SCHEMA)
 
 

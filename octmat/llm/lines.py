@@ -68,7 +68,7 @@ def suspects(docs: DataFrame, m: int, slices: int, least: int) -> DataFrame:
                     parts.append(h[_slice(h, s, slices)])
                     if len(parts) > 50_000:
                         parts = [np.concatenate(parts)]
-            yield pa.RecordBatch.from_pandas(bloom.blocks_of(parts, m, HASHES, TaskContext.get().partitionId() % 64), preserve_index=False, schema=pa.schema([("block", pa.int64()), ("salt", pa.int32()), ("once", pa.binary()), ("again", pa.binary())]))
+            yield pa.RecordBatch.from_pandas(bloom.blocks_of(parts, m, HASHES, TaskContext.get().partitionId() // 64), preserve_index=False, schema=pa.schema([("block", pa.int64()), ("salt", pa.int32()), ("once", pa.binary()), ("again", pa.binary())]))
 
         blocks = bloom.merged(text.mapInArrow(fill, bloom.SCHEMA))
         bits = docs.sparkSession.sparkContext.broadcast(bloom.gathered(blocks, m, "again"))
