@@ -39,6 +39,12 @@ def has(bits: np.ndarray, hashes: np.ndarray, k: int, seed: int = 0) -> np.ndarr
     return ((bits[p >> np.uint64(3)] >> (p & np.uint64(7)).astype(np.uint8)) & 1).all(axis=0)
 
 
+def put(bits: np.ndarray, hashes: np.ndarray, k: int, seed: int = 0) -> None:
+    """Sets the positions of each hash in the uint8 array ``bits``."""
+    p = positions(hashes, len(bits) * 8, k, seed).ravel()
+    np.bitwise_or.at(bits, p >> np.uint64(3), np.uint8(1) << (p & np.uint64(7)).astype(np.uint8))
+
+
 def _pack(where: np.ndarray) -> bytes:
     where = where.astype(np.uint16)
     if len(where) * 2 < BLOCK_BITS // 8:

@@ -1,9 +1,11 @@
 """Line dedup with two Bloom filters.
 
-A first pass over the lines fills a filter of hashes seen once and one of hashes seen
-again. A second pass lets only lines that the second filter knows go to a shuffle, where their
-documents are counted exactly, by the whole key. A third pass drops the lines. The second
-filter has no false negatives for repeated lines, so the result is exact whatever its size.
+A first pass sends the hashes of the lines, counted within each task, to the partition of their hash. Each partition
+keeps a filter of hashes seen once and lets only those on that it has seen before; of these, the hashes met often
+enough make the second filter, of hashes seen again. A second pass lets only lines that this one
+knows go to a shuffle, where their documents are counted exactly, by the whole key. A third pass drops the
+lines. Neither filter has false negatives for repeated lines, so the result is exact whatever their size,
+and the number of passes doesn't grow with the data: more lines mean more partitions, each with its own first filter.
 """
 
 from __future__ import annotations
@@ -25,6 +27,8 @@ HASHES = 3
 #: Bytes of keys to drop that are held in every task; beyond it they are joined by a shuffle.
 MOST_KEY_BYTES = 32 << 20
 MADE = ("n_lines", "n_dropped")
+#: Hashes that a task holds before it counts and sends them.
+FLUSH = 1 << 19
 #: Texts that a task turns into Python objects at once.
 STEP = 512
 
@@ -50,46 +54,86 @@ def _hash(keys) -> np.ndarray:
     return np.fromiter((xxhash.xxh3_64_intdigest(k) for k in keys), np.uint64)
 
 
-def _slice(hashes: np.ndarray, s: int, slices: int) -> np.ndarray:
-    return hashes % np.uint64(slices) == s if slices > 1 else np.ones(len(hashes), bool)
-
-
-def suspects(docs: DataFrame, m: int, slices: int, least: int) -> DataFrame:
-    """(doc_id, pos, key) of each document's first line with a key that the filter has seen again."""
-    text = docs.select("text")
-    out = None
-    for s in range(slices):
-
-        def fill(batches, s=s):
-            parts = []
-            for b in batches:
-                for t in _texts(b.column(0)):
-                    h = _hash(k for k in set(keys_of(t)) if _long(k, least))
-                    parts.append(h[_slice(h, s, slices)])
-                    if len(parts) > 50_000:
-                        parts = [np.concatenate(parts)]
-            yield pa.RecordBatch.from_pandas(bloom.blocks_of(parts, m, HASHES, TaskContext.get().partitionId() // 64), preserve_index=False, schema=pa.schema([("block", pa.int64()), ("salt", pa.int32()), ("once", pa.binary()), ("again", pa.binary())]))
-
-        blocks = bloom.merged(text.mapInArrow(fill, bloom.SCHEMA))
-        bits = docs.sparkSession.sparkContext.broadcast(bloom.gathered(blocks, m, "again"))
-
-        def look(batches, s=s, bits=bits):
-            for b in batches:
-                ids, at, found = [], [], []
-                for doc, t in zip(b.column(1).to_pylist(), _texts(b.column(0)), strict=True):
-                    first = {}
-                    for i, k in enumerate(keys_of(t)):
-                        if k not in first and _long(k, least):
-                            first[k] = i
-                    h = _hash(first)
-                    for (k, i), yes in zip(first.items(), bloom.has(bits.value, h, HASHES) & _slice(h, s, slices), strict=True):
-                        if yes:
-                            ids.append(doc), at.append(i), found.append(k)
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(at, pa.int32()), pa.array(found, pa.binary())], ["doc_id", "pos", "key"])
-
-        part = docs.select("text", F.col("doc_id").cast("long")).mapInArrow(look, "doc_id long, pos int, key binary")
-        out = part if out is None else out.unionByName(part)
-    return out
+def hashes(docs: DataFrame, least: int) -> DataFrame:
+    """(hash, n): in how many documents a task has met a key, a row for each FLUSH of its hashes at most."""
+
+    def run(batches):
+        def counted():
+            h, n = np.unique(np.concatenate(parts), return_counts=True)
+            return pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n)], ["hash", "n"])
+
+        parts, held = [], 0
+        for b in batches:
+            for t in _texts(b.column(0)):
+                parts.append(_hash(k for k in set(keys_of(t)) if _long(k, least)))
+                held += len(parts[-1])
+                if held >= FLUSH or len(parts) >= FLUSH:
+                    yield counted()
+                    parts, held = [], 0
+        if held:
+            yield counted()
+
+    return docs.select("text").mapInArrow(run, "hash long, n long")
+
+
+def seen_again(found: DataFrame, lines: int, times: int, bits: int, most_bytes: int) -> DataFrame:
+    """The hashes of ``found`` (hash, n) met at least ``times`` times after the first, and few others."""
+    parts = max(int(found.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-lines * bits // 8 // most_bytes))
+    m = bloom.bits_for(-(-lines // parts), bits)
+
+    def run(batches):
+        once = np.zeros(m // 8, np.uint8)
+        for b in batches:
+            h, back = np.unique(np.array(b.column(0)).view(np.uint64), return_inverse=True)
+            n = np.bincount(back, np.array(b.column(1)), len(h)).astype(np.int64)
+            new = ~bloom.has(once, h, HASHES)
+            bloom.put(once, h[new], HASHES)
+            n -= new
+            at = n > 0
+            yield pa.RecordBatch.from_arrays([pa.array(h[at].view(np.int64)), pa.array(n[at])], ["hash", "n"])
+
+    again = found.repartition(parts, "hash").mapInArrow(run, "hash long, n long")
+    return again.groupBy("hash").agg(F.sum("n").alias("n")).where(F.col("n") >= times).select("hash")
+
+
+def again_filter(found: DataFrame, n: int, bits: int, most_bytes: int) -> np.ndarray:
+    """A filter of the ``n`` hashes."""
+    m = bloom.bits_for(n, bits)
+
+    def fill(batches):
+        rows = bloom.blocks_of([np.array(b.column(0)).view(np.uint64) for b in batches], m, HASHES, TaskContext.get().partitionId() // 64)
+        yield pa.RecordBatch.from_pandas(rows, preserve_index=False, schema=pa.schema([("block", pa.int64()), ("salt", pa.int32()), ("once", pa.binary()), ("again", pa.binary())]))
+
+    return bloom.gathered(bloom.merged(found.mapInArrow(fill, bloom.SCHEMA)), m, "once", most_bytes)
+
+
+def suspects(docs: DataFrame, lines: int, min_docs: int, least: int, bits: int, most_bytes: int) -> DataFrame:
+    """(doc_id, pos, key) of each document's first line with a key that may be in ``min_docs`` documents; none that is lacks.
+
+    The second filter goes to all tasks up to ``most_bytes``; beyond it lines and hashes are joined by a shuffle.
+    """
+    again = written(seen_again(hashes(docs, least), lines, min_docs - 1, bits, max(most_bytes, bloom.BLOCK_BITS // 8)), "again")
+    n = again.count()
+    small = bloom.bits_for(n, bits) // 8 <= most_bytes
+    sent = docs.sparkSession.sparkContext.broadcast(again_filter(again, n, bits, most_bytes) if small else None)
+
+    def look(batches):
+        for b in batches:
+            ids, at, found, marks = [], [], [], []
+            for doc, t in zip(b.column(1).to_pylist(), _texts(b.column(0)), strict=True):
+                first = {}
+                for i, k in enumerate(keys_of(t)):
+                    if k not in first and _long(k, least):
+                        first[k] = i
+                h = _hash(first)
+                known = bloom.has(sent.value, h, HASHES) if sent.value is not None else np.ones(len(h), bool)
+                for (k, i), x, yes in zip(first.items(), h.view(np.int64).tolist(), known, strict=True):
+                    if yes:
+                        ids.append(doc), at.append(i), found.append(k), marks.append(x)
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(at, pa.int32()), pa.array(found, pa.binary()), pa.array(marks, pa.int64())], ["doc_id", "pos", "key", "hash"])
+
+    out = docs.select("text", F.col("doc_id").cast("long")).mapInArrow(look, "doc_id long, pos int, key binary, hash long")
+    return (out if small else out.join(again.hint("merge"), "hash", "left_semi")).drop("hash")
 
 
 def drop_repeated_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, keep: str = "none", bits_a_line: int = 10, most_filter_bytes: int = bloom.MOST_BYTES, most_key_bytes: int = MOST_KEY_BYTES) -> DataFrame:
@@ -102,10 +146,7 @@ def drop_repeated_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1,
     """
     docs = docs.drop(*MADE)
     lines = docs.agg(F.sum(F.size(F.split(F.coalesce("text", F.lit("")), "\n", -1)))).first()[0] or 0
-    m = bloom.bits_for(lines, bits_a_line)
-    slices = max(1, m // 8 // most_filter_bytes)
-    m //= slices
-    found = suspects(docs, m, slices, min_chars)
+    found = suspects(docs, lines, min_docs, min_chars, bits_a_line, most_filter_bytes)
     counted = found.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc_id", "pos")).alias("first")).where(F.col("n") >= min_docs)
     dropped = written(counted.select("key", F.col("first.doc_id").alias("first_doc"), F.col("first.pos").alias("first_pos")), "lines")
     total = dropped.agg(F.sum(F.length("key") + 64)).first()[0] or 0

@@ -394,7 +394,7 @@ def plain_lines(texts, least_docs, least_chars=1):
     return ["\n".join(x for x, k in zip((t or "").split("\n"), keys(t), strict=True) if n[k] < least_docs or len(k) < least_chars) for t in texts]
 
 
-@pytest.mark.parametrize("kw", [{}, {"most_key_bytes": 0}, {"bits_a_line": 1}, {"most_filter_bytes": 4096}, {"min_chars": 4}])
+@pytest.mark.parametrize("kw", [{}, {"most_key_bytes": 0}, {"bits_a_line": 1}, {"most_filter_bytes": 4096}, {"most_filter_bytes": 0}, {"min_chars": 4}])
 def test_lines(docs, odd, none, kw):
     for df, least in ((docs, 5), (odd, 2)):
         rows = df.select("doc_id", "text").collect()
