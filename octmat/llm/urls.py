@@ -9,6 +9,8 @@ first level that lacks it is an odd one. Urls are then judged without a join.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pandas as pd
 import pyarrow as pa
@@ -48,23 +50,32 @@ def hashes(keys: list[str]) -> np.ndarray:
     return np.fromiter((xxhash.xxh3_64_intdigest(k) for k in keys), np.uint64, len(keys))
 
 
-def cascade_has(levels: list[np.ndarray], h: np.ndarray) -> np.ndarray:
+def first_level(universe: int, listed: int, bits_a_key: int) -> tuple[int, int]:
+    """Hashes and bits a key of level 0, by which it takes wrongly about as many keys as are listed.
+
+    Without that, level 1 would grow with the corpus; so it grows with the list, and level 0 with the logarithm of the ratio.
+    """
+    k = max(HASHES, math.ceil(math.log2(max(1, universe / max(1, listed)))))
+    return k, bits_a_key if k == HASHES else max(bits_a_key, math.ceil(k / math.log(2)))
+
+
+def cascade_has(levels: list[tuple[np.ndarray, int]], h: np.ndarray) -> np.ndarray:
     """For each hash of a key of the corpus, whether the key is listed."""
     out, open_ = np.zeros(len(h), bool), np.ones(len(h), bool)
-    for i, bits in enumerate(levels):
-        inside = bloom.has(bits, h, HASHES, seed=i)
+    for i, (bits, k) in enumerate(levels):
+        inside = bloom.has(bits, h, k, seed=i)
         out[open_ & ~inside] = i % 2 == 1
         open_ &= inside
     out[open_] = len(levels) % 2 == 1
     return out
 
 
-def _filter(keys: DataFrame, n: int, level: int, bits_a_key: int, most_bytes: int) -> np.ndarray:
+def _filter(keys: DataFrame, n: int, level: int, k: int, bits_a_key: int, most_bytes: int) -> np.ndarray:
     m = bloom.bits_for(n, bits_a_key)
 
     def fill(batches):
         parts = [hashes(b.column(0).to_pylist()) for b in batches]
-        rows = bloom.blocks_of(parts, m, HASHES, TaskContext.get().partitionId() // 64, seed=level)
+        rows = bloom.blocks_of(parts, m, k, TaskContext.get().partitionId() // 64, seed=level)
         yield pa.RecordBatch.from_pandas(rows, preserve_index=False, schema=pa.schema([("block", pa.int64()), ("salt", pa.int32()), ("once", pa.binary()), ("again", pa.binary())]))
 
     return bloom.gathered(bloom.merged(keys.select("key").mapInArrow(fill, bloom.SCHEMA)), m, "once", most_bytes)
@@ -74,22 +85,23 @@ def _taken_by_all(sent):
     @F.pandas_udf("boolean")
     def taken(keys: pd.Series) -> pd.Series:
         h = hashes(keys.tolist())
-        return pd.Series(np.all([bloom.has(bits, h, HASHES, seed=i) for i, bits in enumerate(sent.value)], axis=0))
+        return pd.Series(np.all([bloom.has(bits, h, k, seed=i) for i, (bits, k) in enumerate(sent.value)], axis=0))
 
     return taken
 
 
-def build_cascade(universe: DataFrame, listed: DataFrame, bits_a_key: int = 8, most_bytes: int = bloom.MOST_BYTES) -> list[np.ndarray]:
-    """Filters for the keys of ``listed`` among all keys of ``universe`` (both: distinct ``key``).
+def build_cascade(universe: DataFrame, listed: DataFrame, bits_a_key: int = 8, most_bytes: int = bloom.MOST_BYTES) -> list[tuple[np.ndarray, int]]:
+    """Filters, each with its number of hashes, for the keys of ``listed`` among all keys of ``universe`` (both: distinct ``key``).
 
     The size of a level follows the keys it encodes and is checked against ``most_bytes``. Listed
     keys outside the universe are left out: no url has them.
     """
     marked = written(universe.join(listed.withColumn("listed", F.lit(True)), "key", "left").select("key", F.coalesce("listed", F.lit(False)).alias("listed")), "keys")
-    levels: list[np.ndarray] = []
+    levels: list[tuple[np.ndarray, int]] = []
     inside = marked.where("listed")
     while (n := inside.count()) and len(levels) < MOST_LEVELS:
-        levels.append(_filter(inside, n, len(levels), bits_a_key, most_bytes))
+        k, bits = (HASHES, bits_a_key) if levels else first_level(marked.count(), n, bits_a_key)
+        levels.append((_filter(inside, n, len(levels), k, bits, most_bytes), k))
         taken = _taken_by_all(universe.sparkSession.sparkContext.broadcast(levels))
         # those of the other side that all levels so far take; levels alternate between the sides
         other = marked.where(F.col("listed") if len(levels) % 2 == 0 else ~F.col("listed"))

@@ -385,6 +385,21 @@ def test_cascade_is_exact(spark):
         urls.build_cascade(spark.createDataFrame(keys, "key string"), spark.createDataFrame(listed, "key string"), most_bytes=1)
 
 
+@pytest.mark.parametrize("ratio", [1, 100, 10**6, 10**9])
+def test_first_level_keeps_the_next_small(ratio):
+    k, bits = urls.first_level(1000 * ratio, 1000, 12)
+    assert ratio * (1 - math.exp(-k / bits)) ** k < 1.5
+    assert k <= 30 and urls.first_level(0, 0, 8) == (3, 8)
+
+
+def test_cascade_of_a_short_list(spark):
+    keys = [(f"k{i}",) for i in range(40000)]
+    listed = [(f"k{i}",) for i in range(0, 40000, 4000)]
+    levels = urls.build_cascade(spark.createDataFrame(keys, "key string"), spark.createDataFrame(listed, "key string"))
+    assert levels[0][1] == 12
+    assert urls.cascade_has(levels, urls.hashes([k for k, in keys])).tolist() == [i % 4000 == 0 for i in range(40000)]
+
+
 # --- 8: lines
 
 
