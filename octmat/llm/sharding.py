@@ -75,13 +75,15 @@ def even_out(state: DataFrame, shards: int, rounds: int = 6, rows_a_bucket: int
         if not n or max(over.values()) < 1 or i and max(map(abs, over.values())) <= share * 1e-4:
             break
         above = F.create_map(*[x for s, v in over.items() for x in (F.lit(s), F.lit(float(max(0.0, v))))])[F.col("shard")]
-        alone = state.join(state.groupBy("group").agg((F.count(F.lit(1)) > 1).cast("int").alias("linked")), "group")
+        alone = state.join(state.groupBy("group").agg(F.count(F.lit(1)).alias("many")), "group").withColumn("linked", (F.col("many") > 1).cast("int"))
         pool = alone.withColumn("above", above).where((F.col("above") >= 1) & (F.col("size") <= F.col("above")))
         per = max(1, n // shards // rows_a_bucket)
         pool = pool.withColumn("b", F.floor(chance(F.col("group"), "b", i) * per).cast("long"))
-        pool = prefix_sum(pool, ["shard"], ["linked", "b"], [F.col("group"), F.col("size").desc(), F.col("row")], "size", "upto")
-        out = pool.where(F.col("upto") <= F.col("above")).select("row", "group", "size", "b", F.lit(0).alias("one"))
-        out = prefix_sum(out, ["one"], ["b"], [F.col("group"), F.col("size").desc(), F.col("row")], "size", "upto")
+        # a group too large for a task is dealt by row
+        pool = pool.withColumn("s", F.floor(chance(F.col("row"), "s", i) * F.ceil(F.col("many") / rows_a_bucket)).cast("long"))
+        pool = prefix_sum(pool, ["shard"], ["linked", "b", "s"], [F.col("group"), F.col("size").desc(), F.col("row")], "size", "upto")
+        out = pool.where(F.col("upto") <= F.col("above")).select("row", "group", "size", "b", "s", F.lit(0).alias("one"))
+        out = prefix_sum(out, ["one"], ["b", "s"], [F.col("group"), F.col("size").desc(), F.col("row")], "size", "upto")
         gaps, at = [], 0.0
         for s, v in over.items():
             if v < 0:

@@ -527,3 +527,14 @@ def test_propagation_lowers_the_cut(spark):
     state = spark.range(4000).select(F.col("id").alias("row"), F.floor(F.col("id") / 3).cast("long").alias("group"), F.lit(10).cast("long").alias("size"), F.pmod(F.xxhash64("id"), F.lit(8)).cast("int").alias("shard"))
     moved = sharding.even_out(sharding.propagate(state, 8), 8)
     assert sharding.cut_share(state) > 0.8 and sharding.cut_share(moved) < 0.15
+
+
+def test_sharding_of_a_hot_group(spark):
+    texts = [(i, "the same text for a third" if i % 3 == 0 else f"text {i} {'x' * (i % 7)}") for i in range(3000)]
+    rows = sharding.shard(spark.createDataFrame(texts, "doc_id long, text string"), 8, rows_a_bucket=40).collect()
+    loads = collections.Counter()
+    for r in rows:
+        loads[r.shard] += r["size"]
+    share, most = sum(loads.values()) / 8, max(r["size"] for r in rows)
+    assert len(rows) == 3000 and len(loads) == 8
+    assert all(abs(x - share) <= most for x in loads.values())
