@@ -16,7 +16,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from octmat.llm.graph import components
@@ -96,18 +96,22 @@ def signature(shingles: np.ndarray) -> np.ndarray:
 
 
 def shingled(docs: DataFrame) -> DataFrame:
-    """(doc_id, key, sig) of each text; key and sig are null where a text has no words."""
+    """(doc_id, mark, key, sig) of each text; key and sig are null where a text has no words. ``mark`` is a hash of the text as it stands."""
 
     def run(batches):
         for whole in batches:
             for i in range(0, whole.num_rows, STEP):
                 b = whole.slice(i, STEP)
-                sets = [shingles(t) for t in b.column(1).to_pylist()]
+                sets = [shingles(t) for t in b.column(2).to_pylist()]
                 keys = [xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets]
                 sigs = [signature(s).tobytes() if len(s) else None for s in sets]
-                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(keys, pa.binary()), pa.array(sigs, pa.binary())], ["doc_id", "key", "sig"])
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(keys, pa.binary()), pa.array(sigs, pa.binary())], ["doc_id", "mark", "key", "sig"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, key binary, sig binary")
+    return docs.select(F.col("doc_id").cast("long"), mark().alias("mark"), "text").mapInArrow(run, "doc_id long, mark long, key binary, sig binary")
+
+
+def mark(text: str = "text") -> Column:
+    return F.xxhash64(F.col(text))
 
 
 def survival(depth: int) -> float:
@@ -286,18 +290,22 @@ def _check(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"rep": rep, "n": linked @ pdf["copies"].to_numpy(), "a": rep, "b": to})
 
 
-def join(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
-    """(doc_id, class_id, n_links, kept), one row for each row of ``docs`` (doc_id, text).
+def classed(docs: DataFrame, recall: float) -> tuple[DataFrame, DataFrame]:
+    """The rows of ``docs`` as ``shingled`` gives them, and (key, root, class, n) of each key: its class, the least doc_id there, and the number of links.
 
-    Two documents are linked if the Jaccard similarity of their sets of shingles (five lower-cased words between white space; fewer words are one
-    shingle) is at least 0.8. ``n_links`` counts the other rows linked directly, copies each; ``class_id`` is the smallest doc_id
-    reachable over links, and ``kept`` marks the row whose doc_id it is. A text that is null or has no
-    words is alone. Repeated rows are linked with each other. A null doc_id is never a class_id unless its
-    class has no other. An empty table gives an empty result.
+    Sets go by the least doc_id of those that are equal; where different sets would share one, all but one of them go by a hash.
     """
     sets = written(shingled(docs), "sets")
     words = sets.where("key is not null and doc_id is not null")
-    classes = written(words.groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("sig").alias("sig")), "classes")
+    classes = written(words.groupBy("key").agg(F.min("doc_id").alias("doc"), F.count(F.lit(1)).alias("copies"), F.min("sig").alias("sig")), "classes")
+    shared = classes.groupBy("doc").agg(F.min("key").alias("own"), F.count(F.lit(1)).alias("many")).where("many > 1")
+    shared = written(shared.select("doc", "own"), "shared")
+    alike = shared.isEmpty()
+    if alike:
+        classes = classes.withColumn("rep", F.col("doc"))
+    else:
+        rep = F.when(F.coalesce(F.col("own") != F.col("key"), F.lit(False)), F.xxhash64("key")).otherwise(F.col("doc"))
+        classes = written(classes.join(shared, "doc", "left").withColumn("rep", rep).drop("own"), "classes")
     found = written(components(candidates(classes, runs_for(recall))), "found")
     sizes = found.groupBy("root").agg(F.count(F.lit(1)).alias("size"))
     members = tiled(found.withColumnRenamed("id", "rep").join(sizes, "root").join(classes.select("rep", "key", "copies"), "rep"), "root", "size")
@@ -309,23 +317,61 @@ def join(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
             out = pa.RecordBatch.from_arrays([*b.columns[2:], pa.array([s.tobytes() for s in got], pa.binary())], ["rep", "shingles"])
             yield out.filter(keep)
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(found.select(F.col("id").alias("rep")).join(classes.select("rep", "key"), "rep"), "rep")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc"), "text").join(found.select(F.col("id").alias("rep")).join(classes.select("rep", "key", "doc"), "rep"), "doc")
     whole = texts.select("text", "key", "rep").mapInArrow(whole_sets, "rep long, shingles binary")
     tiles = members.select("root", "rep", "copies", "b", "i", "j").join(whole, "rep")
     checked = written(tiles.groupBy("root", "i", "j").applyInPandas(_check, "rep long, n long, a long, b long"), "checked")
     links = checked.groupBy("rep").agg(F.sum("n").alias("links"))
     roots = components(checked.select("a", "b"))
-    of = classes.select("key", "rep", "copies").join(links, "rep", "left").join(roots.withColumnRenamed("id", "rep"), "rep", "left")
-    of = of.select("key", "rep", F.coalesce("root", "rep").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n"))
+    of = classes.select("key", "rep", "doc", "copies").join(links, "rep", "left").join(roots.withColumnRenamed("id", "rep"), "rep", "left")
+    of = of.select("key", "doc", F.coalesce("root", "rep").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n"))
+    if alike:
+        return sets, of.select("key", "root", F.col("root").alias("class"), "n")
+    of = of.join(of.groupBy("root").agg(F.min("doc").alias("class")), "root").select("key", "root", "class", "n")
+    return sets, of
+
+
+def join(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
+    """(doc_id, class_id, n_links, kept), one row for each row of ``docs`` (doc_id, text).
+
+    Two documents are linked if the Jaccard similarity of their sets of shingles (five lower-cased words between white space; fewer words are one
+    shingle) is at least 0.8. ``n_links`` counts the other rows linked directly, copies each; ``class_id`` is the smallest doc_id
+    reachable over links, and ``kept`` marks the row whose doc_id it is. A text that is null or has no
+    words is alone. Repeated rows are linked with each other. A null doc_id is never a class_id unless its
+    class has no other. An empty table gives an empty result.
+    """
+    sets, of = classed(docs, recall)
     out = sets.select("doc_id", "key").join(of, "key", "left")
-    out = out.select("doc_id", F.coalesce("root", "doc_id").alias("class_id"), F.coalesce("n", F.lit(0)).cast("long").alias("n_links"))
+    out = out.select("doc_id", F.coalesce("class", "doc_id").alias("class_id"), F.coalesce("n", F.lit(0)).cast("long").alias("n_links"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)))
 
 
 def dedup(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
-    """``docs`` with one document of each class: that of the smallest doc_id."""
-    drop = join(docs, recall).where("not kept").select("doc_id").distinct()
-    return docs.join(drop, "doc_id", "left_anti")
+    """``docs`` with one row of each class: that of the smallest doc_id.
+
+    Texts without words are alone, so all of them stay. Different texts may bear one doc_id: each is judged by its own class, and of those
+    that stand for one class that of the smallest hash stays. Of rows repeated with doc_id and text, one stays (the first as JSON).
+    A null doc_id stays only where a class has no other; such rows are one class if their sets are equal. An empty table gives an
+    empty result.
+    """
+    sets, of = classed(docs, recall)
+    rows = sets.where("key is not null").join(of.select("key", "root", "class"), "key", "left")
+    own = F.when(F.col("root").isNull(), F.col("key")).alias("own")
+    heads = written(rows.where("root is null or doc_id = class").groupBy("root", own, "doc_id", "mark").agg(F.count(F.lit(1)).alias("n")), "heads")
+    # classes with more than one row to stay: few, as ids are seldom repeated
+    many = heads.groupBy("root", "own").agg(F.min("mark").alias("first"), F.sum("n").alias("n")).where("n > 1")
+    same = F.col("h.root").eqNullSafe(F.col("m.root")) & F.col("h.own").eqNullSafe(F.col("m.own"))
+    twins = heads.alias("h").join(many.alias("m"), same).select("doc_id", "mark", (F.col("mark") == F.col("first")).alias("once"))
+    gone = rows.where("root is not null and (doc_id is null or doc_id <> class)").select("doc_id", "mark", F.lit(False).alias("once"))
+    said = written(gone.distinct().unionByName(twins).select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.col("once").alias("__once")), "said")
+    mine = F.col("doc_id").cast("long").eqNullSafe(F.col("__id")) & (mark() == F.col("__mark"))
+    out = docs.join(said.drop("__once"), mine, "left_anti")
+    again = said.where("__once")
+    if again.isEmpty():
+        return out
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    kept = docs.join(again, mine).groupBy("__id", "__mark").agg(F.min_by(whole, F.to_json(whole)).alias("__row"))
+    return out.unionByName(kept.select("__row.*"))
 
 
 def op9(spark, sf_dir):

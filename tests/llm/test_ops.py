@@ -494,7 +494,20 @@ def test_jaccard_odd(odd, none):
     assert got.count() == len(ROWS)
     assert {(r.doc_id, r.class_id, r.n_links) for r in got.where("doc_id in (1, 3, 4)").collect()} == {(1, 1, 1), (3, 3, 0), (4, 4, 0)}
     assert near.join(none).count() == 0
-    assert near.dedup(odd).count() == len(ROWS)
+    assert near.dedup(none).count() == 0
+    left = near.dedup(odd)
+    assert left.columns == odd.columns
+    distinct = {(r[0], r[1]) for r in ROWS}
+    assert sorted(map(str, distinct)) == sorted(str((r.doc_id, r.text)) for r in left.collect())
+
+
+def test_dedup_of_clashing_ids(spark):
+    """An id with two texts loses only the text that is a copy; repeated rows and null ids are settled too."""
+    a, b, c, d, e = (" ".join(f"{x}{i}" for i in range(60)) for x in "abcde")
+    rows = [(3, a, "x"), (5, a + " tail", "x"), (5, b, "x"), (5, e, "x"), (7, c, "z"), (7, c, "y"), (7, c + " tail", "y"), (None, a, "x"), (None, d, "n"), (None, d, "m"), (9, None, "x"), (9, None, "x")]
+    got = near.dedup(spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)).collect()
+    left = collections.Counter((r.doc_id, (r.text or "")[:1], r.source) for r in got)
+    assert left == {(3, "a", "x"): 1, (5, "b", "x"): 1, (5, "e", "x"): 1, (7, "c", "y"): 1, (None, "d", "m"): 1, (9, "", "x"): 2}
 
 
 def test_recall_plan():
