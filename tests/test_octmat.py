@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from octmat.functions import domain, zcode
 from octmat.functions.threshold import FACTORS, PROPS, Thresholds, alike
 from octmat.operators import accuracy, local, lookup, rounds, service, stack, store
-from octmat.sources import box, models, sample
+from octmat.sources import box, models, reader, sample
 
 TH = Thresholds()
 FLAT = Thresholds(0.02, 0.02, 0.02)
@@ -240,6 +240,19 @@ def test_store_on_disk(spark, octants, tmp_path):
     assert rows(box.read_box(spark, path, (4, 4, 0), (9, 9, 5))) == rows(store.box(octants, (4, 4, 0), (9, 9, 5), 4))
 
 
+@pytest.mark.parametrize("lo, hi", [((4, 4, 0), (9, 9, 5)), ((9, 0, 8), (16, 16, 16)), ((0, 0, 0), (1, 1, 1)), ((3, 3, 3), (4, 4, 4)), (None, None)])
+def test_store_as_data_source(spark, octants, tmp_path, lo, hi):
+    path = str(tmp_path / "store")
+    store.write_store(octants, path, 4, prefix_level=2)
+    reader.register(spark)
+    read = spark.read.format("octmat")
+    for name, at in (("lo", lo), ("hi", hi)):
+        read = read.option(name, ",".join(map(str, at))) if at else read
+    want = store.box(octants, lo, hi, 4) if lo else octants
+    assert rows(read.load(path)) == rows(want)
+    assert read.option("lo", "3,3,3").option("hi", "3,4,4").load(path).count() == 0  # no cells in the box
+
+
 def test_boxes(octants):
     n = 16
     assert rows(store.box(octants, (0, 0, 0), (n, n, n), 4)) == rows(octants)
