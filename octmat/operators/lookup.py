@@ -26,13 +26,18 @@ def starts(spark: SparkSession, sf_dir: str, depth: int, paths: int = STARTS) ->
     return table(spark, sf_dir, "nation").where(F.col("n_nationkey") < paths).select(F.col("n_nationkey").alias("path_id"), F.pmod(seed, F.lit(1 << 3 * depth)).alias("z"))
 
 
+def _numbered(seeds: DataFrame, n: int) -> DataFrame:
+    """Each seed with seq from 0 to n - 1; the numbers are dealt over the tasks, the few seeds go to all of them."""
+    return seeds.sparkSession.range(n).withColumnRenamed("id", "seq").crossJoin(F.broadcast(seeds))
+
+
 def _points(df: DataFrame) -> DataFrame:
     return df.select("path_id", "seq", "z", *[c.cast("int").alias(n) for n, c in zip("ijk", zcode.coordinates(F.col("z")), strict=True)])
 
 
 def random_points(seeds: DataFrame, n: int, depth: int) -> DataFrame:
     """n points a path anywhere in the cube, each from its own number, so no order is needed to make them."""
-    df = seeds.select("path_id", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("seq"))
+    df = _numbered(seeds.select("path_id"), n)
     x = F.pmod((F.col("path_id").cast("long") * n + F.col("seq") + 1) * MULTIPLIER + INCREMENT, F.lit(MODULUS))
     x = F.pmod(F.shiftright(x, 7) * MULTIPLIER + INCREMENT, F.lit(MODULUS))
     return _points(df.withColumn("z", F.pmod(F.shiftright(x, 3), F.lit(1 << 3 * depth))))
@@ -40,7 +45,7 @@ def random_points(seeds: DataFrame, n: int, depth: int) -> DataFrame:
 
 def z_paths(seeds: DataFrame, n: int, depth: int) -> DataFrame:
     """n points a path along the Z-order from its start, as mesh generation asks for them; it goes on at the cube's begin."""
-    df = seeds.select("path_id", "z", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("seq"))
+    df = _numbered(seeds.select("path_id", "z"), n)
     return _points(df.withColumn("z", F.pmod(F.col("z") + F.col("seq"), F.lit(1 << 3 * depth))))
 
 

@@ -16,8 +16,8 @@ from octmat.sources import models, sample
 from octmat.sources.shared import table, written
 
 TH = Thresholds()
-#: Points of a path in the queries; the reference's two million are for bench.
-POINTS = 200
+#: Points of a path in the queries, bench and the SQL: the reference's number.
+POINTS = 2_000_000
 
 
 def depth_of(spark: SparkSession, sf_dir: str) -> int:

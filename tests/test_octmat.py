@@ -372,3 +372,14 @@ def test_registered():
 
     assert set(e.oracle_sql()) <= set(e.queries())
     assert all(q in e.oracle_sql() for q in e.queries() if q.startswith("w_"))
+
+
+@pytest.mark.parametrize("kind", ["path", "random"])
+def test_registered_points(spark, sf, kind):
+    """The registered queries ask two million points a path, which reach every cell of a small grid."""
+    from octmat.plans import workloads
+
+    pts = workloads.points_of(spark, sf, kind, 4)
+    assert pts.rdd.getNumPartitions() > 1
+    got = pts.groupBy("path_id").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("z").alias("cells"), F.max("seq").alias("last")).collect()
+    assert sorted(tuple(r) for r in got) == [(p, 2_000_000, 4096, 1_999_999) for p in range(18)]
