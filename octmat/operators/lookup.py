@@ -40,7 +40,11 @@ def random_points(seeds: DataFrame, n: int, depth: int) -> DataFrame:
     df = _numbered(seeds.select("path_id"), n)
     x = F.pmod((F.col("path_id").cast("long") * n + F.col("seq") + 1) * MULTIPLIER + INCREMENT, F.lit(MODULUS))
     x = F.pmod(F.shiftright(x, 7) * MULTIPLIER + INCREMENT, F.lit(MODULUS))
-    return _points(df.withColumn("z", F.pmod(F.shiftright(x, 3), F.lit(1 << 3 * depth))))
+    z = F.shiftright(x, 3)
+    for _ in range(1, -(-3 * depth // 28)):  # a draw has 28 bits; cubes deeper than 9 levels take more draws
+        x = F.pmod(F.shiftright(x, 7) * MULTIPLIER + INCREMENT, F.lit(MODULUS))
+        z = F.shiftleft(z, 28) + F.shiftright(x, 3)
+    return _points(df.withColumn("z", F.pmod(z, F.lit(1 << 3 * depth))))
 
 
 def z_paths(seeds: DataFrame, n: int, depth: int) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -21,9 +22,12 @@ POINTS = 2_000_000
 
 
 def depth_of(spark: SparkSession, sf_dir: str) -> int:
-    """Levels so that the grid has about as many cells as there are line items."""
-    n = table(spark, sf_dir, "lineitem").count()
-    return 4 if n < 20_000 else 5 if n < 200_000 else 6
+    """Levels so that the grid has about as many cells as there are line items: the nearest power of eight, 4 levels at least."""
+    return levels_for(table(spark, sf_dir, "lineitem").count())
+
+
+def levels_for(items: int) -> int:
+    return max(4, round(math.log2(max(1, items)) / 3))
 
 
 def cube_of(depth: int) -> int:

@@ -58,28 +58,47 @@ def blend_cells(spark: SparkSession, sf_dir: str, depth: int) -> DataFrame:
     )
 
 
-def blend(spark: SparkSession, sf_dir: str, top: int = 4) -> Callable[[DataFrame, int], DataFrame]:
-    """Means of line items at the ancestors of a cell: finer ones count near the surface only.
+#: Means up to which a level's table is broadcast; beyond it cells and means meet in a shuffle.
+MOST_MEANS = 1 << 20
 
-    The joined tables have at most 8 ** ``top`` rows, whatever the input; that bound is what permits their broadcast.
+
+def finest(depth: int) -> int:
+    """The finest level of blend: the grid's own, but 4 up to depth 5."""
+    return 4 if depth <= 5 else depth
+
+
+def blend(spark: SparkSession, sf_dir: str, top: int | None = None, most: int = MOST_MEANS) -> Callable[[DataFrame, int], DataFrame]:
+    """Means of line items at the ancestors of a cell, down to level ``top``: those of level g count above the depth n / 2 ** (g - 1) only.
+
+    So a level's table has at most 2 * 4 ** g rows. It is broadcast if these are at most ``most``; else it is joined by a shuffle,
+    after which the cells of a cube are brought together in Z-order again.
     """
 
     def model(cells: DataFrame, depth: int) -> DataFrame:
+        top = finest(depth) if given is None else given
         items = blend_cells(spark, sf_dir, depth)
         z = zcode.interleave([F.col(c) for c in "ijk"], depth)
         fine = items.groupBy(F.shiftright(z, 3 * (depth - top)).alias("a")).agg(*[F.sum(p).alias(p) for p in PROPS], F.count(F.lit(1)).alias("n"))
         fine = written(fine, "means")  # one scan of the items serves all levels
         n = 1 << depth
-        most = F.when(F.col("k") < n // 8, 4).when(F.col("k") < n // 4, 3).when(F.col("k") < n // 2, 2).otherwise(1)
+        shuffled = False
         for g in range(top + 1):
             means = fine.groupBy(F.shiftright("a", 3 * (top - g)).alias("a")).agg(*[F.sum(p).alias(p) for p in PROPS], F.sum("n").alias("n"))
             means = means.select(F.col("a").alias(f"a{g}"), *[_div(F.col(p), F.col("n")).alias(f"{p}{g}") for p in PROPS])
-            cells = cells.join(F.broadcast(means), F.shiftright("z", 3 * (depth - g)) == F.col(f"a{g}"), "left").drop(f"a{g}")
+            if g > 1:
+                means = means.where(zcode.coordinates(F.col(f"a{g}"))[2] < 2)  # in units of level g
+            small = 2 * 4**g <= most
+            shuffled |= not small
+            means = F.broadcast(means) if small else means.hint("merge")
+            cells = cells.join(means, F.shiftright("z", 3 * (depth - g)) == F.col(f"a{g}"), "left").drop(f"a{g}")
         for p in PROPS:
-            parts = [F.when(most >= g, F.coalesce(F.col(f"{p}{g}"), F.col(f"{p}0"))).otherwise(F.col(f"{p}0")) for g in range(1, top + 1)]
-            cells = cells.withColumn(p, _div(F.col(f"{p}0") * 8 + sum(parts[1:], parts[0]) * 4, 24).cast("double"))
+            parts = [F.when(F.col("k") < n >> (g - 1), F.coalesce(F.col(f"{p}{g}"), F.col(f"{p}0"))).otherwise(F.col(f"{p}0")) for g in range(1, top + 1)]
+            cells = cells.withColumn(p, _div(F.col(f"{p}0") * 8 + sum(parts[1:], parts[0]) * 4, 8 + 4 * top).cast("double"))
+        if shuffled and "sub" in cells.columns:
+            cells = cells.repartition("sub").sortWithinPartitions("sub", "z")
         return cells.drop(*[f"{p}{g}" for p in PROPS for g in range(top + 1)])
 
+    given = top
     return model
 
 

@@ -383,3 +383,42 @@ def test_registered_points(spark, sf, kind):
     assert pts.rdd.getNumPartitions() > 1
     got = pts.groupBy("path_id").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("z").alias("cells"), F.max("seq").alias("last")).collect()
     assert sorted(tuple(r) for r in got) == [(p, 2_000_000, 4096, 1_999_999) for p in range(18)]
+
+
+def test_depth_follows_items():
+    from octmat.plans import workloads
+
+    assert [workloads.levels_for(n) for n in (0, 6_000, 60_000, 600_000, 6_000_000, 60_000_000, 6_000_000_000)] == [4, 4, 5, 6, 8, 9, 11]
+
+
+@pytest.mark.parametrize("most", [models.MOST_MEANS, 100])
+def test_blend_at_depth_six(spark, sf, most):
+    """The blend in plain Python on a grid deeper than the SQL's; with few means to broadcast they are joined by a shuffle."""
+    depth, n = 6, 64
+    sums = [{} for _ in range(depth + 1)]
+    for r in models.blend_cells(spark, sf, depth).collect():
+        for g in range(depth + 1):
+            at = tuple(x >> depth - g for x in (r.i, r.j, r.k))
+            old = sums[g].get(at, (0, 0, 0, 0))
+            sums[g][at] = (old[0] + r.vp, old[1] + r.vs, old[2] + r.rho, old[3] + 1)
+    means = [{at: [v // s[3] for v in s[:3]] for at, s in x.items()} for x in sums]
+    base = means[0][0, 0, 0]
+    got = sample.oversample(spark, models.blend(spark, sf, most=most), depth, 3, 4)
+    cells = [c.alias(x) for c, x in zip(zcode.coordinates(F.col("z")), "ijk", strict=True)]
+    parts = got.select(F.spark_partition_id().alias("part"), "sub", "z", *PROPS, *cells).collect()
+    assert len(parts) == n**3
+    for r in parts:
+        used = [means[g].get(tuple(x >> depth - g for x in (r.i, r.j, r.k)), base) if r.k < n >> g - 1 else base for g in range(1, depth + 1)]
+        assert tuple(r[p] for p in PROPS) == tuple((8 * base[p] + 4 * sum(m[p] for m in used)) // 32 for p in range(3))
+    where = {}
+    for r in parts:
+        where.setdefault(r["sub"], set()).add(r.part)
+    assert all(len(x) == 1 for x in where.values())
+    assert all(a.z < b.z for a, b in zip(parts, parts[1:], strict=False) if a["sub"] == b["sub"])
+    # finer than octants of level 4: siblings differ near the surface
+    assert got.groupBy(F.shiftright("z", 6)).agg(F.count_distinct("vp").alias("n")).where("n > 1").count() > 0
+
+
+def test_random_points_fill_deep_cubes(spark, sf):
+    far = lookup.random_points(lookup.starts(spark, sf, 12), 100, 12).agg(F.max("z"), F.min("z")).first()
+    assert far[0] > 7 * 8**11 and far[1] >= 0
