@@ -26,8 +26,13 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Lines that ten or more documents share go from all; n_chars follows the text."""
-    left = lines.drop_repeated_lines(_columns(docs))
+    """Lines that ten or more documents share go from all; n_chars follows the text.
+
+    A text of nothing else, as one with ten or more copies is, stays whole: which copy is kept is for the next stage to say.
+    """
+    left = lines.drop_repeated_lines(_columns(docs).withColumn("whole", F.col("text")))
+    blank = lambda c: F.btrim(c, F.lit(lines.BLANK.decode())) == ""
+    left = left.withColumn("text", F.when(blank(F.col("text")) & ~blank(F.col("whole")), F.col("whole")).otherwise(F.col("text")))
     return _columns(left.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text").cast("long"))))
 
 

@@ -349,7 +349,7 @@ def join(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
 def dedup(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
     """``docs`` with one row of each class: that of the smallest doc_id.
 
-    Texts without words are alone, so all of them stay. Different texts may bear one doc_id: each is judged by its own class, and of those
+    Texts without words are alone, but of equal ones (not null) that of the smallest doc_id stays. Different texts may bear one doc_id: each is judged by its own class, and of those
     that stand for one class that of the smallest hash stays. Of rows repeated with doc_id and text, one stays (the first as JSON).
     A null doc_id stays only where a class has no other; such rows are one class if their sets are equal. An empty table gives an
     empty result.
@@ -363,7 +363,11 @@ def dedup(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
     same = F.col("h.root").eqNullSafe(F.col("m.root")) & F.col("h.own").eqNullSafe(F.col("m.own"))
     twins = heads.alias("h").join(many.alias("m"), same).select("doc_id", "mark", (F.col("mark") == F.col("first")).alias("once"))
     gone = rows.where("root is not null and (doc_id is null or doc_id <> class)").select("doc_id", "mark", F.lit(False).alias("once"))
-    said = written(gone.distinct().unionByName(twins).select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.col("once").alias("__once")), "said")
+    blank = sets.where(F.col("key").isNull() & (F.col("mark") != F.xxhash64(F.lit(None).cast("string"))))
+    blank = written(blank.groupBy("doc_id", "mark").agg(F.count(F.lit(1)).alias("n")), "blank")
+    least = blank.groupBy("mark").agg(F.min("doc_id").alias("head"), F.sum("n").alias("all")).where("all > 1")
+    blank = blank.join(least, "mark").where("n > 1 or not doc_id <=> head").select("doc_id", "mark", F.expr("doc_id <=> head").alias("once"))
+    said = written(gone.distinct().unionByName(twins).unionByName(blank).select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.col("once").alias("__once")), "said")
     mine = F.col("doc_id").cast("long").eqNullSafe(F.col("__id")) & (mark() == F.col("__mark"))
     out = docs.join(said.drop("__once"), mine, "left_anti")
     again = said.where("__once")

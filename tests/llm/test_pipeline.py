@@ -46,3 +46,13 @@ def test_names():
 
     names = e.queries()
     assert all(sum(q.startswith(f"op{n}_") for q in names) == 1 for n in range(1, 11)) and "pipeline" in names
+
+
+def test_many_copies_leave_one(spark, sf):
+    """Twenty copies of a text leave one whole text and no blank rows; a line that others share still goes."""
+    shared, text = "a line for all", "\n".join(" ".join(f"l{i}w{j}" for j in range(8)) for i in range(6))
+    rows = [(i, text) for i in range(100, 120)] + [(i, f"{shared}\n" + " ".join(f"d{i}x{j}" for j in range(9))) for i in range(12)] + [(200, " \n"), (201, " \n"), (201, " \n"), (202, None), (203, None)]
+    docs = spark.createDataFrame([(i, t, "en", "a", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long").repartition(3)
+    got = {r.doc_id: r.text for r in P.jaccard_join(spark, P.line_dedup(spark, docs, sf), sf).collect()}
+    want = {i: t.split("\n")[1] for i, t in rows if i < 12}
+    assert got == want | {100: text, 200: " \n", 202: None, 203: None}
