@@ -89,7 +89,7 @@ def seen_again(found: DataFrame, lines: int, times: int, bits: int, most_bytes:
             new = ~bloom.has(once, h, HASHES)
             bloom.put(once, h[new], HASHES)
             n -= new
-            at = n > 0
+            at = n >= min(times, 1)
             yield pa.RecordBatch.from_arrays([pa.array(h[at].view(np.int64)), pa.array(n[at])], ["hash", "n"])
 
     again = found.repartition(parts, "hash").mapInArrow(run, "hash long, n long")

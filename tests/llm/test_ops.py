@@ -428,6 +428,12 @@ def test_lines_keep_first(spark, kw):
     assert got == {1: "x\n A", 2: "b\nz", 3: ""}
 
 
+@pytest.mark.parametrize("kw", [{}, {"most_key_bytes": 0}, {"most_filter_bytes": 0}])
+def test_lines_of_one_document(spark, kw):
+    df = spark.createDataFrame([(1, "a\nb"), (2, "b\n\nc")], "doc_id long, text string")
+    assert {r.doc_id: r.text for r in lines.drop_repeated_lines(df, min_docs=1, **kw).collect()} == {1: "", 2: ""}
+
+
 def test_bloom_merges(spark):
     rng = np.random.default_rng(8)
     h = rng.integers(0, 1 << 63, 3000, dtype=np.uint64)
