@@ -6,6 +6,7 @@ stands before it, and the next plan starts from a scan with known sizes.
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -13,33 +14,56 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's spark.checkpoint.dir; a temporary folder only where none is set, as in tests."""
+    """The session's spark.checkpoint.dir. Only a local master may go without one: it gets a temporary folder, as in tests."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
+        if not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="octmat"))
     return sc.getCheckpointDir()
 
 
-_PATHS: list[str] = []
+#: Paths written and not yet forgotten, by application.
+_PATHS: dict[str, list[str]] = {}
 
 
-def forget(spark: SparkSession) -> int:
-    """Deletes what this session has written so far; only when no result that reads it is still wanted."""
+def _paths(spark: SparkSession) -> list[str]:
+    return _PATHS.setdefault(spark.sparkContext.applicationId, [])
+
+
+def _delete(spark: SparkSession, paths: list[str]) -> int:
     jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
-    n = len(_PATHS)
-    while _PATHS:
-        path = jvm.org.apache.hadoop.fs.Path(_PATHS.pop())
+    for name in paths:
+        path = jvm.org.apache.hadoop.fs.Path(name)
         path.getFileSystem(conf).delete(path, True)
-    return n
+        _paths(spark).remove(name)
+    return len(paths)
+
+
+def forget(spark: SparkSession) -> int:
+    """Deletes what this application has written so far; only when no result that reads it is still wanted."""
+    return _delete(spark, list(_paths(spark)))
+
+
+def settled(df: DataFrame, name: str, since: int) -> DataFrame:
+    """``df`` as a written table, and without the tables on which it stood: those written after the first ``since``."""
+    out = written(df, name)
+    spark = df.sparkSession
+    _delete(spark, _paths(spark)[since:-1])
+    return out
+
+
+def count_written(spark: SparkSession) -> int:
+    return len(_paths(spark))
 
 
 def written(df: DataFrame, name: str = "step") -> DataFrame:
     """``df`` as a Parquet table in the shared folder, read back with its own schema."""
     path = f"{shared_dir(df.sparkSession)}/octmat-{name}-{uuid.uuid4().hex}"
-    _PATHS.append(path)
+    _paths(df.sparkSession).append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
