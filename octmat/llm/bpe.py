@@ -1,15 +1,14 @@
 """Byte-level BPE encoding and decoding with a segment tree of pair ranks.
 
-The bytes of a piece are positions of a tree that stores, for each range of positions,
-the smallest (rank, position) of the pairs that start there, so its root is the leftmost
-minimum. A merge writes three positions (the pair, its left neighbour, the pair that has
-gone) and the tree mends the path above each. The lowest nodes hold BLOCK positions, so a
-piece of one block is a single node, kept as a plain list of live pairs.
+The bytes of a piece are the positions of a tree; a leaf holds the rank of the pair that starts there with its position, and a
+node the smaller of its two children, so the root is the leftmost pair of least rank. A merge writes
+three leaves (the pair, its left neighbour, the pair that has gone), each with the logarithm of the piece's length in steps.
 """
 
 from __future__ import annotations
 
 import base64
+import hashlib
 from array import array
 
 import numpy as np
@@ -17,10 +16,11 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from octmat.sources.shared import table
 
-BLOCK = 32
+#: The key of a position at which no pair that has a rank starts.
 NONE = 1 << 62
 #: Pieces whose ids a task keeps in each of two generations; when the younger is full, the elder is forgotten.
 MOST_PIECES = 400_000
@@ -35,78 +35,61 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
 
 
-def merge_block(ranks: dict[bytes, int], parts: list[bytes]) -> list[bytes]:
-    """Merges within one block: the least rank, leftmost, until no pair has a rank."""
-    get = ranks.get
-    pairs = [get(a + b, NONE) for a, b in zip(parts, parts[1:])]
-    while pairs and (least := min(pairs)) < NONE:
-        i = pairs.index(least)
-        parts[i : i + 2] = [parts[i] + parts[i + 1]]
-        del pairs[i]
-        if i < len(pairs):
-            pairs[i] = get(parts[i] + parts[i + 1], NONE)
-        if i:
-            pairs[i - 1] = get(parts[i - 1] + parts[i], NONE)
-    return parts
-
-
-class PairTree:
-    """Leftmost minimum over blocks of positions, with point updates."""
-
-    def __init__(self, ranks: list[int]):
-        self.n = len(ranks)
-        self.leaves = [r * self.n + i if r < NONE else NONE * self.n for i, r in enumerate(ranks)]
-        blocks = -(-self.n // BLOCK)
-        self.width = 1 << max(0, blocks - 1).bit_length()
-        self.nodes = [NONE * self.n] * (2 * self.width)
-        for b in range(blocks):
-            self.nodes[self.width + b] = min(self.leaves[b * BLOCK : (b + 1) * BLOCK])
-        for x in range(self.width - 1, 0, -1):
-            self.nodes[x] = min(self.nodes[2 * x], self.nodes[2 * x + 1])
-
-    def least(self) -> int:
-        """The position of the leftmost pair of least rank, or -1."""
-        root = self.nodes[1]
-        return root % self.n if root < NONE * self.n else -1
-
-    def put(self, i: int, rank: int) -> None:
-        self.leaves[i] = rank * self.n + i if rank < NONE else NONE * self.n
-        b = i // BLOCK
-        x, now = self.width + b, min(self.leaves[b * BLOCK : (b + 1) * BLOCK])
-        nodes = self.nodes
-        while nodes[x] != now:
-            nodes[x] = now
-            x >>= 1
-            if not x:
-                break
-            now = min(nodes[2 * x], nodes[2 * x + 1])
-
-
-def merge_tree(ranks: dict[bytes, int], piece: bytes) -> list[bytes]:
-    n, get = len(piece), ranks.get
-    token: list[bytes] = [piece[i : i + 1] for i in range(n)]
-    after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-    tree = PairTree([get(piece[i : i + 2], NONE) for i in range(n - 1)] + [NONE])
-    while (i := tree.least()) >= 0:
+def tree_of(leaves: list[int]) -> list[int]:
+    """Nodes of a tree over the leaves: 1 is the root, the children of x are 2 x and 2 x + 1, and the leaves come last."""
+    n = len(leaves)
+    nodes = [NONE] * n + leaves
+    for x in range(n - 1, 0, -1):
+        a, b = nodes[2 * x], nodes[2 * x + 1]
+        nodes[x] = a if a < b else b
+    return nodes
+
+
+def merge(ranks: dict[bytes, int], piece: bytes) -> list[bytes]:
+    """The tokens of a piece of two bytes at least. Token i is what stands from i up to after[i]; a leaf's key is rank * m + i."""
+    n, m, get = len(piece), len(piece) - 1, ranks.get
+    after, before = list(range(1, n + 1)), list(range(-1, m))
+    nodes = tree_of([NONE if (r := get(piece[i : i + 2])) is None else r * m + i for i in range(m)])
+    while (root := nodes[1]) < NONE:
+        i = root % m
         j = after[i]
-        token[i] += token[j]
-        token[j] = b""
         k = after[i] = after[j]
+        rank = None
         if k < n:
             before[k] = i
-        tree.put(j, NONE)
-        tree.put(i, get(token[i] + token[k], NONE) if k < n else NONE)
+            rank = get(piece[i : after[k]])
+        x = m + i
+        nodes[x] = NONE if rank is None else rank * m + i
+        written = [x]
+        if j < m:  # the pair that has gone
+            nodes[m + j] = NONE
+            written.append(m + j)
         if (h := before[i]) >= 0:
-            tree.put(h, get(token[h] + token[i], NONE))
-    return [t for t in token if t]
+            rank = get(piece[h:k])
+            nodes[m + h] = NONE if rank is None else rank * m + h
+            written.append(m + h)
+        for x in written:  # the path above each leaf, as far as it changes
+            least = nodes[x]
+            while x > 1:
+                other = nodes[x ^ 1]
+                x >>= 1
+                if other < least:
+                    least = other
+                if nodes[x] == least:
+                    break
+                nodes[x] = least
+    out, i = [], 0
+    while i < n:
+        out.append(piece[i : after[i]])
+        i = after[i]
+    return out
 
 
 def encode_piece(ranks: dict[bytes, int], piece: bytes) -> list[int]:
-    """The ids of one match of the pattern."""
+    """The ids of one match of the pattern: its own, or those of its tokens."""
     if (whole := ranks.get(piece)) is not None:
         return [whole]
-    parts = merge_block(ranks, [piece[i : i + 1] for i in range(len(piece))]) if len(piece) <= BLOCK else merge_tree(ranks, piece)
-    return [ranks[p] for p in parts]
+    return [ranks[t] for t in merge(ranks, piece)]
 
 
 class Codec:
@@ -134,20 +117,32 @@ class Codec:
         return b"".join(map(self.bytes_of.__getitem__, ids.tolist()))
 
 
+#: The codec of a worker: pieces that one of its tasks has met are known to the next.
+_CODEC: dict[tuple[str, str], Codec] = {}
+
+
+def _codec(ranks: dict[bytes, int], pattern: str, name: str) -> Codec:
+    if (name, pattern) not in _CODEC:
+        _CODEC.clear()
+        _CODEC[name, pattern] = Codec(ranks, pattern)
+    return _CODEC[name, pattern]
+
+
 def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, column: str = "text") -> DataFrame:
     """``docs`` with ``ids`` (array of int) of each whole text and ``decoded`` (binary), the bytes that the ids stand for.
 
     A null text encodes as the empty text: no ids. ``ranks`` must hold all single bytes, so every text
-    can be encoded. Rows are independent: repeated rows get equal ids; an empty
+    can be encoded, whatever its length. Rows are independent: repeated rows get equal ids; an empty
     table gives an empty result. Columns named ids or decoded are replaced.
     """
     docs = docs.drop("ids", "decoded")
     at = docs.columns.index(column)
     sent = docs.sparkSession.sparkContext.broadcast(ranks)
+    name = hashlib.sha256(repr(sorted(ranks.items())).encode()).hexdigest()
     names = [*docs.columns, "ids", "decoded"]
 
     def run(batches):
-        codec = Codec(sent.value, pattern)
+        codec = _codec(sent.value, pattern, name)
         for whole in batches:
             for i in range(0, whole.num_rows, STEP):
                 b = whole.slice(i, STEP)
@@ -156,8 +151,6 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, column: str =
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(ids)))
                 yield pa.RecordBatch.from_arrays([*b.columns, lists, pa.array([codec.decode(x) for x in ids], pa.binary())], names)
 
-    from pyspark.sql import types as T
-
     made = [T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("decoded", T.BinaryType())]
     return docs.mapInArrow(run, T.StructType([*docs.schema.fields, *made]))
 
