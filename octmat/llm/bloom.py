@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -77,6 +78,10 @@ def blocks_of(parts: list[np.ndarray], m: int, k: int, salt: int, seed: int = 0)
     return pd.DataFrame(rows, columns=["block", "salt", "once", "again"])
 
 
+def rows_of(found: pd.DataFrame) -> pa.RecordBatch:
+    return pa.RecordBatch.from_pandas(found, schema=pa.schema([("block", pa.int64()), ("salt", pa.int32()), ("once", pa.binary()), ("again", pa.binary())]), preserve_index=False)
+
+
 def _merge(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
     seen = np.zeros(BLOCK_BITS, np.uint8)
     again = np.zeros(BLOCK_BITS, np.uint8)
@@ -96,8 +101,10 @@ def merged(parts: DataFrame) -> DataFrame:
 def gathered(blocks: DataFrame, m: int, column: str, most_bytes: int = MOST_BYTES) -> np.ndarray:
     """The filter of ``column`` on the driver: m / 8 bytes, checked against ``most_bytes``."""
     if m // 8 > most_bytes:
-        raise ValueError(f"a filter of {m // 8} bytes is above the {most_bytes} that may be broadcast; use more slices")
-    out = np.zeros(m, np.uint8)
+        raise ValueError(f"a filter of {m // 8} bytes is above the {most_bytes} that may be broadcast; it needs a larger bound")
+    out = np.zeros((m // BLOCK_BITS, BLOCK_BITS // 8), np.uint8)
     for block, data in blocks.select("block", column).where(F.length(column) > 0).toLocalIterator():
-        out[block * BLOCK_BITS + _unpack(bytes(data)).astype(np.int64)] = 1
-    return np.packbits(out, bitorder="little")
+        bits = np.zeros(BLOCK_BITS, np.uint8)
+        bits[_unpack(bytes(data))] = 1
+        out[block] = np.packbits(bits, bitorder="little")
+    return out.ravel()

@@ -1,17 +1,17 @@
 """Line dedup with two Bloom filters.
 
-A first pass sends the hashes of the lines, counted within each task, to the partition of their hash. Each partition
-keeps a filter of hashes seen once and lets only those on that it has seen before; of these, the hashes met often
-enough make the second filter, of hashes seen again. A second pass lets only lines that this one
-knows go to a shuffle, where their documents are counted exactly, by the whole key. A third pass drops the
-lines. Neither filter has false negatives for repeated lines, so the result is exact whatever their size,
-and the number of passes doesn't grow with the data: more lines mean more partitions, each with its own first filter.
+In a first pass each task sets the hashes of its lines in filters of what it has seen once and seen twice, and sends these as
+blocks of bits; merged block by block they are the filters of all lines. In a second pass only lines that the filter of what was seen
+twice knows go to a shuffle, where their documents are counted exactly, by the whole key. A third pass drops the lines. The filter has no
+false negatives for repeated lines, so the result is exact whatever its size.
+
+Where the filter is too large to be sent to every task, both filters are dealt by hash over the partitions: hashes, not lines, go
+there, and the hashes seen twice come back.
 """
 
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark import TaskContext
@@ -54,68 +54,62 @@ def _hash(keys) -> np.ndarray:
     return np.fromiter((xxhash.xxh3_64_intdigest(k) for k in keys), np.uint64)
 
 
-def hashes(docs: DataFrame, least: int) -> DataFrame:
-    """(hash, n): in how many documents a task has met a key, a row for each FLUSH of its hashes at most."""
+def _hashed(batches, least: int):
+    """Hashes of the keys of some documents at a time, each document's keys once."""
+    parts, held = [], 0
+    for b in batches:
+        for t in _texts(b.column(0)):
+            parts.append(_hash(k for k in set(keys_of(t)) if _long(k, least)))
+            held += len(parts[-1])
+            if held >= FLUSH or len(parts) >= FLUSH:
+                yield parts
+                parts, held = [], 0
+    if held:
+        yield parts
+
+
+def seen_twice(docs: DataFrame, m: int, least: int, most_bytes: int) -> np.ndarray:
+    """The filter, of ``m`` bits, of hashes met in two documents at least: blocks of both filters, merged."""
 
     def run(batches):
-        def counted():
-            h, n = np.unique(np.concatenate(parts), return_counts=True)
-            return pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n)], ["hash", "n"])
+        for parts in _hashed(batches, least):
+            yield bloom.rows_of(bloom.blocks_of(parts, m, HASHES, TaskContext.get().partitionId() // 64))
 
-        parts, held = [], 0
-        for b in batches:
-            for t in _texts(b.column(0)):
-                parts.append(_hash(k for k in set(keys_of(t)) if _long(k, least)))
-                held += len(parts[-1])
-                if held >= FLUSH or len(parts) >= FLUSH:
-                    yield counted()
-                    parts, held = [], 0
-        if held:
-            yield counted()
+    return bloom.gathered(bloom.merged(docs.select("text").mapInArrow(run, bloom.SCHEMA)), m, "again", most_bytes)
 
-    return docs.select("text").mapInArrow(run, "hash long, n long")
 
+def seen_twice_by_slice(docs: DataFrame, lines: int, least: int, bits: int, most_bytes: int) -> DataFrame:
+    """The hashes met in two documents at least, and a few others: each partition keeps the first filter of its own slice of the hashes."""
 
-def seen_again(found: DataFrame, lines: int, times: int, bits: int, most_bytes: int) -> DataFrame:
-    """The hashes of ``found`` (hash, n) met at least ``times`` times after the first, and few others."""
-    parts = max(int(found.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-lines * bits // 8 // most_bytes))
-    m = bloom.bits_for(-(-lines // parts), bits)
+    def send(batches):
+        for parts in _hashed(batches, least):
+            h, n = np.unique(np.concatenate(parts), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n > 1)], ["hash", "twice"])
+
+    slices = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-lines * bits // 8 // most_bytes))
+    m = bloom.bits_for(-(-lines // slices), bits)
 
     def run(batches):
         once = np.zeros(m // 8, np.uint8)
         for b in batches:
-            h, back = np.unique(np.array(b.column(0)).view(np.uint64), return_inverse=True)
-            n = np.bincount(back, np.array(b.column(1)), len(h)).astype(np.int64)
-            new = ~bloom.has(once, h, HASHES)
-            bloom.put(once, h[new], HASHES)
-            n -= new
-            at = n >= min(times, 1)
-            yield pa.RecordBatch.from_arrays([pa.array(h[at].view(np.int64)), pa.array(n[at])], ["hash", "n"])
-
-    again = found.repartition(parts, "hash").mapInArrow(run, "hash long, n long")
-    return again.groupBy("hash").agg(F.sum("n").alias("n")).where(F.col("n") >= times).select("hash")
-
-
-def again_filter(found: DataFrame, n: int, bits: int, most_bytes: int) -> np.ndarray:
-    """A filter of the ``n`` hashes."""
-    m = bloom.bits_for(n, bits)
-
-    def fill(batches):
-        rows = bloom.blocks_of([np.array(b.column(0)).view(np.uint64) for b in batches], m, HASHES, TaskContext.get().partitionId() // 64)
-        yield pa.RecordBatch.from_pandas(rows, preserve_index=False, schema=pa.schema([("block", pa.int64()), ("salt", pa.int32()), ("once", pa.binary()), ("again", pa.binary())]))
+            h, first = np.unique(np.array(b.column(0)).view(np.uint64), return_index=True)
+            twice = np.bincount(np.searchsorted(h, np.array(b.column(0)).view(np.uint64)), minlength=len(h)) > 1
+            twice |= np.array(b.column(1))[first] | bloom.has(once, h, HASHES)
+            bloom.put(once, h, HASHES)
+            yield pa.RecordBatch.from_arrays([pa.array(h[twice].view(np.int64))], ["hash"])
 
-    return bloom.gathered(bloom.merged(found.mapInArrow(fill, bloom.SCHEMA)), m, "once", most_bytes)
+    sent = docs.select("text").mapInArrow(send, "hash long, twice boolean")
+    return sent.repartition(slices, "hash").mapInArrow(run, "hash long").distinct()
 
 
 def suspects(docs: DataFrame, lines: int, min_docs: int, least: int, bits: int, most_bytes: int) -> DataFrame:
-    """(doc_id, pos, key) of each document's first line with a key that may be in ``min_docs`` documents; none that is lacks.
+    """(doc_id, pos, key) of each document's first line with a key that may be in two documents; none that is lacks.
 
-    The second filter goes to all tasks up to ``most_bytes``; beyond it lines and hashes are joined by a shuffle.
+    The filter goes to all tasks up to ``most_bytes``; beyond it hashes and lines are joined by a shuffle. With ``min_docs`` of 1 every line is suspected.
     """
-    again = written(seen_again(hashes(docs, least), lines, min_docs - 1, bits, max(most_bytes, bloom.BLOCK_BITS // 8)), "again")
-    n = again.count()
-    small = bloom.bits_for(n, bits) // 8 <= most_bytes
-    sent = docs.sparkSession.sparkContext.broadcast(again_filter(again, n, bits, most_bytes) if small else None)
+    m = bloom.bits_for(lines, bits)
+    small = m // 8 <= most_bytes
+    sent = docs.sparkSession.sparkContext.broadcast(seen_twice(docs, m, least, most_bytes) if small and min_docs > 1 else None)
 
     def look(batches):
         for b in batches:
@@ -133,7 +127,10 @@ def suspects(docs: DataFrame, lines: int, min_docs: int, least: int, bits: int,
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(at, pa.int32()), pa.array(found, pa.binary()), pa.array(marks, pa.int64())], ["doc_id", "pos", "key", "hash"])
 
     out = docs.select("text", F.col("doc_id").cast("long")).mapInArrow(look, "doc_id long, pos int, key binary, hash long")
-    return (out if small else out.join(again.hint("merge"), "hash", "left_semi")).drop("hash")
+    if small or min_docs < 2:
+        return out.drop("hash")
+    again = written(seen_twice_by_slice(docs, lines, least, bits, max(most_bytes, bloom.BLOCK_BITS // 8)), "again")
+    return out.join(again.hint("merge"), "hash", "left_semi").drop("hash")
 
 
 def drop_repeated_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, keep: str = "none", bits_a_line: int = 10, most_filter_bytes: int = bloom.MOST_BYTES, most_key_bytes: int = MOST_KEY_BYTES) -> DataFrame:
@@ -147,7 +144,8 @@ def drop_repeated_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1,
     docs = docs.drop(*MADE)
     lines = docs.agg(F.sum(F.size(F.split(F.coalesce("text", F.lit("")), "\n", -1)))).first()[0] or 0
     found = suspects(docs, lines, min_docs, min_chars, bits_a_line, most_filter_bytes)
-    counted = found.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc_id", "pos")).alias("first")).where(F.col("n") >= min_docs)
+    spared = F.min(F.struct("doc_id", "pos")) if keep == "first" else F.lit(None).cast("struct<doc_id:bigint,pos:int>")
+    counted = found.groupBy("key").agg(F.count(F.lit(1)).alias("n"), spared.alias("first")).where(F.col("n") >= min_docs)
     dropped = written(counted.select("key", F.col("first.doc_id").alias("first_doc"), F.col("first.pos").alias("first_pos")), "lines")
     total = dropped.agg(F.sum(F.length("key") + 64)).first()[0] or 0
     if total > most_key_bytes:
@@ -181,6 +179,7 @@ def _drop_by_join(docs: DataFrame, dropped: DataFrame, least: int, keep: str) ->
     docs = written(docs.withColumn("__row", F.monotonically_increasing_id()), "rows")
     key = F.encode(F.translate(F.btrim("line", F.lit(BLANK.decode())), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), "UTF-8")
     lines = docs.select("__row", F.col("doc_id").alias("__doc"), F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n", -1)).alias("pos", "line")).select("__row", "__doc", "pos", key.alias("key"))
+    lines = lines.where(F.char_length(F.decode("key", "UTF-8")) >= max(1, least))  # no key that is shorter is dropped, so blank lines needn't meet
     hit = lines.join(dropped.hint("merge"), "key")
     if keep == "first":
         hit = hit.where(~(F.col("__doc").eqNullSafe(F.col("first_doc")) & (F.col("pos") == F.col("first_pos"))))

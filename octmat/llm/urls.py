@@ -75,8 +75,7 @@ def _filter(keys: DataFrame, n: int, level: int, k: int, bits_a_key: int, most_b
 
     def fill(batches):
         parts = [hashes(b.column(0).to_pylist()) for b in batches]
-        rows = bloom.blocks_of(parts, m, k, TaskContext.get().partitionId() // 64, seed=level)
-        yield pa.RecordBatch.from_pandas(rows, preserve_index=False, schema=pa.schema([("block", pa.int64()), ("salt", pa.int32()), ("once", pa.binary()), ("again", pa.binary())]))
+        yield bloom.rows_of(bloom.blocks_of(parts, m, k, TaskContext.get().partitionId() // 64, seed=level))
 
     return bloom.gathered(bloom.merged(keys.select("key").mapInArrow(fill, bloom.SCHEMA)), m, "once", most_bytes)
 

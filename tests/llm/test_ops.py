@@ -280,20 +280,53 @@ def test_bpe_equals_library(ranks):
     for t in texts:
         ids = codec.encode(t)
         assert ids.tolist() == plain.encode_ordinary(t) and codec.decode(ids) == t.encode()
-    for n in (2, 33, 64, 700):
+    for n in (2, 3, 7, 33, 64, 700):
         piece = "".join(rng.choice("abcdefgh") for _ in range(n)).encode()
-        assert bpe.merge_tree(ranks, piece) == bpe.merge_block(ranks, [piece[i : i + 1] for i in range(n)])
+        assert bpe.merge(ranks, piece) == plain_merge(ranks, piece)
+
+
+def plain_merge(ranks, piece):
+    """The least pair, leftmost, by a look at all pairs."""
+    parts = [piece[i : i + 1] for i in range(len(piece))]
+    while pairs := [(ranks[a + b], i) for i, (a, b) in enumerate(zip(parts, parts[1:])) if a + b in ranks]:
+        i = min(pairs)[1]
+        parts[i : i + 2] = [parts[i] + parts[i + 1]]
+    return parts
 
 
 def test_pair_tree():
     rng = random.Random(6)
-    ranks_ = [rng.randrange(50) for _ in range(300)]
-    tree = bpe.PairTree(ranks_)
-    for _ in range(500):
-        assert tree.least() == min(range(300), key=lambda i: (ranks_[i], i))
-        i = rng.randrange(300)
-        ranks_[i] = rng.randrange(50)
-        tree.put(i, ranks_[i])
+    for n in (1, 2, 3, 5, 8, 300):
+        leaves = [rng.randrange(50) * n + i for i in range(n)]
+        assert bpe.tree_of(leaves)[1] == min(leaves)
+
+
+def test_bpe_goes_by_the_tree(docs, ranks, monkeypatch):
+    """Every piece that is no token itself, short ones too, gets a tree of its pairs, and ids come from the tree's root."""
+    from octmat import _tokenizer_assets as P
+
+    built, tree_of = [], bpe.tree_of
+    monkeypatch.setattr(bpe, "tree_of", lambda leaves: built.append(len(leaves)) or tree_of(leaves))
+    text = docs.where("n_chars > 500").first().text
+    codec = bpe.Codec(ranks, P.PATTERN)
+    right = codec.encode(text).tolist()
+    assert sorted(built) == sorted(len(p.encode()) - 1 for p in set(codec.find(text)) if p.encode() not in ranks) and min(built) < 8
+    monkeypatch.setattr(bpe, "tree_of", lambda leaves: tree_of([bpe.NONE] * len(leaves)))
+    assert len(bpe.Codec(ranks, P.PATTERN).encode(text)) > len(right)
+
+
+def test_bpe_digests(spark, sf, ranks):
+    from octmat import _tokenizer_assets as P
+    import tiktoken
+
+    plain = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    sha = lambda x: hashlib.sha256(x).hexdigest()
+    got = sorted(tuple(r) for r in bpe.op5(spark, sf).collect())
+    want = []
+    for r in spark.read.parquet(f"{sf}/documents.parquet").collect():
+        ids = plain.encode_ordinary(r.text or "")
+        want.append((r.doc_id, len(ids), sha(" ".join(map(str, ids)).encode()), sha((r.text or "").encode())))
+    assert got == sorted(want)
 
 
 def test_bpe_table(odd, none, ranks):
@@ -434,6 +467,32 @@ def test_lines_of_one_document(spark, kw):
     assert {r.doc_id: r.text for r in lines.drop_repeated_lines(df, min_docs=1, **kw).collect()} == {1: "", 2: ""}
 
 
+def test_only_suspects_shuffle(spark):
+    """A task sends blocks of bits, not a row a line, and of 20,000 lines met once few are suspected."""
+    texts = [(i, "\n".join(f"line {i} {j}" for j in range(100)) + f"\nshared {i % 20}") for i in range(200)]
+    df = spark.createDataFrame(texts, "doc_id long, text string").repartition(4)
+    found = lines.suspects(df, 20_200, 10, 1, 10, bloom.MOST_BYTES)
+    keys = collections.Counter(bytes(r.key) for r in found.collect())
+    assert all(keys[f"shared {i}".encode()] == 10 for i in range(20))
+    assert sum(keys.values()) < 200 + 20_000 * 0.05
+    sent = []
+    merged = bloom.merged
+    try:
+        bloom.merged = lambda parts: sent.append(parts.count()) or merged(parts)
+        bits = lines.seen_twice(df, bloom.bits_for(20_200), 1, bloom.MOST_BYTES)
+    finally:
+        bloom.merged = merged
+    assert sent == [4 * bloom.bits_for(20_200) // bloom.BLOCK_BITS]
+    # with an empty filter nothing is suspected, so nothing goes: the filter decides
+    assert 0 < np.unpackbits(bits).mean() < 0.1
+    none = lambda *a: np.zeros_like(bits)
+    seen, lines.seen_twice = lines.seen_twice, none
+    try:
+        assert lines.suspects(df, 20_200, 10, 1, 10, bloom.MOST_BYTES).count() == 0
+    finally:
+        lines.seen_twice = seen
+
+
 def test_bloom_merges(spark):
     rng = np.random.default_rng(8)
     h = rng.integers(0, 1 << 63, 3000, dtype=np.uint64)
