@@ -1,10 +1,11 @@
 """Near duplicates among embeddings: an exact metric range join.
 
-On unit vectors a cosine of at least c is a distance of at most sqrt(2 - 2c), so pairs are found by a range
-join. Pivots divide the vectors into cells, each to its nearest pivot; a vector also goes to every cell whose
-border is within the range: by the triangle inequality that needs d(v, q) <= d(v, p) + 2r, and in
-this space also that the plane between p and q is within r. Every partner of a vector is then in
-the vector's own cell, so cells are joined independently and each link is counted once from each end.
+On unit vectors the angle is a metric, and a cosine of at least c is an angle of at most arccos c, so pairs are found by a range
+join. Pivots, about twice the square root of the vectors, divide these into cells, each vector to its nearest pivot. By the triangle
+inequality a vector can have a partner in another cell only if the plane between the two pivots is within its range and its
+distance to that pivot is within the range of the cell's nearest and farthest vectors: it is replicated there. Cells that lie near
+each other travel together, so a vector that many cells want is sent once a group of cells; within a group each cell is
+joined by itself, and each link is counted once from each end.
 """
 
 from __future__ import annotations
@@ -21,15 +22,22 @@ from octmat.llm.graph import components
 from octmat.sources.shared import table, written
 
 COSINE = 0.9
-#: Vectors that a cell is meant to own, and pivots at most (their vectors are broadcast).
-CELL = 16384
-MOST_PIVOTS = 1024
+#: Pivots for each root of the number of vectors, and bytes of all of them at most (they are sent to every task).
+PIVOTS = 2.0
+MOST_PIVOT_BYTES = 64 << 20
+#: Different lengths of vectors up to which a row for each is broadcast.
+MOST_LENGTHS = 100_000
+#: Vectors that a group of cells is meant to own, and groups at least (if there are as many cells).
+GROUP = 16384
+LEAST_GROUPS = 8
 #: Vectors on one side of a comparison in a task.
 TILE = 16384
-ROWS = 512
-#: Added to distances so that rounding never loses a pair; links themselves are decided by the cosine.
-EPS = 1e-9
-OUT = "cell long, home boolean, rep long, copies long, vec binary"
+#: Numbers in a matrix of distances that a task holds at once.
+MOST_NUMBERS = 1 << 22
+#: Added to bounds so that rounding never loses a pair; links themselves are decided by the cosine.
+EPS = 1e-7
+HOMES = "rep long, copies long, dim int, cell int, angle double, vec binary"
+OUT = "dim int, part int, home boolean, rep long, copies long, cell int, angle double, vec binary"
 
 
 def packed(x: np.ndarray) -> list[bytes]:
@@ -55,108 +63,214 @@ def normal(x: np.ndarray) -> np.ndarray:
     return x / np.sqrt((x * x).sum(axis=1))[:, None]
 
 
+def angles(cosines: np.ndarray) -> np.ndarray:
+    return np.arccos(np.clip(cosines, -1.0, 1.0))
+
+
 def usable(column: str = "embedding"):
     """Not null, not empty, no null or non-finite component, not all zero."""
     v = F.col(column)
     return v.isNotNull() & F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(v, lambda x: x != 0)
 
 
-def cells_of(v: np.ndarray, pivots: np.ndarray, radius: float) -> tuple[np.ndarray, np.ndarray]:
-    """The nearest pivot of each unit vector, and which cells it goes to (its own and those within reach)."""
-    d = np.sqrt(np.maximum(0.0, 2 - 2 * (v @ pivots.T)))
-    home = d.argmin(axis=1)
-    near = d[np.arange(len(v)), home][:, None]
-    apart = np.sqrt(np.maximum(0.0, 2 - 2 * (pivots @ pivots.T)))[home]
-    plane = (d * d - near * near) <= 2 * apart * radius + EPS
-    return home, (d <= near + 2 * radius + EPS) & plane
-
-
-def _compare(keys: tuple, pdf: pd.DataFrame, cosine: float) -> pd.DataFrame:
-    """Links of home vectors to members: for each home vector its number of links, and links that span them."""
-    own = pdf[pdf["home"]].drop_duplicates("rep")
-    rest = pdf[~pdf["home"]].drop_duplicates("rep")
-    if not len(own) or not len(rest):
-        return pd.DataFrame({"rep": [], "n": [], "a": [], "b": []}).astype("int64")
-    a, b = own["rep"].to_numpy(), rest["rep"].to_numpy()
-    dim = int(keys[0]) >> 32
-    x, y, copies = units(own["vec"].tolist(), dim), units(rest["vec"].tolist(), dim), rest["copies"].to_numpy()
-    links, first, ends = np.zeros(len(a), np.int64), np.full(len(b), -1), []
-    for i in range(0, len(a), ROWS):
-        near = x[i : i + ROWS] @ y.T >= cosine
-        near &= a[i : i + ROWS, None] != b[None, :]
-        links[i : i + ROWS] = near @ copies
-        # a member belongs to the first home vector that it meets; home vectors with a member in common are joined through that one
-        new = np.flatnonzero((first < 0) & near.any(axis=0))
-        first[new] = i + near[:, new].argmax(axis=0)
-        ends += zip(a[first[new]].tolist(), b[new].tolist(), strict=True)
-        for r in np.flatnonzero(links[i : i + ROWS]):
-            ends += [(int(a[i + r]), int(a[k])) for k in np.unique(first[near[r]]) if k != i + r]
+def nearest(v: np.ndarray, pivots: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The cell of each unit vector, that of its nearest pivot, and the angle to it."""
+    near = v @ pivots.T
+    home = near.argmax(axis=1)
+    return home, angles(near[np.arange(len(v)), home])
+
+
+def reach(v: np.ndarray, home: np.ndarray, angle: np.ndarray, pivots: np.ndarray, rings: np.ndarray, some: np.ndarray, radius: float) -> np.ndarray:
+    """Which of the cells ``some`` can hold a partner of each vector. rings: the least and greatest angle of each cell's own vectors."""
+    near = v @ pivots[some].T
+    apart = np.sqrt(np.maximum(0.0, 2 - 2 * (pivots[home] @ pivots[some].T)))
+    plane = np.cos(angle)[:, None] - near <= apart * math.sin(min(radius, math.pi / 2)) + EPS
+    far = angles(near)
+    low, high = rings[some].T
+    return plane & (far >= low - radius - EPS) & (far <= high + radius + EPS)
+
+
+def grouped(pivots: np.ndarray, sizes: np.ndarray, size: int) -> np.ndarray:
+    """The group of each cell. Cells follow each other along the direction in which pivots differ most; a group ends when it is full."""
+    centred = pivots - pivots.mean(axis=0)
+    _, axis = np.linalg.eigh(centred.T @ centred)
+    order = np.argsort(centred @ axis[:, -1], kind="stable")
+    before = np.cumsum(sizes[order]) - sizes[order]
+    total = int(sizes.sum())
+    parts = max(1, min(len(pivots), max(LEAST_GROUPS, math.ceil(total / size))))
+    out = np.empty(len(pivots), np.int64)
+    out[order] = before * parts // max(1, total)
+    return out
+
+
+def _compare(keys: tuple, pdf: pd.DataFrame, of: dict, cosine: float) -> pd.DataFrame:
+    """Links of home vectors to members, cell by cell: for each home vector its number of links, links that span them, and the pairs compared."""
+    pivots, rings, _ = of[keys[0]]
+    own = pdf[pdf["home"]].sort_values(["cell", "rep"])
+    rest = pdf[~pdf["home"]]
+    radius = math.acos(cosine)
+    y, b, copies = units(rest["vec"].tolist(), keys[0]), rest["rep"].to_numpy(), rest["copies"].to_numpy()
+    x, a, cell = units(own["vec"].tolist(), keys[0]), own["rep"].to_numpy(), own["cell"].to_numpy()
+    some, starts = np.unique(cell, return_index=True)
+    ends = [*starts[1:].tolist(), len(cell)]
+    links, joined, pairs = np.zeros(len(a), np.int64), [], 0
+    first = np.full(len(b), -1)  # a member belongs to the first home vector that it meets; others are joined to it through the member
+    rows = max(1, MOST_NUMBERS // max(1, len(some)))
+    wants = [reach(y[i : i + rows], rest["cell"].to_numpy()[i : i + rows], rest["angle"].to_numpy()[i : i + rows], pivots, rings, some, radius) for i in range(0, len(y), rows)]
+    wants = np.concatenate(wants) if wants else np.zeros((0, len(some)), bool)
+    for c, (low, high) in enumerate(zip(starts.tolist(), ends, strict=True)):
+        at = np.flatnonzero(wants[:, c])
+        if not len(at):
+            continue
+        step = max(1, MOST_NUMBERS // len(at))
+        for i in range(low, high, step):
+            j = min(high, i + step)
+            close = x[i:j] @ y[at].T >= cosine
+            pairs += close.size
+            r, k = np.nonzero(close)
+            r, k = r + i, at[k]
+            other = a[r] != b[k]
+            r, k = r[other], k[other]
+            links[i:j] += np.bincount(r - i, copies[k], j - i).astype(np.int64)
+            _, new = np.unique(k, return_index=True)
+            new = new[first[k[new]] < 0]
+            first[k[new]] = r[new]
+            joined.append(np.stack([a[r[new]], b[k[new]]], axis=1))
+            through = np.stack(np.divmod(np.unique(r * len(a) + first[k]), len(a)), axis=1)
+            joined.append(a[through[through[:, 0] != through[:, 1]]])
+    spans = np.unique(np.concatenate(joined), axis=0) if joined else np.empty((0, 2), np.int64)
     at = np.flatnonzero(links)
-    out = pd.DataFrame({"rep": a[at], "n": links[at], "a": a[at], "b": a[at]})
-    spans = pd.DataFrame(ends, columns=["a", "b"]).drop_duplicates()
-    return pd.concat([out, pd.DataFrame({"rep": spans["a"], "n": 0, "a": spans["a"], "b": spans["b"]})]).astype("int64")
+    kinds = {"rep": "int64", "n": "int64", "a": "int64", "b": "int64", "pairs": "int64"}
+    out = [pd.DataFrame({"rep": a[at], "n": links[at], "a": a[at], "b": a[at], "pairs": 0}), pd.DataFrame({"rep": spans[:, 0], "n": 0, "a": spans[:, 0], "b": spans[:, 1], "pairs": 0})]
+    if len(a):
+        out.append(pd.DataFrame({"rep": a[:1], "n": 0, "a": a[:1], "b": a[:1], "pairs": pairs}))
+    return pd.concat([x for x in out if len(x)] or out[:1]).astype(kinds)
 
 
-def near_join(vectors: DataFrame, cosine: float = COSINE, cell: int = CELL, tile: int = TILE) -> DataFrame:
-    """(vec_id, n_links, component_id, kept), one row for each row of ``vectors`` (vec_id, embedding).
+def distinct_vectors(vectors: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(vec_id, key) of each row, and one row for each usable vector: (key, id, rep, copies, vec).
 
-    Vectors are linked if their cosine, in double precision, is at least ``cosine``. Those that are null, empty, zero or hold a
-    null or non-finite component link with nothing, nor do vectors of different lengths. Equal vectors are compared once
-    and counted each. Repeated rows are vectors of their own. A null vec_id never names a component unless
-    all of it is null. An empty table gives an empty result.
+    ``id`` is the least vec_id there and ``rep`` what the vector goes by: its id, or a hash where that is null or stands for several vectors.
     """
-    spark = vectors.sparkSession
-    radius = math.sqrt(2 - 2 * cosine)
     v = F.col("embedding")
     key = F.when(usable(), F.concat_ws("/", F.xxhash64(F.lit(1), v).cast("string"), F.xxhash64(F.lit(2), v).cast("string")))
-    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), v.cast("array<double>").alias("embedding"))
-    rows = rows.withColumn("key", key)
-    good = rows.where(F.col("key").isNotNull() & F.col("vec_id").isNotNull())
-    distinct = written(good.groupBy("key").agg(F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("embedding").alias("vec")), "distinct")
-    sizes = {r.dim: r.n for r in distinct.groupBy(F.size("vec").alias("dim")).agg(F.count(F.lit(1)).alias("n")).collect()}
-    pivots = {}
-    for dim, n in sizes.items():
-        k = min(MOST_PIVOTS, max(1, round(n / cell)))
-        picked = np.array([r.vec for r in distinct.where(F.size("vec") == dim).orderBy(F.xxhash64("rep"), "rep").limit(k).collect()], dtype=np.float64)
-        pivots[dim] = normal(picked)
-    sent = spark.sparkContext.broadcast(pivots)
-
-    def deal(batches):
+    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), v.cast("array<double>").alias("embedding")).withColumn("key", key)
+    distinct = rows.where(F.col("key").isNotNull()).groupBy("key").agg(F.min("vec_id").alias("id"), F.count(F.lit(1)).alias("copies"), F.first("embedding").alias("vec"))
+    distinct = written(distinct, "distinct")
+    shared = distinct.groupBy("id").agg(F.min("key").alias("own"), F.count(F.lit(1)).alias("many")).where("many > 1 and id is not null")
+    distinct = distinct.join(shared.select("id", "own"), "id", "left")
+    rep = F.when(F.col("id").isNull() | F.coalesce(F.col("own") != F.col("key"), F.lit(False)), F.xxhash64("key")).otherwise(F.col("id"))
+    return rows.select("vec_id", "key"), written(distinct.select("key", "id", rep.alias("rep"), "copies", "vec"), "named")
+
+
+def choose_pivots(distinct: DataFrame, most_bytes: int = MOST_PIVOT_BYTES) -> dict[int, np.ndarray]:
+    """Pivots for each length of vectors, chosen by hash; one at least. Their number grows with the root of the vectors until their bytes reach ``most_bytes``."""
+    sizes = distinct.groupBy(F.size("vec").alias("dim")).agg(F.count(F.lit(1)).alias("n"))
+    sizes = sizes.withColumn("k", F.ceil(PIVOTS * F.sqrt("n")))
+    lengths, all_bytes = sizes.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.col("k") * F.col("dim") * 8), F.lit(0))).first()
+    less = min(1.0, most_bytes / max(1, all_bytes))
+    draw = F.pmod(F.xxhash64(F.lit("pivot"), "key"), F.lit(1 << 53)) / float(1 << 53)
+    drawn = distinct.withColumn("dim", F.size("vec")).join(F.broadcast(sizes) if lengths <= MOST_LENGTHS else sizes, "dim").withColumn("draw", draw)
+    picked = drawn.where(F.col("draw") < F.col("k") / F.col("n") * less).select("dim", "vec")
+    one = drawn.groupBy("dim").agg(F.min_by("vec", "draw").alias("vec"))
+    out: dict[int, set] = {}
+    for dim, vec in picked.unionByName(one).toLocalIterator():
+        out.setdefault(dim, set()).add(tuple(vec))
+    return {dim: normal(np.array(sorted(x), np.float64)) for dim, x in out.items()}
+
+
+def homes(distinct: DataFrame, pivots: dict[int, np.ndarray]) -> DataFrame:
+    sent = distinct.sparkSession.sparkContext.broadcast(pivots)
+
+    def run(batches):
         for whole in batches:
             for s in range(0, whole.num_rows, 2048):
                 b = whole.slice(s, 2048)
-                reps, copies, vecs = (b.column(i) for i in range(3))
-                ids, many = np.array(reps), np.array(copies)
-                lengths = np.diff(np.array(vecs.offsets))
+                vecs, lengths = b.column(2), np.diff(np.array(b.column(2).offsets))
                 for dim in np.unique(lengths):
                     at = np.flatnonzero(lengths == dim)
                     x = np.array(vecs.take(pa.array(at)).flatten(), dtype=np.float64).reshape(len(at), -1)
-                    home, goes = cells_of(normal(x), sent.value[int(dim)], radius)
-                    data = packed(x)
-                    r, c = np.nonzero(goes)
-                    cell_id = np.r_[c, home] + (int(dim) << 32)
-                    row = np.r_[r, np.arange(len(at))]
-                    own = np.r_[np.zeros(len(r), bool), np.ones(len(at), bool)]
-                    yield pa.RecordBatch.from_arrays([pa.array(cell_id.astype(np.int64)), pa.array(own), pa.array(ids[at[row]]), pa.array(many[at[row]]), pa.array([data[i] for i in row], pa.binary())], ["cell", "home", "rep", "copies", "vec"])
-
-    dealt = distinct.select("rep", "copies", "vec").mapInArrow(deal, OUT)
-    placed = written(dealt, "cells")
-    blocks = placed.groupBy("cell").agg(F.ceil(F.sum(F.col("home").cast("int")) / tile).cast("int").alias("nh"), F.ceil(F.sum((~F.col("home")).cast("int")) / tile).cast("int").alias("nm"))
-    tiles = placed.join(F.broadcast(blocks), "cell")  # at most one row a pivot
+                    cell, angle = nearest(normal(x), sent.value[int(dim)])
+                    yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(at)), b.column(1).take(pa.array(at)), pa.array(np.full(len(at), dim, np.int32)), pa.array(cell.astype(np.int32)), pa.array(angle), pa.array(packed(x), pa.binary())], [x.split()[0] for x in HOMES.split(", ")])
+
+    return distinct.select("rep", "copies", "vec").mapInArrow(run, HOMES)
+
+
+def dealt(homed: DataFrame, of: dict, radius: float) -> DataFrame:
+    """Each vector once as its group's own, and as a member in each group with a cell that it reaches."""
+    sent = homed.sparkSession.sparkContext.broadcast(of)
+
+    def run(batches):
+        for whole in batches:
+            dims = np.array(whole.column(2))
+            for dim in np.unique(dims).tolist():
+                pivots, rings, part = sent.value[dim]
+                everything, n_parts = np.arange(len(pivots)), int(part.max()) + 1
+                found = np.flatnonzero(dims == dim)
+                step = max(1, MOST_NUMBERS // len(pivots))
+                for s in range(0, len(found), step):
+                    b = whole.take(pa.array(found[s : s + step]))
+                    cell, angle = np.array(b.column(3)), np.array(b.column(4))
+                    wants = reach(units(b.column(5).to_pylist(), dim), cell, angle, pivots, rings, everything, radius)
+                    r, g = np.nonzero(wants.astype(np.float32) @ (part[:, None] == np.arange(n_parts)).astype(np.float32))
+                    row = np.r_[r, np.arange(b.num_rows)]
+                    home = np.r_[np.zeros(len(r), bool), np.ones(b.num_rows, bool)]
+                    goes = np.r_[g, part[cell]].astype(np.int32)
+                    rows = b.take(pa.array(row))
+                    yield pa.RecordBatch.from_arrays([rows.column(2), pa.array(goes), pa.array(home), rows.column(0), rows.column(1), rows.column(3), rows.column(4), rows.column(5)], [x.split()[0] for x in OUT.split(", ")])
+
+    return homed.mapInArrow(run, OUT)
+
+
+def found_links(distinct: DataFrame, cosine: float, group: int, tile: int) -> DataFrame:
+    """A written table (rep, n, a, b, pairs): n adds up to the links of rep, a and b are links that span all, pairs is what was compared."""
+    pivots = choose_pivots(distinct)
+    homed = written(homes(distinct, pivots), "homes")
+    rings = {dim: np.tile([np.inf, -np.inf], (len(p), 1)) for dim, p in pivots.items()}
+    sizes = {dim: np.zeros(len(p), np.int64) for dim, p in pivots.items()}
+    for r in homed.groupBy("dim", "cell").agg(F.count(F.lit(1)).alias("n"), F.min("angle").alias("low"), F.max("angle").alias("high")).toLocalIterator():  # at most a row a pivot
+        rings[r.dim][r.cell], sizes[r.dim][r.cell] = (r.low, r.high), r.n
+    of = {dim: (p, rings[dim], grouped(p, sizes[dim], group)) for dim, p in pivots.items()}
+    placed = written(dealt(homed, of, math.acos(cosine)), "cells")
+    own, member = F.col("home").cast("int"), (~F.col("home")).cast("int")
+    blocks = placed.groupBy("dim", "part").agg(F.ceil(F.sum(own) / tile).cast("int").alias("nh"), F.ceil(F.sum(member) / tile).cast("int").alias("nm"))
+    tiles = placed.join(F.broadcast(blocks), ["dim", "part"])  # at most a row a pivot
     mine = F.pmod(F.xxhash64("rep"), F.when(F.col("home"), F.col("nh")).otherwise(F.col("nm"))).cast("int")
     tiles = tiles.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.when(F.col("home"), F.col("nm")).otherwise(F.col("nh")) - 1)))
-    tiles = tiles.select("cell", "home", "rep", "copies", "vec", F.when(F.col("home"), F.col("mine")).otherwise(F.col("other")).alias("i"), F.when(F.col("home"), F.col("other")).otherwise(F.col("mine")).alias("j"))
-    found = tiles.groupBy("cell", "i", "j").applyInPandas(lambda keys, pdf: _compare(keys, pdf, cosine), "rep long, n long, a long, b long")
-    found = written(found, "links")
+    tiles = tiles.select("dim", "part", "home", "rep", "copies", "cell", "angle", "vec", F.when(F.col("home"), F.col("mine")).otherwise(F.col("other")).alias("i"), F.when(F.col("home"), F.col("other")).otherwise(F.col("mine")).alias("j"))
+    sent = distinct.sparkSession.sparkContext.broadcast(of)
+    found = tiles.groupBy("dim", "part", "i", "j").applyInPandas(lambda keys, pdf: _compare(keys, pdf, sent.value, cosine), "rep long, n long, a long, b long, pairs long")
+    return written(found, "links")
+
+
+def near_join(vectors: DataFrame, cosine: float = COSINE, group: int = GROUP, tile: int = TILE) -> DataFrame:
+    """(vec_id, n_links, component_id, kept), one row for each row of ``vectors`` (vec_id, embedding).
+
+    Vectors are linked if their cosine, in double precision, is at least ``cosine``. Those that are null, empty, zero or hold a
+    null or non-finite component link with nothing, nor do vectors of different lengths. Equal vectors are compared once
+    and counted each; repeated rows are vectors of their own, and so are different vectors with one vec_id. A null vec_id is linked as any
+    other but names a component only where that has no other. An empty table gives an empty result.
+    """
+    rows, distinct = distinct_vectors(vectors)
+    found = found_links(distinct, cosine, group, tile)
     links = found.groupBy("rep").agg(F.sum("n").alias("links"))
     roots = components(found.select("a", "b")).withColumnRenamed("id", "rep")
-    of = distinct.select("key", "rep", "copies").join(links, "rep", "left").join(roots, "rep", "left")
-    of = of.select("key", F.coalesce("root", "rep").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n"))
-    out = rows.select("vec_id", "key").join(of, "key", "left")
-    out = out.select("vec_id", F.coalesce("n", F.lit(0)).cast("long").alias("n_links"), F.coalesce("root", "vec_id").alias("component_id"))
+    of = distinct.select("key", "id", "rep", "copies").join(links, "rep", "left").join(roots, "rep", "left")
+    least = of.where(F.col("root").isNotNull()).groupBy("root").agg(F.min("id").alias("least"))
+    of = of.join(least, "root", "left")
+    of = of.select("key", F.coalesce("least", "id").alias("class"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n"))
+    out = rows.join(of, "key", "left")
+    out = out.select("vec_id", F.coalesce("n", F.lit(0)).cast("long").alias("n_links"), F.coalesce("class", "vec_id").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
 
 
+def join_cost(vectors: DataFrame, cosine: float = COSINE, group: int = GROUP, tile: int = TILE) -> DataFrame:
+    """One row: distinct vectors, pairs that the join compares, and all ordered pairs."""
+    _, distinct = distinct_vectors(vectors)
+    pairs = found_links(distinct, cosine, group, tile).agg(F.coalesce(F.sum("pairs"), F.lit(0)).alias("compared"))
+    return distinct.agg(F.count(F.lit(1)).alias("vectors")).crossJoin(F.broadcast(pairs)).select("vectors", "compared", (F.col("vectors") * F.col("vectors")).alias("all_pairs"))  # one row each
+
+
 def op3(spark, sf_dir):
     return near_join(table(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
 
