@@ -1,32 +1,41 @@
 """Language ID by interpolated Kneser-Ney character models.
 
-One model a language, of orders 1 to ORDER. The n-grams of all languages stand in sorted arrays of hashes, one
-an order, with a column of log probabilities for each language; contexts likewise with the log weight that
-is left to the lower order. A text goes to the language of least cross-entropy a
-character, and is rejected if that lies above what the language's own documents reach.
+One model a language, of orders 1 to ORDER. Its n-grams stand in sorted arrays of hashes, one an order, beside their log
+probabilities; its contexts likewise beside the log weight that is left to the lower order. A text goes to the
+language of least cross-entropy a character. It is rejected if that lies above what the language's own documents reach, by a limit
+that held-out documents set at a stated rate of false rejections.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from octmat.sources.shared import table, written
+from octmat.sources.shared import table
 
 ORDER = 4
-#: The bounded sample on which the models are fitted: labelled documents of a language (expected number) and their characters.
-DOCS_A_LANG = 500
+#: Bits of a character's number in an n-gram: four of them fill a hash.
+BITS = 16
+#: The bounded sample on which the models are fitted: labelled documents of a language (expected number), their characters, the
+#: characters of all languages together, and languages (those of most documents). Texts of more than half a language's characters aren't in it.
+DOCS_A_LANG = 1000
 CHARS_A_LANG = 2_000_000
-MOST_LANGS = 250
-#: Bits a character above the highest of the calibrating documents at which a text is rejected, and how much more at length 1.
-MARGIN = 1.5
-MARGIN_SHORT = 6.0
+ALL_CHARS = 16_000_000
+MOST_LANGS = 10_000
+#: Share of a language's own documents that may be rejected.
+FALSE_REJECTIONS = 0.001
+#: Standard deviations above the highest calibrating document, where these are too few to tell that share.
+MARGIN = 3.0
 UND = "und"
 MIX = np.uint64(0x9E3779B97F4A7C15)
+#: Texts, and characters of them, that a task turns to n-grams at once.
 STEP = 256
+CHARS_AT_ONCE = 1 << 20
 _FOLD: list[np.ndarray] = []
 
 
@@ -47,97 +56,152 @@ def folded(text: str) -> np.ndarray:
 
 
 def grams(codes: np.ndarray, n: int) -> np.ndarray:
-    """Hash-ready keys of the n-grams that end at each position from n - 1 on: 8 bits a character."""
+    """Keys of the n-grams that end at each position from n - 1 on: BITS bits a character."""
     out = np.zeros(max(0, len(codes) - n + 1), np.uint64)
     for k in range(n):
-        out = out << np.uint64(8) | codes[k : len(codes) - n + 1 + k]
+        out = out << np.uint64(BITS) | codes[k : len(codes) - n + 1 + k]
     return out
 
 
-def hashed(keys: np.ndarray, n: int) -> np.ndarray:
-    """A bijection of the keys of n characters, n told apart."""
-    x = (keys | np.uint64(n) << np.uint64(56)) * MIX
+def tail(keys: np.ndarray, n: int) -> np.ndarray:
+    """The last n characters of n-grams."""
+    return keys & np.uint64((1 << BITS * n) - 1)
+
+
+def hashed(keys: np.ndarray) -> np.ndarray:
+    """A bijection of 64-bit keys; the arrays of each order stand apart, so equal hashes are equal n-grams."""
+    x = (keys ^ keys >> np.uint64(31)) * MIX
     return x ^ x >> np.uint64(32)
 
 
+def _sorted(keys: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    h = hashed(keys)
+    by = np.argsort(h)
+    return h[by], np.log2(values[by]).astype(np.float32)
+
+
+def _found(arrays: tuple[np.ndarray, np.ndarray], keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The value of each key, and whether the arrays have it."""
+    h = hashed(keys)
+    at = np.minimum(np.searchsorted(arrays[0], h), len(arrays[0]) - 1)
+    return arrays[1][at], arrays[0][at] == h
+
+
+class Language:
+    """The arrays of one language, fitted on codes of its texts. ``base``: the chance of any character where nothing is known."""
+
+    def __init__(self, texts: list[np.ndarray], order: int, base: float):
+        self.base = np.float32(math.log2(base))
+        self.grams, self.contexts = [], []
+        below, below_keys = np.array([base]), np.zeros(1, np.uint64)
+        for n, (keys, many) in enumerate(self._counts(texts, order), 1):
+            ones, twos = (many == 1).sum(), (many == 2).sum()
+            discount = min(0.95, max(0.1, ones / (ones + 2 * twos))) if ones + twos else 0.5
+            contexts, at = np.unique(keys >> np.uint64(BITS), return_inverse=True)
+            total, kinds = np.bincount(at, many), np.bincount(at)
+            left = discount * kinds / total
+            p = (many - discount) / total[at] + left[at] * below[np.searchsorted(below_keys, tail(keys, n - 1))]
+            self.grams.append(_sorted(keys, p))
+            self.contexts.append(_sorted(contexts, left))
+            below, below_keys = p, keys
+
+    @staticmethod
+    def _counts(texts: list[np.ndarray], order: int) -> list[tuple[np.ndarray, np.ndarray]]:
+        """Keys and counts of each order: of the highest how often, of lower ones after how many different characters."""
+        out = [np.unique(np.concatenate([grams(x, order) for x in texts]), return_counts=True)]
+        for n in range(order - 1, 0, -1):
+            out.append(np.unique(tail(out[-1][0], n), return_counts=True))
+        return out[::-1]
+
+    def log(self, keys: np.ndarray, n: int) -> np.ndarray:
+        """Log probabilities (bits) of the last character of n-grams after those before it."""
+        if not n:
+            return np.full(len(keys), self.base)
+        out, known = _found(self.grams[n - 1], keys)
+        if len(miss := np.flatnonzero(~known)):
+            out[miss] = self.log(tail(keys[miss], n - 1), n - 1)
+            left, seen = _found(self.contexts[n - 1], keys[miss] >> np.uint64(BITS))
+            out[miss[seen]] += left[seen]
+        return out
+
+
 class Model:
-    """The arrays of all languages. alphabet: sorted code points with a number of their own; others share 0."""
+    """All languages. Characters have numbers from 1 on, in the order of their code points; those that no sample has share 0."""
 
     def __init__(self, texts: dict[str, list[np.ndarray]], order: int = ORDER):
+        if not 1 <= order <= 64 // BITS:
+            raise ValueError(f"order {order} is not within 1 and {64 // BITS}")
         self.langs, self.order = sorted(texts), order
         points, n = np.unique(np.concatenate([x for xs in texts.values() for x in xs]), return_counts=True)
-        self.alphabet = np.sort(points[np.argsort(-n, kind="stable")[:255]])
-        size = len(self.alphabet) + 1
-        counts = [self._counts(texts[lang]) for lang in self.langs]
-        self.keys, self.logp, self.contexts, self.left = [], [], [], []
-        lower, lower_keys = np.full((1, len(counts)), 1 / size), np.zeros(1, np.uint64)
-        for n in range(1, order + 1):
-            keys = np.unique(np.concatenate([c[n - 1][0] for c in counts]))
-            contexts = np.unique(keys >> np.uint64(8))
-            p, left = np.zeros((len(keys), len(counts))), np.ones((len(contexts), len(counts)))
-            below = lower[np.searchsorted(lower_keys, keys & np.uint64((1 << 8 * (n - 1)) - 1))]
-            for i, c in enumerate(counts):
-                own, many = c[n - 1]
-                ones, twos = (many == 1).sum(), (many == 2).sum()
-                discount = min(0.95, max(0.1, ones / (ones + 2 * twos))) if ones + twos else 0.5
-                at = np.searchsorted(contexts, own >> np.uint64(8))
-                total = np.bincount(at, many, len(contexts))
-                kinds = np.bincount(at, minlength=len(contexts))
-                left[:, i] = np.where(total > 0, discount * kinds / np.maximum(total, 1), 1.0)
-                p[np.searchsorted(keys, own), i] = (many - discount) / total[at]
-            p += left[np.searchsorted(contexts, keys >> np.uint64(8))] * below
-            for name, k, v in (("keys", keys, p), ("contexts", contexts, left)):
-                h = hashed(k, n)
-                by = np.argsort(h)
-                getattr(self, name).append(h[by])
-                getattr(self, "logp" if name == "keys" else "left").append(np.log2(v[by]).astype(np.float32))
-            lower, lower_keys = p, keys
-        self.base = np.float32(-np.log2(size))
-        self.limit = np.full(len(self.langs), np.inf, np.float32)
-
-    def _counts(self, texts: list[np.ndarray]) -> list[tuple[np.ndarray, np.ndarray]]:
-        """Keys and counts of each order: of the highest how often, of lower ones after how many different characters."""
-        out = [np.unique(np.concatenate([grams(self.codes(x), self.order) for x in texts] or [np.empty(0, np.uint64)]), return_counts=True)]
-        for n in range(self.order - 1, 0, -1):
-            out.append(np.unique(out[-1][0] & np.uint64((1 << 8 * n) - 1), return_counts=True))
-        return out[::-1]
+        self.alphabet = np.sort(points[np.argsort(-n, kind="stable")[: (1 << BITS) - 1]])
+        self.models = [Language([self.codes(x) for x in texts[lang]], order, 1 / (len(self.alphabet) + 1)) for lang in self.langs]
+        self.mean, self.spread, self.limit = np.zeros(len(self.langs)), (1.0, 0.0), math.inf
 
     def codes(self, points: np.ndarray) -> np.ndarray:
+        """Numbers of a text's characters, behind as many spaces as a first character's context has."""
+        points = np.concatenate([np.full(self.order - 1, 32, np.uint32), points])
         at = np.minimum(np.searchsorted(self.alphabet, points), len(self.alphabet) - 1)
-        pad = np.full(self.order - 1, 32, np.uint32)
-        code = lambda x, i: np.where(self.alphabet[i] == x, i + 1, 0).astype(np.uint64)
-        return np.r_[code(pad, np.minimum(np.searchsorted(self.alphabet, pad), len(self.alphabet) - 1)), code(points, at)]
-
-    def _log(self, keys: np.ndarray, n: int) -> np.ndarray:
-        """Log probabilities (bits) of n-grams in each language."""
-        if not n:
-            return np.full((len(keys), len(self.langs)), self.base)
-        h = hashed(keys, n)
-        at = np.minimum(np.searchsorted(self.keys[n - 1], h), len(self.keys[n - 1]) - 1)
-        out = self.logp[n - 1][at]
-        if len(miss := np.flatnonzero(self.keys[n - 1][at] != h)):
-            k = keys[miss]
-            out[miss] = self._log(k & np.uint64((1 << 8 * (n - 1)) - 1), n - 1)
-            c = hashed(k >> np.uint64(8), n)
-            at = np.minimum(np.searchsorted(self.contexts[n - 1], c), len(self.contexts[n - 1]) - 1)
-            yes = self.contexts[n - 1][at] == c
-            out[miss[yes]] += self.left[n - 1][at[yes]]
-        return out
+        return np.where(self.alphabet[at] == points, at + 1, 0).astype(np.uint64)
+
+    def sums(self, texts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        """Bits of each text (none empty) in each language, and the squared bits of its characters; a long text goes in pieces."""
+        out = np.zeros((2, len(texts), len(self.models)))
+        held, size = [], 0
+        for i, x in enumerate(texts):
+            codes = self.codes(x)
+            for start in range(0, len(x), CHARS_AT_ONCE):
+                held.append((i, grams(codes[start : start + CHARS_AT_ONCE + self.order - 1], self.order)))
+                size += len(held[-1][1])
+                if size >= CHARS_AT_ONCE:
+                    self._add(held, out)
+                    held, size = [], 0
+        if held:
+            self._add(held, out)
+        return out[0], out[1]
+
+    def _add(self, held: list[tuple[int, np.ndarray]], out: np.ndarray) -> None:
+        at = np.array([i for i, _ in held])
+        starts = np.cumsum([0, *(len(k) for _, k in held[:-1])])
+        distinct, back = np.unique(np.concatenate([k for _, k in held]), return_inverse=True)
+        for m, model in enumerate(self.models):
+            bits = -model.log(distinct, self.order).astype(np.float64)
+            np.add.at(out[0, :, m], at, np.add.reduceat(bits[back], starts))
+            np.add.at(out[1, :, m], at, np.add.reduceat((bits * bits)[back], starts))
 
     def entropies(self, texts: list[np.ndarray]) -> np.ndarray:
-        """Bits a character of each text (none empty) in each language."""
-        keys = [grams(self.codes(x), self.order) for x in texts]
-        ends = np.cumsum([0, *map(len, keys)])
-        distinct, back = np.unique(np.concatenate(keys), return_inverse=True)
-        logs = self._log(distinct, self.order)
-        return np.stack([-logs[back[a:b]].mean(axis=0, dtype=np.float64) for a, b in zip(ends, ends[1:])])
-
-    def calibrate(self, texts: dict[str, list[np.ndarray]], margin: float = MARGIN) -> None:
-        for i, lang in enumerate(self.langs):
-            own = [x for x in texts.get(lang, ()) if len(x)]
+        """Bits a character of each text in each language."""
+        return self.sums(texts)[0] / np.array([len(x) for x in texts])[:, None]
+
+    def excess(self, bits: np.ndarray, lang: np.ndarray, chars: np.ndarray) -> np.ndarray:
+        """How many standard deviations the bits a character of texts lie above their language's mean; short texts vary more."""
+        between, within = self.spread
+        return (bits - self.mean[lang]) / np.sqrt(between + within / chars)
+
+    def calibrate(self, texts: dict[str, list[np.ndarray]], false_rejections: float = FALSE_REJECTIONS) -> None:
+        """Sets the limit so that of documents like ``texts``, which must not be those of the fit, that share lies above it.
+
+        It is the quantile over the documents of all languages; where they are too few to tell, MARGIN above the highest. A language
+        without documents here takes the highest mean of the others; without any document nothing is rejected.
+        """
+        lang, bits, chars, inner = [], [], [], []
+        for i, name in enumerate(self.langs):
+            own = [x for x in texts.get(name, ()) if len(x)]
             if own:
-                over = self.entropies(own)[:, i] - MARGIN_SHORT / np.sqrt([len(x) for x in own])
-                self.limit[i] = over.max() + margin
+                n = np.array([len(x) for x in own])
+                total, squares = (x[:, i] for x in self.sums(own))
+                self.mean[i] = np.median(total / n)
+                lang += [i] * len(own)
+                bits.append(total / n), chars.append(n), inner.append(squares / n - (total / n) ** 2)
+        if not lang:
+            return
+        lang, bits, chars = np.array(lang), np.concatenate(bits), np.concatenate(chars)
+        self.mean[np.setdiff1d(np.arange(len(self.langs)), lang)] = self.mean[lang].max()
+        within = float(np.median(np.concatenate(inner)))
+        off = (bits - self.mean[lang]) ** 2 - within / chars
+        self.spread = (max(1e-4, float(np.mean(off))), within)
+        above = np.sort(self.excess(bits, lang, chars))
+        rank = math.ceil((len(above) + 1) * (1 - false_rejections))
+        self.limit = float(above[rank - 1]) if rank <= len(above) else float(above[-1]) + MARGIN
 
     def judge(self, texts: list[str | None]) -> list[tuple[str, float, float | None, bool]]:
         """(language, score, bits a character, accepted) of each text."""
@@ -149,7 +213,7 @@ class Model:
             best = bits.argmin(axis=1)
             least = bits[np.arange(len(at)), best]
             score = 1 / np.exp2(least[:, None] - bits).sum(axis=1)
-            fits = least <= self.limit[best] + MARGIN_SHORT / np.sqrt([len(points[i]) for i in at])
+            fits = self.excess(least, best, np.array([len(points[i]) for i in at])) <= self.limit
             for i, b, s, e, f in zip(at, best.tolist(), score.tolist(), least.tolist(), fits.tolist(), strict=True):
                 out[i] = (self.langs[b], s, e, f)
         return out
@@ -160,31 +224,38 @@ def bucket(doc_id="doc_id"):
     return F.crc32(F.encode(F.col(doc_id).cast("string"), "UTF-8")) % 3
 
 
-def fit(docs: DataFrame, docs_a_lang: int = DOCS_A_LANG, chars_a_lang: int = CHARS_A_LANG, order: int = ORDER) -> Model | None:
-    """Models from a bounded sample of the labelled documents that are not held out; None if there are none.
+def sampled(docs: DataFrame, docs_a_lang: int = DOCS_A_LANG, chars_a_lang: int = CHARS_A_LANG, all_chars: int = ALL_CHARS, most_langs: int = MOST_LANGS) -> list:
+    """(lang, text, draw) of the sample: labelled documents that are not held out, by a hash of doc_id and text, so reruns agree and a text that is
+    repeated with its doc_id is drawn once. Characters are bounded before anything comes to the driver."""
+    labelled = docs.where((bucket() != 1) & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "lang", "text")
+    langs = labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(most_langs).collect()
+    if not langs:
+        return []
+    chars = min(chars_a_lang, all_chars // len(langs))
+    share = docs.sparkSession.createDataFrame([(r.lang, min(1.0, docs_a_lang / r.n)) for r in langs], "lang string, share double")
+    draw = F.pmod(F.xxhash64("doc_id", "text", F.lit("fit")), F.lit(1 << 53)) / float(1 << 53)
+    drawn = labelled.join(F.broadcast(share), "lang").withColumn("draw", draw)  # at most ``most_langs`` rows
+    drawn = drawn.where((F.col("draw") < F.col("share")) & (F.char_length("text") <= chars // 2))
+    drawn = drawn.groupBy("lang", "draw").agg(F.min("text").alias("text"))
+    before = F.sum(F.char_length("text").cast("long")).over(Window.partitionBy("lang").orderBy("draw").rowsBetween(Window.unboundedPreceding, -1))
+    return drawn.withColumn("before", F.coalesce(before, F.lit(0))).where(F.col("before") < chars).select("lang", "text", "draw").collect()
 
-    The sample is by hash, so it is spread over all documents and reruns agree. A fifth of it calibrates.
+
+def fit(docs: DataFrame, docs_a_lang: int = DOCS_A_LANG, chars_a_lang: int = CHARS_A_LANG, order: int = ORDER, false_rejections: float = FALSE_REJECTIONS) -> Model | None:
+    """Models from ``sampled``; None if that has no letter. A fifth of a language's sample calibrates, or two fifths of one of 500 documents or more.
+
+    Null and empty texts and labels are left out of it; repeated rows count once.
     """
-    labelled = docs.where((bucket() != 1) & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    counts = {r.lang: r.n for r in labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(MOST_LANGS).collect()}
-    if not counts:
-        return None
-    part = F.create_map(*[x for lang, n in counts.items() for x in (F.lit(lang), F.lit(min(1.0, docs_a_lang / n)))])
-    draw = F.pmod(F.xxhash64("doc_id", F.lit("fit")), F.lit(1 << 30)) / float(1 << 30)
-    rows = labelled.select("lang", "text", draw.alias("draw")).where(F.col("draw") < F.coalesce(part[F.col("lang")], F.lit(0.0))).collect()
-    fits: dict[str, list] = {lang: [] for lang in counts}
-    holds: dict[str, list] = {lang: [] for lang in counts}
-    used = dict.fromkeys(counts, 0)
-    for i, r in enumerate(sorted(rows, key=lambda r: (r.draw, r.text))):
-        x = folded(r.text)
-        if len(x) and used[r.lang] < chars_a_lang:
-            used[r.lang] += len(x)
-            (holds if i % 5 == 4 and fits[r.lang] else fits)[r.lang].append(x)
-    fits = {lang: xs for lang, xs in fits.items() if xs}
-    if not fits:
+    by: dict[str, list] = {}
+    for r in sorted(sampled(docs, docs_a_lang, chars_a_lang), key=lambda r: (r.draw, r.text)):
+        if len(x := folded(r.text)):
+            by.setdefault(r.lang, []).append(x)
+    if not by:
         return None
+    held = {lang: [x for i, x in enumerate(xs) if i % 5 == 4 or i % 5 == 3 and len(xs) >= 500] for lang, xs in by.items()}
+    fits = {lang: [x for i, x in enumerate(xs) if not (i % 5 == 4 or i % 5 == 3 and len(xs) >= 500)] for lang, xs in by.items()}
     model = Model(fits, order)
-    model.calibrate({lang: holds[lang] or xs for lang, xs in fits.items()})
+    model.calibrate(held, false_rejections)
     return model
 
 
