@@ -4,12 +4,13 @@ A rule is a host and the start of a path. The keys of a url are its host's suffi
 those starts of its path that are as long as some rule's. Level 0 of the cascade encodes the listed keys,
 level 1 the keys of the corpus that level 0 takes wrongly, level 2 the listed keys that
 level 1 takes wrongly, and so on until none is taken wrongly. A key of the corpus is listed exactly if the
-first level that lacks it is an odd one. Urls are then judged without a join.
+first level that lacks it is an odd one. Keys that levels can't tell apart are kept beside them. Urls are then judged without a join.
 """
 
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
@@ -26,7 +27,9 @@ from octmat.sources.shared import table, written
 RULES = (("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/"))
 HASHES = 3
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-MOST_LEVELS = 64
+#: Levels after which what is still taken wrongly is kept as it is, and how many such keys there may be.
+MOST_LEVELS = 48
+MOST_EXACT = 100_000
 
 
 def host_of(url: Column) -> Column:
@@ -37,12 +40,10 @@ def path_of(url: Column) -> Column:
     return F.coalesce(F.regexp_extract(url, "://[^/?#]*([^?#]*)", 1), F.lit(""))
 
 
-def url_keys(host: str, path: str, lengths: list[int]) -> list[str]:
-    """The keys that a rule for this url can have, longest first."""
-    if not host:
-        return []
-    parts = host.split(".")
-    hosts = [".".join(parts[i:]) for i in range(len(parts))]
+def url_keys(host: str, path: str, lengths: list[int], labels: int) -> list[str]:
+    """The keys that a rule for this url can have, longest first; no rule's host has more than ``labels`` labels."""
+    parts = host.rsplit(".", labels)
+    hosts = [".".join(parts[i:]) for i in range(1 if len(parts) > labels else 0, len(parts))]
     return sorted((h + path[:n] for h in hosts if h for n in lengths if n <= len(path)), key=len, reverse=True)
 
 
@@ -59,15 +60,23 @@ def first_level(universe: int, listed: int, bits_a_key: int) -> tuple[int, int]:
     return k, bits_a_key if k == HASHES else max(bits_a_key, math.ceil(k / math.log(2)))
 
 
-def cascade_has(levels: list[tuple[np.ndarray, int]], h: np.ndarray) -> np.ndarray:
-    """For each hash of a key of the corpus, whether the key is listed."""
-    out, open_ = np.zeros(len(h), bool), np.ones(len(h), bool)
-    for i, (bits, k) in enumerate(levels):
-        inside = bloom.has(bits, h, k, seed=i)
-        out[open_ & ~inside] = i % 2 == 1
-        open_ &= inside
-    out[open_] = len(levels) % 2 == 1
-    return out
+@dataclass
+class Cascade:
+    """The levels, each with its number of hashes, and the keys on which they are wrong."""
+
+    levels: list[tuple[np.ndarray, int]] = field(default_factory=list)
+    exact: frozenset[str] = frozenset()
+
+    def has(self, keys: list[str]) -> np.ndarray:
+        """For each key of the corpus, whether it is listed."""
+        h = hashes(keys)
+        out, open_ = np.zeros(len(h), bool), np.ones(len(h), bool)
+        for i, (bits, k) in enumerate(self.levels):
+            inside = bloom.has(bits, h, k, seed=i)
+            out[open_ & ~inside] = i % 2 == 1
+            open_ &= inside
+        out[open_] = len(self.levels) % 2 == 1
+        return out ^ np.fromiter((k in self.exact for k in keys), bool, len(keys)) if self.exact else out
 
 
 def _filter(keys: DataFrame, n: int, level: int, k: int, bits_a_key: int, most_bytes: int) -> np.ndarray:
@@ -89,23 +98,26 @@ def _taken_by_all(sent):
     return taken
 
 
-def build_cascade(universe: DataFrame, listed: DataFrame, bits_a_key: int = 8, most_bytes: int = bloom.MOST_BYTES) -> list[tuple[np.ndarray, int]]:
-    """Filters, each with its number of hashes, for the keys of ``listed`` among all keys of ``universe`` (both: distinct ``key``).
+def build_cascade(universe: DataFrame, listed: DataFrame, bits_a_key: int = 8, most_bytes: int = bloom.MOST_BYTES, most_levels: int = MOST_LEVELS, most_exact: int = MOST_EXACT) -> Cascade:
+    """Filters for the keys of ``listed`` among all keys of ``universe`` (both: distinct ``key``).
 
     The size of a level follows the keys it encodes and is checked against ``most_bytes``. Listed
-    keys outside the universe are left out: no url has them.
+    keys outside the universe are left out: no url has them. Keys that are still taken wrongly after ``most_levels``, as keys with equal
+    hashes are, are kept themselves; more than ``most_exact`` of them are an error.
     """
     marked = written(universe.join(listed.withColumn("listed", F.lit(True)), "key", "left").select("key", F.coalesce("listed", F.lit(False)).alias("listed")), "keys")
     levels: list[tuple[np.ndarray, int]] = []
     inside = marked.where("listed")
-    while (n := inside.count()) and len(levels) < MOST_LEVELS:
+    while (n := inside.count()) and len(levels) < most_levels:
         k, bits = (HASHES, bits_a_key) if levels else first_level(marked.count(), n, bits_a_key)
         levels.append((_filter(inside, n, len(levels), k, bits, most_bytes), k))
         taken = _taken_by_all(universe.sparkSession.sparkContext.broadcast(levels))
         # those of the other side that all levels so far take; levels alternate between the sides
         other = marked.where(F.col("listed") if len(levels) % 2 == 0 else ~F.col("listed"))
         inside = written(other.where(taken("key")), "taken")
-    return levels
+    if n > most_exact:
+        raise ValueError(f"{n} keys are still taken wrongly after {most_levels} levels; give more bits a key")
+    return Cascade(levels, frozenset(r.key for r in inside.select("key").collect()))
 
 
 def judge(pages: DataFrame, rules=RULES, otherwise: str = "allow", bits_a_key: int = 8, most_bytes: int = bloom.MOST_BYTES) -> DataFrame:
@@ -119,11 +131,12 @@ def judge(pages: DataFrame, rules=RULES, otherwise: str = "allow", bits_a_key: i
     pages = pages.drop("host", "path", "rule", "verdict")
     pages = pages.withColumn("host", host_of(F.col("url"))).withColumn("path", path_of(F.col("url")))
     lengths = sorted({len(p) for _, _, p in rules}, reverse=True)
+    labels = max((h.count(".") + 1 for _, h, _ in rules), default=0)
 
     def spread(batches):
         seen: set[str] = set()
         for b in batches:
-            keys = {k for h, p in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for k in url_keys(h, p, lengths)} - seen
+            keys = {k for h, p in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for k in url_keys(h, p, lengths, labels)} - seen
             if len(seen) < 1_000_000:  # only saves sending a key twice
                 seen |= keys
             yield pa.RecordBatch.from_arrays([pa.array(list(keys), pa.string())], ["key"])
@@ -139,12 +152,11 @@ def judge(pages: DataFrame, rules=RULES, otherwise: str = "allow", bits_a_key: i
 
     def decide(batches):
         for b in batches:
-            of = [url_keys(h, p, lengths) for h, p in zip(b.column(at[0]).to_pylist(), b.column(at[1]).to_pylist(), strict=True)]
+            of = [url_keys(h, p, lengths, labels) for h, p in zip(b.column(at[0]).to_pylist(), b.column(at[1]).to_pylist(), strict=True)]
             keys = list({k for ks in of for k in ks})
-            h = hashes(keys)
             said = {}
-            for verdict, filters in sent.value.items():
-                said |= {k: verdict for k, yes in zip(keys, cascade_has(filters, h), strict=True) if yes}
+            for verdict, cascade in sent.value.items():
+                said |= {k: verdict for k, yes in zip(keys, cascade.has(keys), strict=True) if yes}
             found = [next((k for k in ks if k in said), None) for ks in of]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(found, pa.string()), pa.array([said.get(k, otherwise) for k in found], pa.string())], names)
 
