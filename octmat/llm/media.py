@@ -27,7 +27,9 @@ PNG = b"\x89PNG\r\n\x1a\n"
 STEP = 256
 ITEM = "array<struct<pos:int,kind:string,text:string,digest:string,caption:string>>"
 SCHEME = "sha256:"
-VOID = ("br", "hr", "img", "input", "link", "meta", "source", "wbr")
+#: Elements within a line of text (HTML): fixed values. All others end a word.
+INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
+#: Elements whose text isn't shown. The text of the first two ends with them only; the others hide nothing if they never end.
 HIDDEN = ("script", "style", "template", "noscript")
 
 
@@ -79,11 +81,12 @@ def feature(payload: bytes) -> str:
 class _Reader(HTMLParser):
     """Collects text and media references in the order of the page."""
 
-    def __init__(self):
+    def __init__(self, hidden: tuple[str, ...] = HIDDEN):
         super().__init__(convert_charrefs=True)
         self.items: list[dict] = []
         self.words: list[str] = []
-        self.hidden = 0
+        self.hides = hidden
+        self.hidden: list[str] = []
         self.caption: list[str] | None = None
         self.figure: list[int] | None = None
 
@@ -96,16 +99,38 @@ class _Reader(HTMLParser):
     def add(self, kind, text, digest, caption):
         self.items.append({"pos": len(self.items), "kind": kind, "text": text, "digest": digest, "caption": caption})
 
+    def end_caption(self):
+        if self.caption is None:
+            return
+        said, self.caption = " ".join("".join(self.caption).split()), None
+        if self.figure:
+            for i in self.figure:
+                self.items[i]["caption"] = said or self.items[i]["caption"]
+        elif said:  # a caption of nothing is text
+            self.add("text", said, None, None)
+
+    def end_figure(self):
+        self.end_caption()
+        self.flush()
+        self.figure = None
+
+    def space(self):
+        (self.words if self.caption is None else self.caption).append(" ")
+
     def handle_starttag(self, tag, attrs):
-        if tag in HIDDEN:
-            self.hidden += 1
+        if tag in self.hides:
+            self.hidden.append(tag)
+            self.space()
+        elif self.hidden:
+            return
         elif tag == "figure":
-            self.flush()
+            self.end_figure()
             self.figure = []
         elif tag == "figcaption":
+            self.end_caption()
             self.flush()
             self.caption = []
-        elif tag in ("img", "audio", "video", "source") and not self.hidden:
+        elif tag in ("img", "audio", "video", "source"):
             at = dict(attrs)
             src = at.get("src") or ""
             if src:
@@ -113,21 +138,26 @@ class _Reader(HTMLParser):
                 if self.figure is not None:
                     self.figure.append(len(self.items))
                 self.add("media", src, src.removeprefix(SCHEME) if src.startswith(SCHEME) else None, at.get("alt"))
-        elif tag not in VOID:
-            self.words.append(" ")
+        elif tag not in INLINE:
+            self.space()
+
+    def handle_startendtag(self, tag, attrs):
+        self.handle_starttag(tag, attrs)
+        if tag in self.hides:  # <template/> hides nothing
+            self.handle_endtag(tag)
 
     def handle_endtag(self, tag):
-        if tag in HIDDEN:
-            self.hidden = max(0, self.hidden - 1)
-        elif tag == "figcaption" and self.caption is not None:
-            said, self.caption = " ".join("".join(self.caption).split()), None
-            for i in self.figure or ():
-                self.items[i]["caption"] = said or self.items[i]["caption"]
+        if tag in self.hides:
+            if tag in self.hidden:
+                del self.hidden[len(self.hidden) - 1 - self.hidden[::-1].index(tag) :]
+        elif self.hidden:
+            return
+        elif tag == "figcaption":
+            self.end_caption()
         elif tag == "figure":
-            self.flush()
-            self.figure = None
-        else:
-            self.words.append(" ")
+            self.end_figure()
+        elif tag not in INLINE:
+            self.space()
 
     def handle_data(self, data):
         if not self.hidden:
@@ -135,16 +165,24 @@ class _Reader(HTMLParser):
 
 
 def parse(html: str | None) -> list[dict]:
-    """Ordered items of a page; none for a null or empty one. A figure's caption belongs to all its media."""
-    reader = _Reader()
-    reader.feed(html or "")
-    reader.close()
-    reader.flush()
-    return reader.items
+    """Ordered items of a page; none for a null or empty one. A figure's caption belongs to all its media, or is text if it has none."""
+    hidden = HIDDEN
+    while True:
+        reader = _Reader(hidden)
+        reader.feed(html or "")
+        reader.close()
+        open_ = [t for t in reader.hidden if t not in HIDDEN[:2]]
+        if not open_:
+            reader.end_figure()
+            return reader.items
+        hidden = tuple(t for t in hidden if t not in open_)
 
 
 def sequences(pages: DataFrame, column: str = "html") -> DataFrame:
-    """``pages`` with ``items``, the ordered sequence parsed from ``column`` (replaces a column of that name)."""
+    """``pages`` with ``items``, the ordered sequence parsed from ``column`` (replaces a column of that name).
+
+    A null or empty page has no items, and a page of any length is parsed whole. Repeated rows are parsed alike; an empty table gives an empty result.
+    """
     pages = pages.drop("items")
     at = pages.columns.index(column)
     names = [*pages.columns, "items"]
@@ -204,15 +242,21 @@ def measured(media: DataFrame) -> DataFrame:
     return found.groupBy("digest").agg(*[F.min(c).alias(c) for c in found.columns[1:]])
 
 
+FIELDS = ("pos", "kind", "text", "digest", "caption")
+
+
 def resolve(pages: DataFrame, media: DataFrame) -> DataFrame:
-    """Each item of ``pages`` (with ``items``) as a row, its medium's columns beside it.
+    """Each item of ``pages`` (with ``items``) as a row: the page's other columns, the item's FIELDS, and the columns of its medium.
 
     ``media`` has one row a digest. Text items and references that nothing resolves keep null media columns, so no
-    position is lost. Media columns that clash with those of the pages are an error of the caller.
+    position is lost; a page without items keeps one row with null FIELDS. Columns of the pages that bear the name of a field or of a
+    medium's column are replaced. Repeated pages give repeated rows; empty tables give empty results.
     """
-    others = [c for c in pages.columns if c != "items"]
-    rows = pages.select(*others, F.explode("items").alias("item")).select(*others, "item.*")
-    return rows.join(media, "digest", "left")
+    taken = {*FIELDS, *(c.lower() for c in media.columns), "items"}
+    page = F.struct(*[F.col(f"`{c}`") for c in pages.columns if c.lower() not in taken])
+    rows = pages.select(page.alias("page"), F.explode_outer("items").alias("item")).select("page", "item.*")
+    rows = rows.join(media, "digest", "left")
+    return rows.select("page.*", *FIELDS, *[F.col(f"`{c}`") for c in media.columns if c != "digest"])
 
 
 def document_pages(docs: DataFrame) -> DataFrame:
