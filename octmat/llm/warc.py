@@ -7,9 +7,12 @@ are merged into those of the response. Payloads stay where they are: the join ca
 
 from __future__ import annotations
 
+import datetime as dt
 import gzip
-import io
 import math
+import re
+import zlib
+from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -22,7 +25,12 @@ RENEWED = ("cache-control", "content-location", "date", "etag", "expires", "vary
 #: Rows of one URL that one task may order; more are divided by time.
 ROWS_A_BLOCK = 200_000
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-RECORD = "record_id string, kind string, url string, date string, payload_digest string, headers map<string,string>, payload binary"
+RECORD = "record_id string, kind string, url string, date timestamp, status int, payload_digest string, headers map<string,string>, payload binary, profile string, damaged long, file string"
+#: Bytes that are inflated at once, and of payloads in a batch.
+PIECE = 1 << 20
+BATCH_BYTES = 32 << 20
+#: What the profile of a not-modified revisit ends with (the WARC format): a fixed value.
+NOT_MODIFIED = "server-not-modified"
 
 
 def canonical(url: Column) -> Column:
@@ -43,12 +51,15 @@ def resolve(records: DataFrame, rows_a_block: int = ROWS_A_BLOCK) -> DataFrame:
     """One row a revisit of ``records`` (record_id, kind 'response' or 'revisit', url, date timestamp, status, payload_digest, headers with lower-case names).
 
     Gives record_id, canonical_url, response_id, response_digest, outcome and headers. ``outcome`` is ``resolved`` (an entity
-    tag agrees by weak comparison, or there is none and Last-Modified agrees), ``mismatch``, ``no_validator`` or
-    ``no_response``; all but the first keep null response_digest and the revisit's own headers. A response is full with status 200; earlier means
+    tag agrees by weak comparison, or there is none and Last-Modified agrees), ``mismatch``, ``no_validator``,
+    ``no_response`` or ``other_profile``, that of a revisit which isn't a not-modified answer: its ``profile``, where there is that column, is another,
+    or without one its status is neither null nor 304; it stands for no response. All but the first keep null response_digest and the revisit's own headers. A response is full with status 200; earlier means
     a smaller date, or an equal one and a smaller record_id. Rows without url or date are never an answer and find none.
     Repeated rows give repeated results; null headers are empty; an empty table gives an empty result; further columns are left out.
     """
-    base = records.select("record_id", "kind", "url", "date", "status", "payload_digest", F.coalesce("headers", F.create_map().cast("map<string,string>")).alias("headers"))
+    profile = F.col("profile") if "profile" in records.columns else F.lit(None).cast("string")
+    modified = F.coalesce(~F.rtrim(profile, F.lit("/")).endswith(NOT_MODIFIED), F.coalesce(F.col("status"), F.lit(304)) != 304)
+    base = records.select("record_id", "kind", "url", "date", "status", "payload_digest", modified.alias("other"), F.coalesce("headers", F.create_map().cast("map<string,string>")).alias("headers"))
     base = base.withColumn("canonical_url", canonical(F.col("url"))).drop("url")
     revisit = F.col("kind") == "revisit"
     full = (F.col("kind") == "response") & (F.col("status") == 200)
@@ -70,11 +81,11 @@ def resolve(records: DataFrame, rows_a_block: int = ROWS_A_BLOCK) -> DataFrame:
     marks = marks.select("by", "block", F.last("last", True).over(before).alias("carried"))
     here = Window.partitionBy("by", "block").orderBy("date", "record_id", F.when(full, 1).otherwise(0)).rowsBetween(Window.unboundedPreceding, -1)
     found = rows.withColumn("found", F.last(F.when(full & usable, answer), True).over(here)).where(revisit)
-    found = found.join(marks, ["by", "block"], "left").withColumn("found", F.coalesce("found", "carried"))
+    found = found.join(marks, ["by", "block"], "left").withColumn("found", F.when(~F.col("other"), F.coalesce("found", "carried")))
     own, theirs = F.col("headers"), F.col("found.headers")
     tag, seen = own["etag"], own["last-modified"]
     agrees = F.when(tag.isNotNull(), F.coalesce(weak(tag) == weak(theirs["etag"]), F.lit(False))).when(seen.isNotNull(), F.coalesce(seen == theirs["last-modified"], F.lit(False)))
-    outcome = F.when(F.col("found").isNull(), "no_response").when(agrees.isNull(), "no_validator").when(agrees, "resolved").otherwise("mismatch")
+    outcome = F.when(F.col("other"), "other_profile").when(F.col("found").isNull(), "no_response").when(agrees.isNull(), "no_validator").when(agrees, "resolved").otherwise("mismatch")
     renewed = F.map_filter(own, lambda k, v: k.isin(*RENEWED))
     merged = F.map_concat(F.map_filter(theirs, lambda k, v: ~F.array_contains(F.map_keys(renewed), k)), renewed)
     found = found.withColumn("outcome", outcome)
@@ -115,34 +126,118 @@ def captures(pages: DataFrame) -> DataFrame:
     return response.unionByName(revisit)
 
 
-def parse(data: bytes) -> list[tuple]:
-    """Records of a WARC file's bytes (plain, or gzip by record): RECORD's columns. Stops at the first damaged record."""
-    if data[:2] == b"\x1f\x8b":
-        data = gzip.decompress(data)
-    out, stream = [], io.BytesIO(data)
-    while line := stream.readline():
+def _inflated(data: bytes) -> Iterator[bytes | None]:
+    """The bytes of gzip members, or the plain bytes, in pieces; None where a member is damaged, behind which the next one is sought."""
+    if data[:2] != b"\x1f\x8b":
+        yield from (data[i : i + PIECE] for i in range(0, len(data), PIECE))
+        return
+    at = 0
+    while at >= 0:
+        inflater, i = zlib.decompressobj(31), at
+        try:
+            while i < len(data) and not inflater.eof:
+                yield inflater.decompress(data[i : i + PIECE], PIECE)
+                while inflater.unconsumed_tail:
+                    yield inflater.decompress(inflater.unconsumed_tail, PIECE)
+                i += PIECE
+        except zlib.error:
+            pass
+        at = min(i, len(data)) - len(inflater.unused_data) if inflater.eof else at + 1
+        if inflater.eof and not data[at:].strip(b"\0"):
+            return
+        if not inflater.eof or data[at : at + 2] != b"\x1f\x8b":
+            yield None
+            at = data.find(b"\x1f\x8b\x08", at)
+
+
+class _Stream:
+    """Lines and blocks of pieces of bytes; what is held is a block and a piece. ``broken`` is set where None stands among the pieces: there a line or block ends."""
+
+    def __init__(self, pieces: Iterator[bytes | None]):
+        self.pieces, self.held, self.broken, self.ended = pieces, b"", False, False
+
+    def line(self) -> bytes | None:
+        """None at the end of all."""
+        parts = [self.held]
+        while b"\n" not in parts[-1]:
+            got = self._next()
+            if got is None:
+                self.held = b""
+                whole = b"".join(parts)
+                return None if self.ended and not whole else whole
+            parts.append(got)
+        whole = b"".join(parts)
+        end = whole.index(b"\n") + 1
+        self.held = whole[end:]
+        return whole[:end]
+
+    def take(self, n: int) -> bytes:
+        parts, size = [self.held], len(self.held)
+        while size < n and (got := self._next()) is not None:
+            parts.append(got)
+            size += len(got)
+        whole = b"".join(parts)
+        self.held = whole[n:]
+        return whole[:n]
+
+    def _next(self) -> bytes | None:
+        """The next piece; None at a break, until ``broken`` is taken back, and at the end."""
+        if self.broken or self.ended:
+            return None
+        got = next((x for x in self.pieces if x is None or x), b"")
+        self.broken, self.ended = got is None, got == b""
+        return got or None
+
+    def fields(self) -> dict[str, str]:
+        out: dict[str, str] = {}
+        while (line := self.line()) and line.strip():
+            name, _, value = line.decode("utf-8", "replace").partition(":")
+            out[name.strip().lower()] = value.strip()
+        return out
+
+
+def parse(data: bytes) -> Iterator[tuple]:
+    """Records of a WARC file's bytes (plain, or gzip by record), one after the other: the columns of RECORD but the file.
+
+    What is damaged (a gzip member, a header without a length, lines that begin no record) is left out and reading goes on at the next record;
+    ``damaged`` of a record is how many such places stand before it. If the last ones are damaged, a last row says so with null columns.
+    """
+    stream, damaged, lost = _Stream(_inflated(data)), 0, False
+    while (line := stream.line()) is not None:
+        if stream.broken:
+            stream.broken, damaged, lost = False, damaged + 1, False
+            continue
         if not line.strip():
             continue
-        if not line.startswith(b"WARC/"):
-            break
-        head = _headers(stream)
-        body = stream.read(int(head.get("content-length", 0)))
-        http, payload = {}, body
-        if head.get("content-type", "").startswith("application/http") and b"\r\n\r\n" in body:
-            inner = io.BytesIO(body)
-            http = {":status": inner.readline().decode("latin-1").split(" ")[1]}
-            http |= _headers(inner)
-            payload = inner.read()
-        out.append((head.get("warc-record-id"), head.get("warc-type"), head.get("warc-target-uri"), head.get("warc-date"), head.get("warc-payload-digest"), list(http.items()), payload))
-    return out
-
-
-def _headers(stream: io.BytesIO) -> dict[str, str]:
-    out: dict[str, str] = {}
-    while (line := stream.readline()).strip():
-        name, _, value = line.decode("utf-8", "replace").partition(":")
-        out[name.strip().lower()] = value.strip()
-    return out
+        if not re.match(rb"WARC/\d", line):
+            damaged, lost = damaged + (not lost), True
+            continue
+        head = stream.fields()
+        size = head.get("content-length", "")
+        body = stream.take(int(size)) if size.isdecimal() else b""
+        if not size.isdecimal() or len(body) < int(size) or stream.broken:
+            if not stream.broken:
+                damaged, lost = damaged + 1, True
+            continue
+        status, http, payload = None, {}, body
+        if head.get("content-type", "").startswith("application/http"):
+            inner = _Stream(iter((body,)))
+            first = (inner.line() or b"").split()
+            status = int(first[1]) if len(first) > 1 and first[1].isdigit() else None
+            http = inner.fields()
+            payload = inner.take(len(body))
+        yield head.get("warc-record-id"), head.get("warc-type"), head.get("warc-target-uri"), _moment(head.get("warc-date")), status, head.get("warc-payload-digest"), list(http.items()), payload, head.get("warc-profile"), damaged
+        damaged, lost = 0, False
+    if damaged:
+        yield *[None] * 6, [], None, None, damaged
+
+
+def _moment(text: str | None) -> dt.datetime | None:
+    try:
+        at = dt.datetime.fromisoformat((text or "").replace("Z", "+00:00"))
+    except ValueError:
+        return None
+    return at if at.tzinfo else at.replace(tzinfo=dt.UTC)
 
 
 def record_bytes(record_id: str, kind: str, url: str, date: str, digest: str | None, status: int, headers: dict[str, str], payload: bytes = b"") -> bytes:
@@ -154,16 +249,32 @@ def record_bytes(record_id: str, kind: str, url: str, date: str, digest: str | N
 
 
 def read(spark: SparkSession, path: str) -> DataFrame:
-    """Records of the WARC files at ``path``, a task for each file."""
+    """Records of the WARC files at ``path``, a task for each file, which is inflated piece by piece: RECORD's columns, as ``resolve`` takes them.
+
+    ``damaged`` counts the records left out before each one (see ``parse``); its sum over a file is 0 if that was read whole. Files of more than
+    2 GB are an error of the reader of binary files: split them between records.
+    """
 
     def run(batches):
+        names = [x.split()[0] for x in RECORD.split(", ")]
+        kinds = [pa.string()] * 3 + [pa.timestamp("us", tz="UTC"), pa.int32(), pa.string(), pa.map_(pa.string(), pa.string()), pa.binary(), pa.string(), pa.int64(), pa.string()]
+
+        def batch(rows):
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names)
+
         for b in batches:
-            for data in b.column(0).to_pylist():
-                columns = list(zip(*parse(data), strict=True)) or [()] * 7
-                kinds = [pa.string()] * 5 + [pa.map_(pa.string(), pa.string()), pa.binary()]
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], [x.split()[0] for x in RECORD.split(", ")])
+            for i in range(b.num_rows):
+                rows, held = [], 0
+                for record in parse(b.column(0)[i].as_py()):
+                    rows.append((*record, b.column(1)[i].as_py()))
+                    held += len(record[7] or b"")
+                    if held >= BATCH_BYTES:
+                        yield batch(rows)
+                        rows, held = [], 0
+                if rows:
+                    yield batch(rows)
 
-    return spark.read.format("binaryFile").load(path).select("content").mapInArrow(run, RECORD)
+    return spark.read.format("binaryFile").load(path).select("content", "path").mapInArrow(run, RECORD)
 
 
 def op1(spark, sf_dir):
