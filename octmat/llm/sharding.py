@@ -35,31 +35,38 @@ def cut_share(state: DataFrame) -> float:
     return (cut or 0.0) / every if every else 0.0
 
 
+def quotas(flow: dict[tuple[int, int], float], linked: list[float], shards: int, slack: float, total: float) -> dict[tuple[int, int], float]:
+    """The part of the bytes that want to go from one shard to another that may, and so the chance of each document.
+
+    What two shards exchange leaves their sizes as they are; the rest shares the room that ``linked``, the bytes of linked documents, leaves in
+    each shard's share of all bytes: documents without links can leave later.
+    """
+    room = [(1 + slack) * total / shards - x for x in linked]
+    out = {}
+    for a, b in flow:
+        back = min(flow[a, b], flow.get((b, a), 0.0))
+        others = sum(flow[x, y] - min(flow[x, y], flow.get((y, x), 0.0)) for x, y in flow if y == b)
+        rest = flow[a, b] - back
+        out[a, b] = (back + rest * min(1.0, max(0.0, room[b]) / others if others else 0.0)) / flow[a, b]
+    return out
+
+
 def propagate(state: DataFrame, shards: int, rounds: int = 4, slack: float = SLACK) -> DataFrame:
-    """(row, group, size, shard) after ``rounds`` of moves towards the shard that holds most of the group."""
+    """(row, group, size, shard) after ``rounds`` of moves towards the shard that holds most of the group, or when no document wants to move."""
     for i in range(rounds):
-        cells = state.groupBy("group", "shard").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
+        cells = state.groupBy("group", "shard").agg(F.count(F.lit(1)).alias("n"))
         linked = cells.groupBy("group").agg(F.sum("n").alias("all"), F.max(F.struct("n", F.xxhash64("group", "shard").alias("tie"), "shard")).alias("most"))
         wish = linked.where("all > 1").select("group", F.col("most.shard").alias("to"))
         moves = written(state.join(wish, "group", "left"), "wish")
-        flow = moves.groupBy("shard", "to").agg(F.sum("size").cast("double").alias("bytes")).collect()  # at most shards ** 2 rows
-        most = (1 + slack) * sum(size for *_, size in flow) / shards
-        room = [most] * shards  # unlinked documents can leave later, so they leave room
-        want = {}
-        for shard, to, size in flow:
-            room[shard] -= size if to is not None else 0.0
-            if to is not None and to != shard:
-                want[shard, to] = size
-        quota = {}
-        for a, b in want:  # what two shards exchange leaves their sizes as they are; the rest shares the room
-            back = min(want[a, b], want.get((b, a), 0.0))
-            others = sum(want[x, y] - min(want[x, y], want.get((y, x), 0.0)) for x, y in want if y == b)
-            rest = want[a, b] - back
-            quota[a, b] = (back + rest * min(1.0, max(0.0, room[b]) / others if others else 0.0)) / want[a, b]
-        if not quota:
+        found = moves.groupBy("shard", "to").agg(F.sum("size").cast("double").alias("bytes")).collect()  # at most shards * (shards + 1) rows
+        flow = {(r.shard, r.to): r.bytes for r in found if r.to not in (None, r.shard)}
+        if not flow:
             return moves.drop("to")
-        table_ = F.create_map(*[x for (a, b), q in quota.items() for x in (F.lit(a * shards + b), F.lit(float(q)))])
-        goes = F.col("to").isNotNull() & (F.col("to") != F.col("shard")) & (chance(F.col("row"), i) < F.coalesce(table_[F.col("shard") * shards + F.col("to")], F.lit(0.0)))
+        total = sum(r.bytes for r in found)
+        linked_bytes = [sum(r.bytes for r in found if r.shard == s and r.to is not None) for s in range(shards)]
+        quota = quotas(flow, linked_bytes, shards, slack, total)
+        chances = F.create_map(*[x for (a, b), q in quota.items() for x in (F.lit(a * shards + b), F.lit(float(q)))])
+        goes = F.col("to").isNotNull() & (F.col("to") != F.col("shard")) & (chance(F.col("row"), i) < F.coalesce(chances[F.col("shard") * shards + F.col("to")], F.lit(0.0)))
         state = moves.withColumn("shard", F.when(goes, F.col("to")).otherwise(F.col("shard"))).drop("to")
     return state
 
@@ -98,17 +105,16 @@ def even_out(state: DataFrame, shards: int, rounds: int = 6, rows_a_bucket: int
 
 
 def shard(docs: DataFrame, shards: int = 24, rounds: int = 4, rows_a_bucket: int = ROWS_A_BUCKET) -> DataFrame:
-    """``docs`` (doc_id, text and any others but text) with size, text_crc32, law, shard, slot and grown_shard.
+    """``docs`` (doc_id, text and any others), without text, with size, text_crc32, law, shard, slot and grown_shard.
 
     Size is the text's UTF-8 bytes (null: none) plus 8, and the law is ``bytes``: shards get sizes near equal, so
     grown_shard is null. Null texts are linked with one another as empty texts are with empty texts; every row is
     a document, repeated rows too. Slots are 0, 1, ... in each shard. An empty table gives an
     empty result. A group too large for a shard is divided. Columns named as an output are replaced.
     """
-    docs = docs.drop(*MADE)
     text = F.coalesce("text", F.lit(""))
-    rows = docs.withColumn("size", F.octet_length(text).cast("long") + 8).withColumn("text_crc32", F.crc32(F.encode(text, "UTF-8")))
-    rows = rows.withColumn("group", F.xxhash64(F.col("text").isNull(), F.sha2(text, 256))).drop("text")
+    doc = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c.lower() not in (*MADE, "text")])
+    rows = docs.select(doc.alias("doc"), (F.octet_length(text).cast("long") + 8).alias("size"), F.crc32(F.encode(text, "UTF-8")).alias("text_crc32"), F.xxhash64(F.col("text").isNull(), F.sha2(text, 256)).alias("group"))
     rows = written(rows.withColumn("row", F.monotonically_increasing_id()), "rows")
     state = rows.select("row", "group", "size", F.floor(chance(F.col("row"), "start") * shards).cast("int").alias("shard"))
     state = even_out(propagate(state, shards, rounds), shards, rows_a_bucket=rows_a_bucket)
@@ -116,7 +122,7 @@ def shard(docs: DataFrame, shards: int = 24, rounds: int = 4, rows_a_bucket: int
     per = max(1, state.count() // shards // rows_a_bucket)
     state = state.withColumn("b", F.floor(chance(F.col("row"), "slot") * per).cast("long")).withColumn("one", F.lit(1).cast("long"))
     slots = prefix_sum(state, ["shard"], ["b"], [F.col("row")], "one", "upto").select("row", "shard", (F.col("upto") - 1).alias("slot"))
-    return rows.join(slots, "row").withColumn("law", F.lit("bytes")).withColumn("grown_shard", F.lit(None).cast("int")).drop("row", "group")
+    return rows.join(slots, "row").select("doc.*", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
 def op10(spark, sf_dir):
