@@ -30,8 +30,9 @@ TOKENS = 64
 BUCKET = 512
 LEVELS = 4
 TARGET_RECALL = 0.99
-#: Sets on one side of a comparison in a task.
+#: Sets on one side of a comparison in a task, and shingles of them (eight bytes each; one larger set is a side of its own).
 TILE = 1024
+TILE_SHINGLES = 4_000_000
 #: Standard errors of an estimate by signatures that a candidate may lie below the threshold.
 SLACK = 3.0
 STEP = 256
@@ -96,7 +97,7 @@ def signature(shingles: np.ndarray) -> np.ndarray:
 
 
 def shingled(docs: DataFrame) -> DataFrame:
-    """(doc_id, mark, key, sig) of each text; key and sig are null where a text has no words. ``mark`` is a hash of the text as it stands."""
+    """(doc_id, mark, key, sig, size) of each text; key and sig are null where a text has no words. ``mark`` is a hash of the text as it stands, ``size`` counts its shingles."""
 
     def run(batches):
         for whole in batches:
@@ -105,9 +106,10 @@ def shingled(docs: DataFrame) -> DataFrame:
                 sets = [shingles(t) for t in b.column(2).to_pylist()]
                 keys = [xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets]
                 sigs = [signature(s).tobytes() if len(s) else None for s in sets]
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(keys, pa.binary()), pa.array(sigs, pa.binary())], ["doc_id", "mark", "key", "sig"])
+                sizes = pa.array([len(s) for s in sets], pa.int64())
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(keys, pa.binary()), pa.array(sigs, pa.binary()), sizes], ["doc_id", "mark", "key", "sig", "size"])
 
-    return docs.select(F.col("doc_id").cast("long"), mark().alias("mark"), "text").mapInArrow(run, "doc_id long, mark long, key binary, sig binary")
+    return docs.select(F.col("doc_id").cast("long"), mark().alias("mark"), "text").mapInArrow(run, "doc_id long, mark long, key binary, sig binary, size long")
 
 
 def mark(text: str = "text") -> Column:
@@ -125,8 +127,18 @@ def survival(depth: int) -> float:
     return p
 
 
+def signature_recall() -> float:
+    """The chance that the signatures of a pair at the threshold are alike enough for a candidate."""
+    least = math.ceil(LEAST_SAME)
+    return sum(math.comb(TOKENS, k) * SIMILARITY**k * (1 - SIMILARITY) ** (TOKENS - k) for k in range(least, TOKENS + 1))
+
+
 def runs_for(recall: float, depth: int = LEVELS) -> int:
-    return math.ceil(math.log(1 - recall) / math.log(1 - survival(depth)))
+    """Runs after which a pair at the threshold has met in a bucket and been taken for a candidate with a chance of ``recall``."""
+    met = recall / signature_recall()
+    if met >= 1:
+        raise ValueError(f"signatures of {TOKENS} tokens find {signature_recall():.4f} of the pairs at the threshold at most")
+    return math.ceil(math.log(1 - met) / math.log(1 - survival(depth)))
 
 
 def sampled(slot: int) -> list[tuple[int, int]]:
@@ -152,13 +164,13 @@ def _split(batches):
                 yield pa.RecordBatch.from_arrays([pa.array(rep[at]), pa.array(x.view(np.int64)), pa.array(np.full(len(at), child, np.int64))], ["rep", "path", "slot"])
 
 
-def tiled(rows: DataFrame, group: str, size: str, tile: int = TILE) -> DataFrame:
-    """Each row with the (i, j) of the comparisons it takes part in, and its own block ``b``.
+def tiled(rows: DataFrame, blocks: Column) -> DataFrame:
+    """Each row with the (i, j) of the comparisons it takes part in, and its own block ``b`` of the ``blocks`` of its group.
 
-    A group of up to ``tile`` rows is one comparison; a larger one is dealt into blocks by hash, and each pair of
+    A group of one block is one comparison; a larger one is dealt by hash, and each pair of
     blocks is a comparison of its own, so a task holds two blocks whatever the group's size.
     """
-    rows = rows.withColumn("nb", F.ceil(F.col(size) / tile).cast("int")).withColumn("b", F.pmod(F.xxhash64("rep"), F.col("nb")).cast("int"))
+    rows = rows.withColumn("nb", F.greatest(F.ceil(blocks).cast("int"), F.lit(1))).withColumn("b", F.pmod(F.xxhash64("rep"), F.col("nb")).cast("int"))
     rows = rows.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
     return rows.withColumn("i", F.least("b", "o")).withColumn("j", F.greatest("b", "o")).drop("o", "nb")
 
@@ -250,7 +262,7 @@ def candidates(classes: DataFrame, runs: int) -> DataFrame:
         if last or more.isEmpty():
             break
         now = more.join(classes.select("rep", "sig"), "rep").select("rep", "path", "slot", "sig").mapInArrow(_split, "rep long, path long, slot long")
-    rows = tiled(leaves.select("path", "rep", "n"), "path", "n").join(classes.select("rep", "sig"), "rep")
+    rows = tiled(leaves.select("path", "rep", "n"), F.col("n") / TILE).join(classes.select("rep", "sig"), "rep")
     rows = rows.select("path", "i", "j", "b", "rep", "sig").repartition("path", "i", "j").sortWithinPartitions("path", "i", "j")
     return rows.mapInArrow(_meet_all, "a long, b long").distinct()
 
@@ -293,22 +305,24 @@ def _check(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
 def classed(docs: DataFrame, recall: float) -> tuple[DataFrame, DataFrame]:
     """The rows of ``docs`` as ``shingled`` gives them, and (key, root, class, n) of each key: its class, the least doc_id there, and the number of links.
 
-    Sets go by the least doc_id of those that are equal; where different sets would share one, all but one of them go by a hash.
+    Sets go by the least doc_id of those that are equal, or by a hash: those without any doc_id, and where different sets would share one, all but one of them.
     """
     sets = written(shingled(docs), "sets")
-    words = sets.where("key is not null and doc_id is not null")
-    classes = written(words.groupBy("key").agg(F.min("doc_id").alias("doc"), F.count(F.lit(1)).alias("copies"), F.min("sig").alias("sig")), "classes")
-    shared = classes.groupBy("doc").agg(F.min("key").alias("own"), F.count(F.lit(1)).alias("many")).where("many > 1")
+    words = sets.where("key is not null")
+    one = F.min_by("mark", F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "mark"))
+    classes = written(words.groupBy("key").agg(F.min("doc_id").alias("doc"), one.alias("mark"), F.count(F.lit(1)).alias("copies"), F.min("sig").alias("sig"), F.min("size").alias("shingles")), "classes")
+    shared = classes.groupBy("doc").agg(F.min("key").alias("own"), F.count(F.lit(1)).alias("many")).where("many > 1 or doc is null")
     shared = written(shared.select("doc", "own"), "shared")
     alike = shared.isEmpty()
     if alike:
         classes = classes.withColumn("rep", F.col("doc"))
     else:
-        rep = F.when(F.coalesce(F.col("own") != F.col("key"), F.lit(False)), F.xxhash64("key")).otherwise(F.col("doc"))
-        classes = written(classes.join(shared, "doc", "left").withColumn("rep", rep).drop("own"), "classes")
+        hashed = F.col("doc").isNull() | F.coalesce(F.col("own") != F.col("key"), F.lit(False))
+        classes = written(classes.join(shared.where("doc is not null"), "doc", "left").withColumn("rep", F.when(hashed, F.xxhash64("key")).otherwise(F.col("doc"))).drop("own"), "classes")
     found = written(components(candidates(classes, runs_for(recall))), "found")
-    sizes = found.groupBy("root").agg(F.count(F.lit(1)).alias("size"))
-    members = tiled(found.withColumnRenamed("id", "rep").join(sizes, "root").join(classes.select("rep", "key", "copies"), "rep"), "root", "size")
+    members = found.withColumnRenamed("id", "rep").join(classes.select("rep", "key", "doc", "mark", "copies", "shingles"), "rep")
+    sizes = members.groupBy("root").agg(F.count(F.lit(1)).alias("size"), F.sum("shingles").alias("weight"))
+    members = written(members.join(sizes, "root"), "members")
 
     def whole_sets(batches):
         for b in batches:
@@ -317,9 +331,11 @@ def classed(docs: DataFrame, recall: float) -> tuple[DataFrame, DataFrame]:
             out = pa.RecordBatch.from_arrays([*b.columns[2:], pa.array([s.tobytes() for s in got], pa.binary())], ["rep", "shingles"])
             yield out.filter(keep)
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc"), "text").join(found.select(F.col("id").alias("rep")).join(classes.select("rep", "key", "doc"), "rep"), "doc")
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), mark().alias("its"), "text")
+    texts = texts.join(members.select("rep", "key", "doc", "mark"), F.col("id").eqNullSafe(F.col("doc")) & (F.col("its") == F.col("mark")))
     whole = texts.select("text", "key", "rep").mapInArrow(whole_sets, "rep long, shingles binary")
-    tiles = members.select("root", "rep", "copies", "b", "i", "j").join(whole, "rep")
+    tiles = tiled(members.select("root", "rep", "copies", "size", "weight"), F.greatest(F.col("size") / TILE, F.col("weight") / TILE_SHINGLES))
+    tiles = tiles.select("root", "rep", "copies", "b", "i", "j").join(whole, "rep")
     checked = written(tiles.groupBy("root", "i", "j").applyInPandas(_check, "rep long, n long, a long, b long"), "checked")
     links = checked.groupBy("rep").agg(F.sum("n").alias("links"))
     roots = components(checked.select("a", "b"))
@@ -337,8 +353,11 @@ def join(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
     Two documents are linked if the Jaccard similarity of their sets of shingles (five lower-cased words between white space; fewer words are one
     shingle) is at least 0.8. ``n_links`` counts the other rows linked directly, copies each; ``class_id`` is the smallest doc_id
     reachable over links, and ``kept`` marks the row whose doc_id it is. A text that is null or has no
-    words is alone. Repeated rows are linked with each other. A null doc_id is never a class_id unless its
+    words is alone; one of any length is compared whole. Repeated rows are linked with each other, and a row without doc_id with any other; a null doc_id is never a class_id unless its
     class has no other. An empty table gives an empty result.
+
+    A pair at the threshold is found with a chance of ``recall``, counted over the runs and the signatures; one of higher similarity with a higher chance.
+    Links within a class are counted over the whole sets, so a class of n different texts costs n * n comparisons.
     """
     sets, of = classed(docs, recall)
     out = sets.select("doc_id", "key").join(of, "key", "left")
@@ -351,18 +370,15 @@ def dedup(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
 
     Texts without words are alone, but of equal ones (not null) that of the smallest doc_id stays. Different texts may bear one doc_id: each is judged by its own class, and of those
     that stand for one class that of the smallest hash stays. Of rows repeated with doc_id and text, one stays (the first as JSON).
-    A null doc_id stays only where a class has no other; such rows are one class if their sets are equal. An empty table gives an
-    empty result.
+    A null doc_id stays only where a class has no other. An empty table gives an empty result.
     """
     sets, of = classed(docs, recall)
-    rows = sets.where("key is not null").join(of.select("key", "root", "class"), "key", "left")
-    own = F.when(F.col("root").isNull(), F.col("key")).alias("own")
-    heads = written(rows.where("root is null or doc_id = class").groupBy("root", own, "doc_id", "mark").agg(F.count(F.lit(1)).alias("n")), "heads")
+    rows = sets.where("key is not null").join(of.select("key", "root", "class"), "key")
+    heads = written(rows.where("doc_id <=> class").groupBy("root", "doc_id", "mark").agg(F.count(F.lit(1)).alias("n")), "heads")
     # classes with more than one row to stay: few, as ids are seldom repeated
-    many = heads.groupBy("root", "own").agg(F.min("mark").alias("first"), F.sum("n").alias("n")).where("n > 1")
-    same = F.col("h.root").eqNullSafe(F.col("m.root")) & F.col("h.own").eqNullSafe(F.col("m.own"))
-    twins = heads.alias("h").join(many.alias("m"), same).select("doc_id", "mark", (F.col("mark") == F.col("first")).alias("once"))
-    gone = rows.where("root is not null and (doc_id is null or doc_id <> class)").select("doc_id", "mark", F.lit(False).alias("once"))
+    many = heads.groupBy("root").agg(F.min("mark").alias("first"), F.sum("n").alias("n")).where("n > 1").drop("n")
+    twins = heads.join(many, "root").select("doc_id", "mark", (F.col("mark") == F.col("first")).alias("once"))
+    gone = rows.where("not doc_id <=> class").select("doc_id", "mark", F.lit(False).alias("once"))
     blank = sets.where(F.col("key").isNull() & (F.col("mark") != F.xxhash64(F.lit(None).cast("string"))))
     blank = written(blank.groupBy("doc_id", "mark").agg(F.count(F.lit(1)).alias("n")), "blank")
     least = blank.groupBy("mark").agg(F.min("doc_id").alias("head"), F.sum("n").alias("all")).where("all > 1")
