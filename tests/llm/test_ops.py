@@ -91,12 +91,53 @@ def test_warc_canonical(spark):
     assert got == ["a.org/x?a=1&b=2", None, None, None, "a.org/"]
 
 
+def test_warc_profiles(spark):
+    """A revisit that isn't a not-modified answer is labelled and stands for no response."""
+    rows = [record(1, "response", "http://a.org/", None, etag='"x"'), record(2, "revisit", "http://a.org/", None, 200, etag='"x"'), record(3, "revisit", "http://a.org/", None, None, etag='"x"'), record(4, "revisit", "http://a.org/", None, 304, etag='"x"')]
+    kinds = "record_id long, kind string, url string, date timestamp, status int, payload_digest string, headers map<string,string>"
+    df = spark.createDataFrame(rows, kinds).withColumn("date", F.timestamp_seconds(F.col("record_id") * 60))
+    got = {r.record_id: (r.outcome, r.response_id) for r in warc.resolve(df).collect()}
+    assert got == {2: ("other_profile", None), 3: ("resolved", 1), 4: ("resolved", 1)}
+    base = "http://netpreserve.org/warc/1.1/revisit/"
+    named = df.withColumn("profile", F.when(F.col("record_id") == 2, base + "server-not-modified").when(F.col("record_id") == 4, base + "identical-payload-digest"))
+    assert {r.record_id: r.outcome for r in warc.resolve(named).collect()} == {2: "resolved", 3: "resolved", 4: "other_profile"}
+
+
 def test_warc_files(spark, tmp_path):
-    data = warc.record_bytes("r1", "response", "http://a.org/", "2024-01-01T00:00:00Z", "sha", 200, {"ETag": '"x"'}, b"body\r\n\r\nmore") + warc.record_bytes("r2", "revisit", "http://a.org/", "2024-01-02T00:00:00Z", None, 304, {})
+    """What the reader gives, resolve takes."""
+    data = warc.record_bytes("r1", "response", "http://a.org/", "2024-01-01T00:00:00Z", "sha", 200, {"ETag": '"x"'}, b"body\r\n\r\nmore") + warc.record_bytes("r2", "revisit", "http://a.org/", "2024-01-02T00:00:00Z", None, 304, {"ETag": '"x"', "Expires": "later"})
     (tmp_path / "x.warc.gz").write_bytes(data)
-    got = sorted(warc.read(spark, str(tmp_path)).collect(), key=lambda r: r.record_id)
-    assert [(r.record_id, r.kind, bytes(r.payload)) for r in got] == [("r1", "response", b"body\r\n\r\nmore"), ("r2", "revisit", b"")]
-    assert got[0].headers == {":status": "200", "etag": '"x"'}
+    got = warc.read(spark, str(tmp_path))
+    rows = sorted(got.collect(), key=lambda r: r.record_id)
+    assert [(r.record_id, r.kind, r.status, bytes(r.payload), r.damaged) for r in rows] == [("r1", "response", 200, b"body\r\n\r\nmore", 0), ("r2", "revisit", 304, b"", 0)]
+    assert rows[0].headers == {"etag": '"x"'} and rows[0].file.endswith("x.warc.gz")
+    one = warc.resolve(got).collect()
+    assert [(r.record_id, r.response_id, r.response_digest, r.outcome, r.headers) for r in one] == [("r2", "r1", "sha", "resolved", {"etag": '"x"', "expires": "later"})]
+
+
+def test_warc_goes_on_after_damage(spark, tmp_path, monkeypatch):
+    import gzip
+
+    parts = [warc.record_bytes(f"r{i}", "response", "http://a.org/", "2024-01-01T00:00:00Z", None, 200, {}, f"body {i} ".encode() * 400) for i in range(6)]
+    ids = lambda data: [(r[0], r[9]) for r in warc.parse(data)]
+    assert ids(b"".join(parts)) == [(f"r{i}", 0) for i in range(6)]
+    broken = bytearray(parts[2])
+    broken[len(broken) // 2] ^= 0xFF
+    broken[-8] ^= 0xFF
+    got = ids(b"".join(parts[:2]) + bytes(broken) + b"".join(parts[3:]))
+    assert [x for x, _ in got if x] == ["r0", "r1", "r3", "r4", "r5"] and sum(n for _, n in got) >= 1
+    cut = ids(b"".join(parts[:3]) + parts[3][:-40])
+    assert [x for x, _ in cut] == ["r0", "r1", "r2", None] and cut[-1][1] >= 1
+    plain = [gzip.decompress(x) for x in parts]
+    assert ids(b"".join(plain)) == [(f"r{i}", 0) for i in range(6)]
+    assert ids(plain[0] + b"rubbish\nmore of it\n" + plain[1].replace(b"Content-Length: ", b"Content-Length: x") + plain[2])[-1][0] == "r2"
+    assert ids(b"") == [] and ids(b"\n\n") == []
+    monkeypatch.setattr(warc, "PIECE", 7)
+    assert ids(b"".join(parts)) == [(f"r{i}", 0) for i in range(6)]
+    monkeypatch.setattr(warc, "BATCH_BYTES", 10)
+    (tmp_path / "x.warc.gz").write_bytes(b"".join(parts))
+    (tmp_path / "empty.warc").write_bytes(b"")
+    assert {r.record_id for r in warc.read(spark, str(tmp_path)).collect()} == {f"r{i}" for i in range(6)}
 
 
 # --- 2: mixing
@@ -133,6 +174,31 @@ def test_mix(spark, docs, per):
     assert sum(r.taken for r in mixing.mix(docs.select("doc_id", "text", "source")).collect()) == sum(r.taken for r in got)
 
 
+def test_mix_of_wide_ids_and_own_names(spark, monkeypatch):
+    """Ids of any spread, ids on many rows and null ids are dealt into ranges with the same result as in one task; any other column stays."""
+    rng = random.Random(11)
+    ids = [-9 * 10**18, 9 * 10**18, None, None, None] + [7] * 12 + [rng.randrange(-(2**62), 2**62) for _ in range(60)]
+    rows = [(i, f"{'w ' * rng.choice([1, 2, 2, 2])}t{n}", rng.choice("ab"), n, n) for n, i in enumerate(ids)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, __each long, `range` long")
+    got = {per: sorted((r.doc_id or 0, r.text, r.copies, r["__each"], r["range"]) for r in mixing.mix(df, rows_a_bucket=per).collect()) for per in (1_000_000, 4)}
+    assert len(got[4]) == len(rows) and all(a == b == int(t.split("t")[-1]) for _, t, _, a, b in got[4])
+    order = lambda r: (-size(r[1]), r[0] is not None, r[0] or 0)
+    taken = {per: {t: c for _, t, c, *_ in x} for per, x in got.items()}
+    for source in "ab":
+        for group in (r for r in {(order(r)) for r in rows if r[2] == source}):
+            alike = [r[1] for r in rows if r[2] == source and order(r) == group]
+            assert sum(taken[4][t] for t in alike) == sum(taken[1_000_000][t] for t in alike)
+    small = sorted(tuple(r) for r in mixing.measures(df).collect() if r.doc_id is not None)
+    monkeypatch.setattr(mixing, "MOST_BROADCAST", 0)
+    assert sorted(tuple(r) for r in mixing.measures(df).collect() if r.doc_id is not None) == small
+
+
+def test_mix_of_many_sources(spark, docs, monkeypatch):
+    wanted = sorted(tuple(r) for r in mixing.measures(docs).collect())
+    monkeypatch.setattr(mixing, "MOST_BROADCAST", 3)
+    assert sorted(tuple(r) for r in mixing.measures(docs).collect()) == wanted
+
+
 def test_mix_odd(odd, none):
     got = mixing.mix(odd)
     rows = got.collect()
@@ -172,15 +238,15 @@ def classes(ids, links):
     return root
 
 
-@pytest.mark.parametrize("cell,tile", [(8192, 8192), (16, 7)])
-def test_vectors(spark, cell, tile):
+@pytest.mark.parametrize("group,tile", [(vectors.GROUP, vectors.TILE), (16, 7)])
+def test_vectors(spark, group, tile):
     rng = np.random.default_rng(1)
     centre = rng.normal(size=(12, 8))
     rows = [(int(i), (centre[i % 12] + rng.normal(size=8) * rng.choice([0.05, 0.3])).tolist()) for i in range(300)]
     rows += [(900 + i, rows[5][1]) for i in range(40)]
     rows += [(500, None), (501, [0.0] * 8), (502, [float("nan")] * 8), (503, [1.0, None] * 4), (504, []), (505, [1.0, 2.0]), (506, [2.0, 4.0]), (507, [float("inf")] * 8), (508, [1e-200] * 8), (509, [1e-200] * 8)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("key", F.lit(1))
-    got = {r.vec_id: r for r in vectors.near_join(df, cell=cell, tile=tile).collect()}
+    got = {r.vec_id: r for r in vectors.near_join(df, group=group, tile=tile).collect()}
     links = plain_join([r for r in rows if r[0] not in (508, 509)])
     links[508], links[509] = links[508] | {509}, links[509] | {508}
     big = [i for i, v in rows if i not in (508, 509) and v is not None and len(v) == 8 and all(x is not None and math.isfinite(x) for x in v) and any(v)]
@@ -197,16 +263,41 @@ def test_vectors(spark, cell, tile):
     assert twice.count() == 3
 
 
+def test_vectors_of_shared_and_null_ids(spark):
+    """An id on two vectors links by each of them; a null id links, and names a component only where nothing else does."""
+    rows = [(1, [1.0, 0.0]), (1, [0.0, 1.0]), (2, [1.0, 0.1]), (3, [0.1, 1.0]), (None, [1.0, 0.05]), (None, [-1.0, 0.0]), (None, [-1.0, 0.01])]
+    got = collections.Counter(tuple(r) for r in vectors.near_join(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect())
+    assert got == {(1, 2, 1, True): 1, (1, 1, 1, True): 1, (2, 2, 1, False): 1, (3, 1, 1, False): 1, (None, 2, 1, True): 1, (None, 1, None, True): 2}
+
+
+def test_pivots_spare_comparisons(spark):
+    """At default parameters 500 vectors have tens of pivots, and vectors that lie in clusters are mostly not compared."""
+    rng = np.random.default_rng(4)
+    centre = rng.normal(size=(25, 16))
+    rows = [(i, (centre[i % 25] * 4 + rng.normal(size=16)).tolist()) for i in range(500)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    pivots = vectors.choose_pivots(vectors.distinct_vectors(df)[1])
+    assert 20 <= len(pivots[16]) <= 80
+    cost = vectors.join_cost(df).first()
+    assert cost.all_pairs == 250_000 and 500 <= cost.compared < 125_000
+    links = plain_join(rows)
+    assert {r.vec_id: r.n_links for r in vectors.near_join(df).collect()} == {i: len(links[i]) for i, _ in rows}
+
+
 def test_range_bound():
     rng = np.random.default_rng(2)
     v = rng.normal(size=(400, 3))
     v /= np.linalg.norm(v, axis=1)[:, None]
-    r = math.sqrt(0.2)
-    home, goes = vectors.cells_of(v, v[:20], r)
+    pivots = v[:20]
+    home, angle = vectors.nearest(v, pivots)
+    rings = np.array([[angle[home == c].min(), angle[home == c].max()] for c in range(20)])
+    goes = vectors.reach(v, home, angle, pivots, rings, np.arange(20), math.acos(0.9))
     near_ = v @ v.T >= 0.9
     for a in range(400):
         assert goes[near_[a], home[a]].all()  # each partner reaches the cell
-    assert goes.mean() < 0.6
+    assert goes.mean() < 0.5
+    part = vectors.grouped(pivots, np.bincount(home, minlength=20), 50)
+    assert set(part) == set(range(8)) and np.bincount(part[home]).max() < 150
 
 
 # --- graph
@@ -239,15 +330,80 @@ def test_language(docs, spark, sf):
     assert not verdict[0][3] and [v[0] for v in verdict[1:4]] == [langid.UND] * 3 and verdict[4][0] in model.langs
 
 
-def test_kneser_ney_sums_to_one():
-    text = langid.folded("the cat sat on the mat and that was that")
-    model = langid.Model({"x": [text], "y": [langid.folded("le chat est la et la il dort")]}, 3)
-    codes = np.arange(len(model.alphabet) + 1, dtype=np.uint64)
-    for context in (0, 0x0101, 0x0305, 0x0902):
-        for n in (1, 2, 3):
-            p = np.exp2(model._log((np.uint64(context) << np.uint64(8) | codes) & np.uint64((1 << 8 * n) - 1), n))
-            assert np.allclose(p.sum(axis=0), 1, atol=1e-4)
-    assert model.judge(["the cat", "la chat est"])[0][0] == "x" and model.judge(["le chat est"])[0][0] == "y"
+def test_rejection_rate(spark):
+    """Of ordinary documents about the stated share is rejected, and of planted junk nearly all."""
+    rows = [(r.lang, langid.folded(r.text)) for r in spark.read.parquet("/root/testdata/sf0.1/documents.parquet").where("text is not null and lang is not null and doc_id < 6000").select("lang", "text").collect()]
+    part = [{lang: [x for i, (k, x) in enumerate(rows) if k == lang and len(x) and i % 3 == j] for lang in {k for k, _ in rows}} for j in range(3)]
+    model = langid.Model(part[0])
+    rng = random.Random(12)
+    junk = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz ") for _ in range(n)) for n in (60, 200, 1000) for _ in range(40)]
+    junk += ["".join(chr(rng.randrange(0x3B1, 0x3C9)) for _ in range(80)) for _ in range(40)] + ["".join(rng.choice("aeiou") for _ in range(100)) for _ in range(40)]
+    others = [x for xs in part[2].values() for x in xs]
+    for rate in (0.01, 0.05):
+        model.calibrate(part[1], rate)
+        share = np.mean([not v[3] for v in model.judge(["".join(map(chr, x)) for x in others])])
+        assert rate / 4 < share < rate * 2.5, (rate, share)
+        assert np.mean([not v[3] for v in model.judge(junk)]) > 0.97
+
+
+def plain_kneser_ney(texts, order, base):
+    """Chance of a character after a context, from dictionaries."""
+    count = [collections.Counter() for _ in range(order + 1)]
+    for t in texts:
+        t = " " * (order - 1) + t
+        count[order].update(t[i : i + order] for i in range(len(t) - order + 1))
+    for n in range(order - 1, 0, -1):
+        count[n].update(g[1:] for g in count[n + 1])
+
+    def chance(g):
+        n = len(g)
+        if not n:
+            return base
+        below = chance(g[1:])
+        same = {k: c for k, c in count[n].items() if k[:-1] == g[:-1]}
+        if not same:
+            return below
+        ones, twos = (sum(c == x for c in count[n].values()) for x in (1, 2))
+        d = min(0.95, max(0.1, ones / (ones + 2 * twos))) if ones + twos else 0.5
+        total = sum(same.values())
+        return max(0, same.get(g, 0) - d) / total + d * len(same) / total * below
+
+    return chance
+
+
+def test_kneser_ney_equals_dictionaries():
+    texts = {"x": ["the cat sat on the mat and that was that"], "y": ["le chat est la et la il dort", "la lune dort"], "z": ["".join(chr(0x4E00 + i * 7 % 500) for i in range(900))]}
+    model = langid.Model({k: [langid.folded(t) for t in v] for k, v in texts.items()}, 3)
+    assert len(model.alphabet) > 255  # every character has a number of its own
+    letters = {chr(c): i + 1 for i, c in enumerate(model.alphabet)}
+    for m, lang in enumerate(model.langs):
+        chance = plain_kneser_ney(["".join(map(chr, langid.folded(t))) for t in texts[lang]], 3, 1 / (len(letters) + 1))
+        for g in ("the", "hat", "la ", "  l", "qqq", "chq", " da", "\u4e00\u4e07\u4e0e", "\u4e0e\u4e00\u4e07"):
+            key = np.array([sum(letters.get(c, 0) << 16 * (2 - i) for i, c in enumerate(g))], np.uint64)
+            assert math.isclose(2 ** float(model.models[m].log(key, 3)[0]), chance("".join(c if c in letters else "\0" for c in g)), rel_tol=1e-4), (lang, g)
+    for context in ("", "t", "th", "zz"):
+        keys = np.array([sum(letters.get(c, 0) << 16 * (len(context) - i) for i, c in enumerate(context)) + last for last in range(len(letters) + 1)], np.uint64)
+        assert np.isclose(np.exp2(model.models[0].log(keys, len(context) + 1)).sum(), 1, atol=1e-3)
+    assert [v[0] for v in model.judge(["the cat", "le chat est", texts["z"][0][5:50]])] == ["x", "y", "z"]
+
+
+def test_long_texts_go_in_pieces(monkeypatch):
+    model = langid.Model({"x": [langid.folded("the cat sat on the mat")], "y": [langid.folded("le chat est la")]})
+    texts = ["the mat " * n for n in (1, 50, 3)]
+    whole = model.judge(texts)
+    monkeypatch.setattr(langid, "CHARS_AT_ONCE", 7)
+    assert [(a[0], round(a[2], 9)) for a in whole] == [(b[0], round(b[2], 9)) for b in model.judge(texts)]
+
+
+def test_sample_is_bounded(spark):
+    """Repeated rows are drawn once, long texts not at all, and a language's characters end at their bound."""
+    rows = [(5, "en", "same words here")] * 500 + [(i, "en", f"text {i} " * 5) for i in range(10, 300)] + [(900, "en", "x" * 700)] + [(i, f"l{i}", "a b") for i in range(2000, 2040)]
+    df = spark.createDataFrame(rows, "doc_id long, lang string, text string")
+    got = langid.sampled(df, docs_a_lang=10_000, chars_a_lang=1000)
+    en = [r.text for r in got if r.lang == "en"]
+    assert len(en) == len(set(en)) and 900 < sum(map(len, en)) < 1100 and max(map(len, en)) < 500
+    assert len({r.lang for r in got}) > 20
+    assert len({r.lang for r in langid.sampled(df, most_langs=3)}) <= 3
 
 
 def test_language_odd(odd, none):
@@ -359,13 +515,39 @@ def test_parse():
     assert media.parse(None) == [] == media.parse("")
 
 
+@pytest.mark.parametrize("page,want", [
+    ("one<br>two<hr/>three", "one two three"), ("wo<b>rd</b>s", "words"), ("<p>a</p><p>b</p>", "a b"), ("a<template>b</p>c", "a b c"), ("a<noscript>b</noscript>c", "a c"),
+    ("a<script>b</p>c", "a"), ("a<template>b<template>c</template>d</template>e", "a e"), ("<figcaption>cap", "cap"), ("a<td>b</td>c", "a b c"), ("x<template/>y", "x y"), ("&lt;b&gt; &#233;", "<b> \u00e9"),
+])
+def test_parse_words(page, want):
+    assert " ".join(x["text"] for x in media.parse(page)) == want
+
+
+def test_parse_open_captions():
+    got = media.parse('<figure><img src="a"><figcaption>one<br>two')
+    assert [(x["text"], x["caption"]) for x in got] == [("a", "one two")]
+    got = media.parse('<figure><img src="a"><figcaption>one</figure>after<figure><img src="b" alt="c"></figure>')
+    assert [(x["text"], x["caption"]) for x in got] == [("a", "one"), ("after", None), ("b", "c")]
+
+
+def test_resolve_names(spark):
+    """Columns of the pages that clash are replaced, and a page without items keeps its row."""
+    pages = spark.createDataFrame([(1, '<p>t</p><img src="sha256:k">', "old", "old"), (2, "", "old", "old")], "page_id long, html string, text string, `payload_bytes` string")
+    table = spark.createDataFrame([("k", 5)], "digest string, payload_bytes long")
+    got = media.resolve(media.sequences(pages), table)
+    assert got.columns == ["page_id", "html", *media.FIELDS, "payload_bytes"]
+    rows = sorted(tuple(r)[2:] for r in got.where("page_id = 1").collect())
+    assert rows == [(0, "text", "t", None, None, None), (1, "media", "sha256:k", "k", None, 5)]
+    assert [tuple(r)[2:] for r in got.where("page_id = 2").collect()] == [(None,) * 6]
+
+
 def test_media_sequences(spark, odd, none, sf):
     page = '<p>a</p><img src="sha256:{}"><p>b</p><img src="sha256:missing" alt="c">'
     key = hashlib.sha256(media.padded(b"One")).hexdigest()
     pages = spark.createDataFrame([(1, page.format(key)), (2, page.format(key)), (3, None)], "page_id long, html string").withColumn("items", F.lit(1))
     table = media.measured(media.store(spark.createDataFrame([("One",), ("One",), (None,)], "text string")))
     got = sorted(tuple(r) for r in media.resolve(media.sequences(pages), table).select("page_id", "pos", "kind", "payload_bytes").collect())
-    assert [g[:3] for g in got] == [(i, p, k) for i in (1, 2) for p, k in enumerate(("text", "media", "text", "media"))]
+    assert [g[:3] for g in got] == [(i, p, k) for i in (1, 2) for p, k in enumerate(("text", "media", "text", "media"))] + [(3, None, None)]
     assert [g[3] for g in got if g[2] == "media"] == [192, None] * 2
     real = media.sequences(spark.read.parquet(f"{sf}/pages.parquet"))
     assert real.where(F.size("items") == 0).count() == 0
@@ -375,8 +557,17 @@ def test_media_sequences(spark, odd, none, sf):
         want = collections.Counter()
         for r in ROWS if n else []:
             p = media.padded((r[1] or "").encode())
-            want[r[0], len((r[1] or "").encode()), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-16:]), media.feature(p)] += 1
-        assert want == collections.Counter((r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32, r.feature) for r in rows)
+            png = media.to_png(p)
+            want[r[0], len((r[1] or "").encode()), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-16:]), len(png), hashlib.sha256(png).hexdigest(), plain_feature(p), 1, f"{len((r[1] or '').encode())} bytes"] += 1
+        assert want == collections.Counter((r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32, r.media_bytes, r.media_sha256, r.feature, r.pos, r.caption) for r in rows)
+
+
+def plain_feature(payload):
+    n = len(payload)
+    cells = [sum(payload[i * n // 72 : (i + 1) * n // 72]) * 72 // n for i in range(72)]
+    bits = "".join("1" if cells[9 * r + c + 1] > cells[9 * r + c] else "0" for r in range(8) for c in range(8))
+    var = (sum(x * x for x in payload) * n - sum(payload) ** 2) * 1000 // (n * n)
+    return f"png64x{n // 192}:mean={sum(payload) * 1000 // n}:var={var}:rise={int(bits, 2):016x}"
 
 
 # --- 7: URLs
@@ -410,10 +601,9 @@ def test_urls(spark):
 def test_cascade_is_exact(spark):
     keys = [(f"k{i}",) for i in range(40000)]
     listed = [(f"k{i}",) for i in range(0, 40000, 3)] + [("elsewhere",)]
-    levels = urls.build_cascade(spark.createDataFrame(keys, "key string"), spark.createDataFrame(listed, "key string"), bits_a_key=2)
-    assert len(levels) > 2
-    got = urls.cascade_has(levels, urls.hashes([k for k, in keys]))
-    assert got.tolist() == [i % 3 == 0 for i in range(40000)]
+    cascade = urls.build_cascade(spark.createDataFrame(keys, "key string"), spark.createDataFrame(listed, "key string"), bits_a_key=2)
+    assert len(cascade.levels) > 2 and not cascade.exact
+    assert cascade.has([k for k, in keys]).tolist() == [i % 3 == 0 for i in range(40000)]
     with pytest.raises(ValueError):
         urls.build_cascade(spark.createDataFrame(keys, "key string"), spark.createDataFrame(listed, "key string"), most_bytes=1)
 
@@ -428,9 +618,30 @@ def test_first_level_keeps_the_next_small(ratio):
 def test_cascade_of_a_short_list(spark):
     keys = [(f"k{i}",) for i in range(40000)]
     listed = [(f"k{i}",) for i in range(0, 40000, 4000)]
-    levels = urls.build_cascade(spark.createDataFrame(keys, "key string"), spark.createDataFrame(listed, "key string"))
-    assert levels[0][1] == 12
-    assert urls.cascade_has(levels, urls.hashes([k for k, in keys])).tolist() == [i % 4000 == 0 for i in range(40000)]
+    cascade = urls.build_cascade(spark.createDataFrame(keys, "key string"), spark.createDataFrame(listed, "key string"))
+    assert cascade.levels[0][1] == 12
+    assert cascade.has([k for k, in keys]).tolist() == [i % 4000 == 0 for i in range(40000)]
+
+
+@pytest.mark.parametrize("levels", [1, 2, 3])
+def test_cascade_keeps_what_levels_cannot_tell(spark, levels):
+    """Where levels end early, as keys with equal hashes make them, the rest is kept itself; too much of it is an error."""
+    keys, listed = [(f"k{i}",) for i in range(60_000)], [(f"k{i}",) for i in range(0, 60_000, 2)]
+    build = lambda most: urls.build_cascade(spark.createDataFrame(keys, "key string"), spark.createDataFrame(listed, "key string"), bits_a_key=1, most_levels=levels, most_exact=most)
+    cascade = build(60_000)
+    assert len(cascade.levels) == levels and cascade.exact
+    assert cascade.has([k for k, in keys]).tolist() == [i % 2 == 0 for i in range(60_000)]
+    with pytest.raises(ValueError):
+        build(1)
+
+
+def test_long_hosts_and_urls(spark):
+    """Keys of a host follow the rules' labels, not its own; long paths are whole."""
+    host = ".".join(["a"] * 5000) + ".example.org"
+    assert sum(map(len, urls.url_keys(host, "/es/" + "x" * 10_000, [5, 4, 1], 2))) < 100
+    rows = [(1, f"http://{host}/es/{'x' * 100_000}"), (2, f"http://{'b' * 100_000}.com/de/")]
+    got = {r.page_id: (r.rule, r.verdict, len(r.host), len(r.path)) for r in urls.judge(spark.createDataFrame(rows, "page_id long, url string")).collect()}
+    assert got == {1: ("example.org/es/", "block", len(host), 100_004), 2: ("com/de/", "block", 100_004, 4)}
 
 
 # --- 8: lines
@@ -541,7 +752,7 @@ def test_jaccard(spark, docs):
 def test_jaccard_large_group(spark, monkeypatch):
     """Buckets are split again and compared in tiles; no link is lost."""
     monkeypatch.setattr(near, "BUCKET", 20)
-    monkeypatch.setattr(near.tiled, "__defaults__", (16,))
+    monkeypatch.setattr(near, "TILE", 16)
     rng = random.Random(10)
     base = [f"w{rng.randrange(300)}" for _ in range(400)]
     rows = []
@@ -554,6 +765,26 @@ def test_jaccard_large_group(spark, monkeypatch):
     assert all((r.n_links, r.class_id) == (len(links[r.doc_id]), 0) for r in got)
 
 
+def test_jaccard_tiles_by_shingles(spark, monkeypatch):
+    """A class of few but long texts is compared in several tiles too."""
+    monkeypatch.setattr(near, "TILE_SHINGLES", 900)
+    rng = random.Random(14)
+    base = [f"w{rng.randrange(3000)}" for _ in range(600)]
+    rows = [(i, " ".join(base[: 600 - i])) for i in range(8)]
+    got = near.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {(r.n_links, r.class_id) for r in got} == {(7, 0)}
+
+
+def test_jaccard_of_null_ids(spark):
+    """Rows without doc_id are compared as all others are."""
+    a, b = " ".join(f"a{i}" for i in range(80)), " ".join(f"b{i}" for i in range(80))
+    rows = [(None, a), (4, a + " tail"), (None, b), (None, b), (None, b + " tail"), (None, "alone here")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = collections.Counter((r.doc_id, r.class_id, r.n_links) for r in near.join(df).collect())
+    assert got == {(None, 4, 1): 1, (4, 4, 1): 1, (None, None, 2): 3, (None, None, 0): 1}
+    assert sorted((r.doc_id or 0, r.text[:5]) for r in near.dedup(df).collect()) == [(0, "alone"), (0, "b0 b1"), (4, "a0 a1")]
+
+
 def test_jaccard_odd(odd, none):
     got = near.join(odd)
     assert got.count() == len(ROWS)
@@ -576,7 +807,10 @@ def test_dedup_of_clashing_ids(spark):
 
 
 def test_recall_plan():
-    assert near.runs_for(0.99, 1) < near.runs_for(0.99, 4) < near.runs_for(0.999, 4)
+    assert near.runs_for(0.99, 1) < near.runs_for(0.99, 4) < near.runs_for(0.998, 4)
+    assert 0.998 < near.signature_recall() < 1 and (1 - (1 - near.survival(4)) ** near.runs_for(0.99)) * near.signature_recall() >= 0.99
+    with pytest.raises(ValueError):
+        near.runs_for(0.9999)
     miss = np.mean([not near.sampled(s) for s in range(1, 3000)])
     assert abs(miss - math.exp(-1 / near.SIMILARITY)) < 0.03
     sets = near.shingles("a b c d e f g"), near.shingles("b c d e f g")
@@ -588,7 +822,9 @@ def test_recall_plan():
 
 def test_sharding(docs, odd, none):
     for df in (docs, odd):
-        rows = sharding.shard(df.select("doc_id", "text"), 6, rows_a_bucket=10).collect()
+        rows = sharding.shard(df, 6, rows_a_bucket=10)
+        assert [c for c in rows.columns if c not in sharding.MADE] == [c for c in df.columns if c not in (*sharding.MADE, "text")]  # group and row too
+        rows = rows.collect()
         assert len(rows) == df.count()
         by = collections.defaultdict(list)
         for r in rows:
@@ -607,6 +843,48 @@ def test_propagation_lowers_the_cut(spark):
     assert sharding.cut_share(state) > 0.8 and sharding.cut_share(moved) < 0.15
 
 
+def test_propagation_equals_a_plain_one(spark):
+    """The rounds on dictionaries, with the chances that Spark draws."""
+    rng = random.Random(13)
+    rows = [(i, rng.choice([i, 1000 + i // 5, 2000 + i % 3]), rng.randrange(8, 60)) for i in range(600)]
+    df = spark.createDataFrame(rows, "row long, `group` long, size long")
+    draws = {r.row: r for r in df.select("row", F.pmod(F.xxhash64("row"), F.lit(6)).cast("int").alias("shard"), *[sharding.chance(F.col("row"), i).alias(f"c{i}") for i in range(3)]).collect()}
+    tie = {(r.group, r.shard): r.tie for r in df.select("group").distinct().crossJoin(spark.range(6).select(F.col("id").cast("int").alias("shard"))).select("group", "shard", F.xxhash64("group", "shard").alias("tie")).collect()}
+    state = spark.createDataFrame([(i, g, x, draws[i].shard) for i, g, x in rows], "row long, `group` long, size long, shard int")
+    at = {i: draws[i].shard for i, _, _ in rows}
+    for k in range(3):
+        cells = collections.Counter((g, at[i]) for i, g, _ in rows)
+        members = collections.Counter(g for _, g, _ in rows)
+        to = {g: max((n, tie[g, s], s) for (h, s), n in cells.items() if h == g)[2] for g in members if members[g] > 1}
+        flow, linked = collections.defaultdict(float), [0.0] * 6
+        for i, g, x in rows:
+            if g in to:
+                linked[at[i]] += x
+                if to[g] != at[i]:
+                    flow[at[i], to[g]] += x
+        quota = sharding.quotas(dict(flow), linked, 6, 0.05, sum(x for *_, x in rows))
+        at = {i: to[g] if g in to and to[g] != at[i] and draws[i][f"c{k}"] < quota[at[i], to[g]] else at[i] for i, g, _ in rows}
+    assert {r.row: r.shard for r in sharding.propagate(state, 6, 3).collect()} == at
+
+
+def test_sharding_by_sql(spark, sf):
+    """What the law asks of op10's result, by SQL on it and on the documents."""
+    import duckdb
+
+    got = sharding.op10(spark, sf).toPandas()
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").toPandas()
+    con = duckdb.connect()
+    con.register("got", got), con.register("docs", docs)
+    one = con.sql("""
+        WITH s AS (SELECT shard, sum(size) AS bytes, count(*) AS n, min(slot) AS lo, max(slot) AS hi, count(DISTINCT slot) AS slots FROM got GROUP BY shard)
+        SELECT (SELECT count(*) FROM s), (SELECT max(bytes) - min(bytes) FROM s), (SELECT bool_and(lo = 0 AND hi = n - 1 AND slots = n) FROM s),
+               (SELECT bool_and(g.size = strlen(coalesce(d.text, '')) + 8) FROM got g JOIN docs d USING (doc_id)), (SELECT count(*) FROM got JOIN docs USING (doc_id)),
+               (SELECT max(size) FROM got), (SELECT bool_and(law = 'bytes' AND grown_shard IS NULL) FROM got)""").fetchone()
+    assert one[0] == 24 and one[1] <= 2 * one[5] and one[2] and one[3] and one[4] == len(docs) and one[6]
+    crc = {r.doc_id: zlib.crc32((r.text or "").encode()) for r in docs.itertuples()}
+    assert all(crc[r.doc_id] == r.text_crc32 for r in got.itertuples())
+
+
 def test_sharding_of_a_hot_group(spark):
     texts = [(i, "the same text for a third" if i % 3 == 0 else f"text {i} {'x' * (i % 7)}") for i in range(3000)]
     rows = sharding.shard(spark.createDataFrame(texts, "doc_id long, text string"), 8, rows_a_bucket=40).collect()

@@ -56,3 +56,30 @@ def test_many_copies_leave_one(spark, sf):
     got = {r.doc_id: r.text for r in P.jaccard_join(spark, P.line_dedup(spark, docs, sf), sf).collect()}
     want = {i: t.split("\n")[1] for i, t in rows if i < 12}
     assert got == want | {100: text, 200: " \n", 202: None, 203: None}
+
+
+def test_stages_on_odd_rows(spark, sf):
+    """Null in any column, empty and very long texts, repeated rows, extra columns and empty tables."""
+    base = [(r.doc_id, r.text, r.lang, r.source, r.n_chars) for r in spark.read.parquet(f"{sf}/documents.parquet").limit(60).collect()]
+    text = base[0][1]
+    rows = base + [(900, None, None, None, None), (None, text, None, None, None), (901, "", "en", "", 0), (902, " \n\t", "en", "a", 3), (903, "12 !!", None, "b", 5), (904, "word " * 50_000 + text, "en", "a", None), base[0], base[0]]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").withColumn("size", F.lit("x")).withColumn("row", F.lit(1))
+    for _, stage in P.STAGES:
+        assert stage(spark, docs.limit(0), sf).count() == 0
+    left = {name: stage(spark, docs, sf).collect() for name, stage in P.STAGES}
+    ids = {name: collections.Counter(r.doc_id for r in x) for name, x in left.items()}
+    assert not {900, 901, 902, 903} & set(ids["language_id"]) and ids["language_id"][base[0][0]] == 3 and ids["language_id"][904] == 1
+    assert ids["line_dedup"] == collections.Counter(r[0] for r in rows)
+    assert next(r for r in left["line_dedup"] if r.doc_id == 900).text is None
+    assert ids["jaccard_join"][base[0][0]] == 1 and ids["jaccard_join"][None] == 0 and ids["jaccard_join"][900] == 1
+    assert all(n <= 2 * sum(r[0] == i for r in rows) for i, n in ids["mix_sources"].items())
+    assert ids["byte_bpe"] == ids["line_dedup"] and all(r.round_trip for r in left["byte_bpe"])
+
+
+def test_run_leaves_one_table(spark, sf):
+    """Of the tables that a run writes only that which its result reads stays."""
+    from octmat.sources import shared
+
+    before = shared.count_written(spark)
+    got = P.run(spark, sf)
+    assert shared.count_written(spark) == before + 1 and got.count() > 0
