@@ -51,8 +51,11 @@ def quotas(flow: dict[tuple[int, int], float], linked: list[float], shards: int,
     return out
 
 
-def propagate(state: DataFrame, shards: int, rounds: int = 4, slack: float = SLACK) -> DataFrame:
-    """(row, group, size, shard) after ``rounds`` of moves towards the shard that holds most of the group, or when no document wants to move."""
+def propagate(state: DataFrame, shards: int, rounds: int = 4, slack: float = SLACK, total: float | None = None) -> DataFrame:
+    """``state`` (row, group, size, shard and any others) after ``rounds`` of moves towards the shard that holds most of the group, or when no document wants to move.
+
+    ``total`` is all documents' bytes where ``state`` has linked ones only.
+    """
     for i in range(rounds):
         cells = state.groupBy("group", "shard").agg(F.count(F.lit(1)).alias("n"))
         linked = cells.groupBy("group").agg(F.sum("n").alias("all"), F.max(F.struct("n", F.xxhash64("group", "shard").alias("tie"), "shard")).alias("most"))
@@ -62,7 +65,7 @@ def propagate(state: DataFrame, shards: int, rounds: int = 4, slack: float = SLA
         flow = {(r.shard, r.to): r.bytes for r in found if r.to not in (None, r.shard)}
         if not flow:
             return moves.drop("to")
-        total = sum(r.bytes for r in found)
+        total = sum(r.bytes for r in found) if total is None else total
         linked_bytes = [sum(r.bytes for r in found if r.shard == s and r.to is not None) for s in range(shards)]
         quota = quotas(flow, linked_bytes, shards, slack, total)
         chances = F.create_map(*[x for (a, b), q in quota.items() for x in (F.lit(a * shards + b), F.lit(float(q)))])
@@ -72,18 +75,22 @@ def propagate(state: DataFrame, shards: int, rounds: int = 4, slack: float = SLA
 
 
 def even_out(state: DataFrame, shards: int, rounds: int = 6, rows_a_bucket: int = ROWS_A_BUCKET) -> DataFrame:
-    """Moves bytes above a shard's share to shards below theirs; what is over lies on a line that the gaps of the others divide."""
+    """Moves bytes above a shard's share to shards below theirs; what is over lies on a line that the gaps of the others divide.
+
+    ``state`` is (row, group, size, shard, many); ``many`` is how many documents the group has.
+    """
     for i in range(rounds):
         state = written(state, "shards")
-        loads = {r.shard: int(r.bytes) for r in state.groupBy("shard").agg(F.sum("size").alias("bytes")).collect()}
-        total, n = sum(loads.values()), state.count()
+        loads, n = {}, 0
+        for r in state.groupBy("shard").agg(F.sum("size").alias("bytes"), F.count(F.lit(1)).alias("n")).collect():  # a row a shard
+            loads[r.shard], n = int(r.bytes), n + r.n
+        total = sum(loads.values())
         share = total / shards
         over = {s: loads.get(s, 0) - share for s in range(shards)}
         if not n or max(over.values()) < 1 or i and max(map(abs, over.values())) <= share * 1e-4:
             break
         above = F.create_map(*[x for s, v in over.items() for x in (F.lit(s), F.lit(float(max(0.0, v))))])[F.col("shard")]
-        alone = state.join(state.groupBy("group").agg(F.count(F.lit(1)).alias("many")), "group").withColumn("linked", (F.col("many") > 1).cast("int"))
-        pool = alone.withColumn("above", above).where((F.col("above") >= 1) & (F.col("size") <= F.col("above")))
+        pool = state.withColumns({"linked": (F.col("many") > 1).cast("int"), "above": above}).where((F.col("above") >= 1) & (F.col("size") <= F.col("above")))
         per = max(1, n // shards // rows_a_bucket)
         pool = pool.withColumn("b", F.floor(chance(F.col("group"), "b", i) * per).cast("long"))
         # a group too large for a task is dealt by row
@@ -117,7 +124,10 @@ def shard(docs: DataFrame, shards: int = 24, rounds: int = 4, rows_a_bucket: int
     rows = docs.select(doc.alias("doc"), (F.octet_length(text).cast("long") + 8).alias("size"), F.crc32(F.encode(text, "UTF-8")).alias("text_crc32"), F.xxhash64(F.col("text").isNull(), F.sha2(text, 256)).alias("group"))
     rows = written(rows.withColumn("row", F.monotonically_increasing_id()), "rows")
     state = rows.select("row", "group", "size", F.floor(chance(F.col("row"), "start") * shards).cast("int").alias("shard"))
-    state = even_out(propagate(state, shards, rounds), shards, rows_a_bucket=rows_a_bucket)
+    state = written(state.join(rows.groupBy("group").agg(F.count(F.lit(1)).alias("many")), "group"), "start")
+    total = state.agg(F.sum("size")).first()[0]
+    linked = propagate(state.where("many > 1"), shards, rounds, total=float(total or 0))  # the others have nowhere to go yet
+    state = even_out(state.where("many = 1").unionByName(linked), shards, rows_a_bucket=rows_a_bucket)
     state = written(state.select("row", "shard"), "placed")
     per = max(1, state.count() // shards // rows_a_bucket)
     state = state.withColumn("b", F.floor(chance(F.col("row"), "slot") * per).cast("long")).withColumn("one", F.lit(1).cast("long"))

@@ -839,7 +839,7 @@ def test_sharding(docs, odd, none):
 
 def test_propagation_lowers_the_cut(spark):
     state = spark.range(4000).select(F.col("id").alias("row"), F.floor(F.col("id") / 3).cast("long").alias("group"), F.lit(10).cast("long").alias("size"), F.pmod(F.xxhash64("id"), F.lit(8)).cast("int").alias("shard"))
-    moved = sharding.even_out(sharding.propagate(state, 8), 8)
+    moved = sharding.even_out(sharding.propagate(state, 8).withColumn("many", F.lit(3)), 8)
     assert sharding.cut_share(state) > 0.8 and sharding.cut_share(moved) < 0.15
 
 
@@ -865,6 +865,11 @@ def test_propagation_equals_a_plain_one(spark):
         quota = sharding.quotas(dict(flow), linked, 6, 0.05, sum(x for *_, x in rows))
         at = {i: to[g] if g in to and to[g] != at[i] and draws[i][f"c{k}"] < quota[at[i], to[g]] else at[i] for i, g, _ in rows}
     assert {r.row: r.shard for r in sharding.propagate(state, 6, 3).collect()} == at
+    # linked documents alone move alike
+    many = collections.Counter(g for _, g, _ in rows)
+    some = state.where(F.col("group").isin([g for g in many if many[g] > 1]))
+    got = {r.row: r.shard for r in sharding.propagate(some, 6, 3, total=float(sum(x for *_, x in rows))).collect()}
+    assert got == {i: at[i] for i, g, _ in rows if many[g] > 1}
 
 
 def test_sharding_by_sql(spark, sf):
