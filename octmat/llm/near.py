@@ -36,6 +36,8 @@ TILE_SHINGLES = 4_000_000
 #: Standard errors of an estimate by signatures that a candidate may lie below the threshold.
 SLACK = 3.0
 STEP = 256
+#: Rows (some 100 bytes each) up to which what is joined with all texts, or with all sets of shingles, is broadcast; beyond it both sides are shuffled.
+MOST_BROADCAST = 500_000
 
 _RNG = np.random.default_rng(5)
 ODD = _RNG.integers(1, 1 << 63, TOKENS, dtype=np.uint64) | np.uint64(1)
@@ -302,6 +304,10 @@ def _check(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"rep": rep, "n": linked @ pdf["copies"].to_numpy(), "a": rep, "b": to})
 
 
+def small(df: DataFrame, rows: int) -> DataFrame:
+    return F.broadcast(df) if rows <= MOST_BROADCAST else df
+
+
 def classed(docs: DataFrame, recall: float) -> tuple[DataFrame, DataFrame]:
     """The rows of ``docs`` as ``shingled`` gives them, and (key, root, class, n) of each key: its class, the least doc_id there, and the number of links.
 
@@ -332,10 +338,12 @@ def classed(docs: DataFrame, recall: float) -> tuple[DataFrame, DataFrame]:
             yield out.filter(keep)
 
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), mark().alias("its"), "text")
-    texts = texts.join(members.select("rep", "key", "doc", "mark"), F.col("id").eqNullSafe(F.col("doc")) & (F.col("its") == F.col("mark")))
+    blocks = F.greatest(F.col("size") / TILE, F.col("weight") / TILE_SHINGLES)
+    n_members, n_tiles = members.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.greatest(F.ceil(blocks), F.lit(1))), F.lit(0))).first()
+    texts = texts.join(small(members.select("rep", "key", "doc", "mark"), n_members), F.col("id").eqNullSafe(F.col("doc")) & (F.col("its") == F.col("mark")))
     whole = texts.select("text", "key", "rep").mapInArrow(whole_sets, "rep long, shingles binary")
-    tiles = tiled(members.select("root", "rep", "copies", "size", "weight"), F.greatest(F.col("size") / TILE, F.col("weight") / TILE_SHINGLES))
-    tiles = tiles.select("root", "rep", "copies", "b", "i", "j").join(whole, "rep")
+    tiles = tiled(members.select("root", "rep", "copies", "size", "weight"), blocks).select("root", "rep", "copies", "b", "i", "j")
+    tiles = whole.join(small(tiles, n_tiles), "rep")
     checked = written(tiles.groupBy("root", "i", "j").applyInPandas(_check, "rep long, n long, a long, b long"), "checked")
     links = checked.groupBy("rep").agg(F.sum("n").alias("links"))
     roots = components(checked.select("a", "b"))
@@ -385,12 +393,12 @@ def dedup(docs: DataFrame, recall: float = TARGET_RECALL) -> DataFrame:
     blank = blank.join(least, "mark").where("n > 1 or not doc_id <=> head").select("doc_id", "mark", F.expr("doc_id <=> head").alias("once"))
     said = written(gone.distinct().unionByName(twins).unionByName(blank).select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.col("once").alias("__once")), "said")
     mine = F.col("doc_id").cast("long").eqNullSafe(F.col("__id")) & (mark() == F.col("__mark"))
-    out = docs.join(said.drop("__once"), mine, "left_anti")
+    out = docs.join(small(said.drop("__once"), said.count()), mine, "left_anti")
     again = said.where("__once")
     if again.isEmpty():
         return out
     whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    kept = docs.join(again, mine).groupBy("__id", "__mark").agg(F.min_by(whole, F.to_json(whole)).alias("__row"))
+    kept = docs.join(small(again, again.count()), mine).groupBy("__id", "__mark").agg(F.min_by(whole, F.to_json(whole)).alias("__row"))
     return out.unionByName(kept.select("__row.*"))
 
 
