@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 import numpy as np
@@ -65,11 +66,24 @@ def lookup_ancestors(points: DataFrame, store: DataFrame, depth: int, levels: li
     return up.join(octants, (F.col("a.z") == F.col("oz")) & (F.col("a.level") == F.col("ol"))).select(*points.columns, "ol", *PROPS).withColumnRenamed("ol", "level")
 
 
-def lookup_asof(points: DataFrame, store: DataFrame, depth: int, prefix_level: int = 1) -> DataFrame:
+#: Octants that a task searches in order, and octants that share a bin.
+ROWS_A_PREFIX = 100
+ROWS_A_BIN = 8
+
+
+def _prefix(store: DataFrame, depth: int, rows: int, level: int | None) -> int:
+    from octmat.operators.store import prefix_for
+
+    return prefix_for(store.count(), depth, rows) if level is None else level
+
+
+def lookup_asof(points: DataFrame, store: DataFrame, depth: int, prefix_level: int | None = None) -> DataFrame:
     """The greatest octant not behind the point, as a search in an ordered index: one sort of both sides by prefix.
 
-    Octants above the prefix stand in each of their prefixes; rows that contain no point are dropped at the end.
+    The prefix's level follows the store's size, which is counted where no level is given (a written store has the count in its files). Octants above the prefix
+    stand in each of their prefixes; rows that contain no point are dropped at the end.
     """
+    prefix_level = _prefix(store, depth, ROWS_A_PREFIX, prefix_level)
     up = 3 * (depth - prefix_level)
     one = 1 << up
     octants = store.select("z", "level", zcode.z_end(F.col("z"), F.col("level"), depth).alias("end"), *PROPS)
@@ -82,16 +96,17 @@ def lookup_asof(points: DataFrame, store: DataFrame, depth: int, prefix_level: i
     return found.where(F.col("at") < F.col("hit.end")).select(*points.columns, "hit.level", *[f"hit.{p}" for p in PROPS])
 
 
-def lookup_interval(points: DataFrame, store: DataFrame, depth: int, prefix_level: int = 2) -> DataFrame:
-    """A range join by bins: equality on the prefix, then the interval."""
+def lookup_interval(points: DataFrame, store: DataFrame, depth: int, prefix_level: int | None = None) -> DataFrame:
+    """A range join by bins: equality on the prefix, whose level follows the store's size, then the interval."""
+    prefix_level = _prefix(store, depth, ROWS_A_BIN, prefix_level)
     up = 3 * (depth - prefix_level)
     octants = store.select(F.col("z").alias("oz"), "level", zcode.z_end(F.col("z"), F.col("level"), depth).alias("end"), *PROPS)
     octants = octants.withColumn("bin", F.explode(F.sequence(F.shiftright("oz", up), F.shiftright(F.col("end") - 1, up))))
     return points.join(octants, (F.shiftright("z", up) == F.col("bin")) & (F.col("z") >= F.col("oz")) & (F.col("z") < F.col("end"))).select(*points.columns, "level", *PROPS)
 
 
-def lookup_broadcast(points: DataFrame, store: DataFrame, depth: int, most: int = MOST_BROADCAST) -> DataFrame:
-    """A sorted index in every task, if the store has at most ``most`` octants; beyond it the search by prefix."""
+def lookup_broadcast(points: DataFrame, store: DataFrame, depth: int, most: int = MOST_BROADCAST, timed: bool = False) -> DataFrame:
+    """A sorted index in every task, if the store has at most ``most`` octants; beyond it the search by prefix. ``timed`` adds ``store_s``, the seconds of an answer in its batch."""
     if store.limit(most + 1).count() > most:
         return lookup_asof(points, store, depth)
     rows = store.select("z", "level", *PROPS).toPandas().sort_values("z")
@@ -103,19 +118,26 @@ def lookup_broadcast(points: DataFrame, store: DataFrame, depth: int, most: int
         z, level, *values = sent.value
         end = z + (1 << 3 * (depth - level.astype(np.int64)))
         for f in frames:
+            began = time.perf_counter()
             q = f["z"].to_numpy()
             at = np.searchsorted(z, q, side="right") - 1
             ok = (at >= 0) & (q < end[at])
             out = f[ok].reset_index(drop=True)
-            yield pd.concat([out, pd.DataFrame({"level": level[at[ok]], **{p: v[at[ok]] for p, v in zip(PROPS, values, strict=True)}})], axis=1)
+            found = pd.DataFrame({"level": level[at[ok]], **{p: v[at[ok]] for p, v in zip(PROPS, values, strict=True)}})
+            if timed:
+                found["store_s"] = (time.perf_counter() - began) / max(1, len(q))
+            yield pd.concat([out, found], axis=1)
 
-    schema = T.StructType([*points.schema.fields, T.StructField("level", T.IntegerType()), *[T.StructField(p, T.DoubleType()) for p in PROPS]])
+    doubles = [*PROPS, "store_s"] if timed else PROPS
+    schema = T.StructType([*points.schema.fields, T.StructField("level", T.IntegerType()), *[T.StructField(p, T.DoubleType()) for p in doubles]])
     return points.mapInPandas(run, schema)
 
 
 STRATEGIES = {"ancestors": lookup_ancestors, "asof": lookup_asof, "interval": lookup_interval, "broadcast": lookup_broadcast}
 
 
-def search(points: DataFrame, store: DataFrame, depth: int, strategy: str = "ancestors") -> DataFrame:
-    """Each point with the level and values of the octant that contains it; points outside the store are left out."""
+def search(points: DataFrame, store: DataFrame, depth: int, strategy: str = "ancestors", levels: list[int] | None = None) -> DataFrame:
+    """Each point with the level and values of the octant that contains it; points outside the store are left out. ``levels`` are those that the store has, if known."""
+    if strategy == "ancestors":
+        return lookup_ancestors(points, store, depth, levels)
     return STRATEGIES[strategy](points, store, depth)

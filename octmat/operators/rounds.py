@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -93,20 +93,20 @@ def build_rounds(samples: DataFrame, th: Thresholds, depth: int, stop_level: int
     if combiner:
         rows = local_round(rows, th, depth, dims)
     if retire:
-        return _build_retiring(rows, th, depth, stop_level, dims, literal, value, cut)
+        return _build_retiring(rows, th, depth, stop_level, dims, literal, value)
     for _ in range(depth - stop_level):
         rows = cut(_round(rows, th, depth, dims, stop_level, literal, value))
     return rows.select("z", "level", *PROPS)
 
 
-def _build_retiring(rows, th, depth, stop_level, dims, literal, value, cut):
-    done, rest = None, rows
+def _build_retiring(rows, th, depth, stop_level, dims, literal, value):
+    """Each round writes what has failed apart, in a directory that no later round reads."""
+    done, rest = [], rows
     for level in range(depth, stop_level, -1):
-        now = cut(_round(rest, th, depth, dims, stop_level, literal, value))
-        out = now.where(F.col("level") == level)  # what stays at this level has failed; coarser rows go on
-        done = out if done is None else done.unionByName(out)
-        rest = now.where(F.col("level") < level)
-    return (rest if done is None else done.unionByName(rest)).select("z", "level", *PROPS)
+        now = written(_round(rest, th, depth, dims, stop_level, literal, value).withColumn("stays", F.col("level") == level), "round", "stays")
+        done.append(now.where("stays").drop("stays"))
+        rest = now.where("not stays").drop("stays")
+    return reduce(DataFrame.unionByName, done, rest).select("z", "level", *PROPS)
 
 
 def build_grid(samples: DataFrame) -> DataFrame:

@@ -89,34 +89,47 @@ def loosen(octants: DataFrame, th: Thresholds, depth: int) -> DataFrame:
     return ops.recoalesce(octants, th, depth)
 
 
+def coarsen(octants: DataFrame, have: int, want: int) -> DataFrame:
+    """A store of depth ``have`` as one of the lesser depth ``want``: finer octants as means, and places in its units."""
+    merged, _ = downsample(octants, want, have)
+    return merged.withColumn("z", F.shiftright("z", 3 * (have - want)))
+
+
 def provide(catalog: list[Handle], want: Request, build) -> Handle:
-    """A matching store, else one derived from the catalog, else ``build(want)``."""
+    """A matching store, else one derived from the catalog, else ``build(want)``.
+
+    A store serves that is of the same model, covers the box and has thresholds as tight. A deeper one serves too: its finest octants are averaged to the wanted
+    depth and merged again, so it is not exact: fresh samples of that depth are the model's values at corners.
+    """
     for h in catalog:
         if h.request == want:
             return Handle(h.octants, want, h.exact, "reused", h.meta)
-    for h in catalog:
+    for h in sorted(catalog, key=lambda h: h.request.depth):
         have = h.request
-        inside = all(a <= b for a, b in zip(have.lo, want.lo, strict=True)) and all(a >= b for a, b in zip(have.end(), want.end(), strict=True))
-        if have.model == want.model and have.depth == want.depth and inside and have.thresholds.tighter(want.thresholds):
-            octants, exact = h.octants, h.exact
-            if have.thresholds != want.thresholds:
+        by = 1 << max(0, have.depth - want.depth)
+        lo, hi = tuple(x * by for x in want.lo), tuple(x * by for x in want.end())
+        inside = all(a <= b for a, b in zip(have.lo, lo, strict=True)) and all(a >= b for a, b in zip(have.end(), hi, strict=True))
+        if have.model == want.model and have.depth >= want.depth and inside and have.thresholds.tighter(want.thresholds):
+            octants, exact = h.octants, h.exact and have.depth == want.depth
+            if have.depth > want.depth:
+                octants = coarsen(octants, have.depth, want.depth)
+            if have.thresholds != want.thresholds or have.depth > want.depth:
                 octants = loosen(octants, want.thresholds, want.depth)
-            if (have.lo, have.end()) != (want.lo, want.end()):
+            if (have.lo, have.end()) != (lo, hi):
                 octants, fits = crop(octants, want.lo, want.end(), want.depth)
                 exact &= fits
             return Handle(octants, want, exact, "derived", {})
     return Handle(build(want), want, True, "built", {})
 
 
-def describe(name: str, handle: Handle, samples: DataFrame | None = None) -> DataFrame:
-    """The catalog row of a store: request, thresholds, error rates and levels."""
+def describe(name: str, handle: Handle, measured: DataFrame | None = None) -> DataFrame:
+    """The catalog row of a store: request, thresholds, levels, and the error rates of ``measured``, the row of ``accuracy.errors`` or ``local.build_errors``."""
     r = handle.request
     spark = handle.octants.sparkSession
     levels = accuracy.histogram(handle.octants).agg(F.sort_array(F.collect_list(F.struct("level", "n"))).alias("levels"))
     th = F.create_map(*[x for p in PROPS for x in (F.lit(p), F.lit(r.thresholds.of(p)))])
     row = levels.select(F.lit(name).alias("name"), F.struct(F.array(*map(F.lit, r.lo)).alias("lo"), F.array(*map(F.lit, r.end())).alias("hi")).alias("region"), F.lit(r.depth).alias("depth"), th.alias("thresholds"), "levels", F.lit(handle.exact).alias("exact"), F.lit(handle.how).alias("how"))
     none = spark.range(1).select(*[F.lit(None).cast("double").alias(f"{m}_{p}") for m in ("snr", "psnr") for p in PROPS])
-    err = accuracy.errors(samples, handle.octants, r.depth) if samples is not None else none
-    both = row.crossJoin(F.broadcast(err))  # one row each
+    both = row.crossJoin(F.broadcast(none if measured is None else measured))  # one row each
     maps = [F.create_map(*[x for p in PROPS for x in (F.lit(p), F.col(f"{m}_{p}"))]).alias(m) for m in ("snr", "psnr")]
     return both.select("name", "region", "depth", "thresholds", *maps, "levels", "exact", "how")

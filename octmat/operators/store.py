@@ -8,8 +8,10 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from octmat.functions import zcode
+from octmat.functions.prefix import prefix_sum
 from octmat.functions.threshold import PROPS, Thresholds
 from octmat.operators.rounds import build_rounds
+from octmat.sources.shared import written
 
 COLUMNS = ("z", "level", *PROPS)
 
@@ -18,15 +20,34 @@ def coded(octants: DataFrame, depth: int) -> DataFrame:
     return octants.withColumn("code", zcode.encode(F.col("z"), F.col("level"), depth))
 
 
-def write_store(octants: DataFrame, path: str, depth: int, prefix_level: int = 1, files: int | None = None, rows_a_file: int = 4_000_000, mode: str = "overwrite", **meta) -> None:
-    """Sorted by code within files and files in Z-order; a directory for each octant of ``prefix_level``. Metadata stands beside it as JSON."""
+def prefix_for(rows: int, depth: int, rows_a_prefix: int) -> int:
+    """The least level whose octants hold about ``rows_a_prefix`` of so many rows each; 1 at least."""
+    level = 1
+    while level < depth and rows > rows_a_prefix * 8**level:
+        level += 1
+    return level
+
+
+#: Directories of a store at most: those of level 4.
+MOST_PREFIX = 4
+
+
+def write_store(octants: DataFrame, path: str, depth: int, prefix_level: int | None = None, files: int | None = None, rows_a_file: int = 4_000_000, mode: str = "overwrite", **meta) -> dict:
+    """Sorted by code within files and files in Z-order; a directory for each octant of ``prefix_level``, by default as many as files are wanted. Gives the metadata, which stands beside the store as JSON.
+
+    The octants are written as they come before anything is asked of them: the counts of levels and the ranges of files are taken from that table, so what makes them runs once.
+    """
+    spark = octants.sparkSession
+    octants = written(octants.select(*COLUMNS), "octants")
+    levels = {str(r.level): r.n for r in octants.groupBy("level").agg(F.count(F.lit(1)).alias("n")).collect()}  # at most depth + 1 rows
+    total = sum(levels.values())
+    prefix_level = min(depth, MOST_PREFIX, prefix_for(total, depth, rows_a_file)) if prefix_level is None else prefix_level
     df = coded(octants, depth).withColumn("zprefix", F.shiftright("z", 3 * (depth - prefix_level)))
     df = df.repartitionByRange(files, "z") if files else df.repartitionByRange("z")
     df.sortWithinPartitions("code").write.mode(mode).option("maxRecordsPerFile", rows_a_file).partitionBy("zprefix").parquet(path)
-    levels = {str(r.level): r.n for r in octants.groupBy("level").agg(F.count(F.lit(1)).alias("n")).collect()}  # at most depth + 1 rows
-    spark = octants.sparkSession
-    note = json.dumps({"depth": depth, "prefix_level": prefix_level, "levels": levels, **meta}, sort_keys=True)
-    spark.createDataFrame([(note,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}.meta")
+    note = {"depth": depth, "prefix_level": prefix_level, "levels": levels, **meta}
+    spark.createDataFrame([(json.dumps(note, sort_keys=True),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}.meta")
+    return note
 
 
 def read_meta(spark: SparkSession, path: str) -> dict:
@@ -99,22 +120,30 @@ def recoalesce(store: DataFrame, th: Thresholds, depth: int, dims: int = 3) -> D
     return build_rounds(store.select(F.lit(0).cast("long").alias("sub"), *COLUMNS), th, depth, dims=dims, retire=True)
 
 
-def validate(store: DataFrame, depth: int, dims: int = 3, block_level: int = 1) -> DataFrame:
-    """One row: octants, overlaps, cells covered, and whether they cover the root and lie on their grid.
+#: Octants of a block that one task puts in order.
+ROWS_A_BLOCK = 1_000_000
+
+
+def validate(store: DataFrame, depth: int, dims: int = 3, block_level: int | None = None) -> DataFrame:
+    """One row: octants, overlaps, cells covered, and whether they cover the root, without overlaps, and lie on their grid.
 
-    Overlaps are sought within the octants of ``block_level``, each by itself; larger octants are counted against the
-    blocks by their volume.
+    An octant overlaps if some octant before it in Z-order (by z, then level) ends behind its begin. That is the running maximum of ends: along each block of
+    ``block_level`` (by default one for each million octants) by itself, and over the blocks by their greatest ends, one row each.
     """
+    if block_level is None:
+        block_level = min(depth, prefix_for(store.count(), depth, ROWS_A_BLOCK))
     end = zcode.z_end(F.col("z"), F.col("level"), depth, dims)
     rows = store.select("z", "level", end.alias("end"), F.shiftright("z", dims * (depth - block_level)).alias("block"))
-    w = Window.partitionBy("block").orderBy("z", "level")
-    seen = rows.withColumn("next", F.lead("z").over(w))
-    volume = F.sum(F.col("end") - F.col("z"))
+    before = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
+    blocks = rows.groupBy("block").agg(F.max("end").alias("reached")).select("block", F.max("reached").over(before).alias("carried"))
+    here = Window.partitionBy("block").orderBy("z", "level").rowsBetween(Window.unboundedPreceding, -1)
+    seen = rows.join(blocks, "block").withColumn("reached", F.greatest("carried", F.max("end").over(here)))
+    volume, overlaps = F.sum(F.col("end") - F.col("z")), F.coalesce(F.sum((F.col("reached") > F.col("z")).cast("int")), F.lit(0)).cast("long")
     return seen.agg(
         F.count(F.lit(1)).alias("octants"),
-        F.sum(F.when(F.col("next") < F.col("end"), 1).otherwise(0)).cast("long").alias("overlaps"),
+        overlaps.alias("overlaps"),
         volume.cast("long").alias("covered"),
-        F.coalesce(volume == 1 << dims * depth, F.lit(False)).alias("covers"),
+        F.coalesce((volume == 1 << dims * depth) & (overlaps == 0), F.lit(False)).alias("covers"),
         F.coalesce(F.bool_and(zcode.clear_below(F.col("z"), F.col("level"), depth, dims) == F.col("z")), F.lit(True)).alias("aligned"),
     )
 
@@ -122,12 +151,13 @@ def validate(store: DataFrame, depth: int, dims: int = 3, block_level: int = 1)
 def box(store: DataFrame, lo: tuple[int, int, int], hi: tuple[int, int, int], depth: int) -> DataFrame:
     """Octants that meet the box [lo, hi) of cells: a range of z for pruning, then the exact test.
 
-    The z of a cell grows with each coordinate, so every octant of the box ends behind the z of its first corner and
-    begins no later than that of its last.
+    The z of a cell grows with each coordinate, so an octant of the box begins no later than its last cell, and either no earlier than its first or around that one:
+    at one of the corners of its ancestors. Both are plain tests of z, which a scan can push down.
     """
     first = _z(lo, depth)
     last = _z(tuple(x - 1 for x in hi), depth)
-    bounds = (F.col("z") <= last) & (zcode.z_end(F.col("z"), F.col("level"), depth) > first)
+    corners = sorted({first >> 3 * up << 3 * up for up in range(depth + 1)})
+    bounds = (F.col("z") <= last) & ((F.col("z") >= first) | F.col("z").isin(corners))
     edge = zcode.edge_cells(F.col("level"), depth)
     inside = None
     for c, a, b in zip(zcode.coordinates(F.col("z")), lo, hi, strict=True):
@@ -169,8 +199,10 @@ def segment(store: DataFrame, condition: Column) -> DataFrame:
 
 
 def traverse(store: DataFrame, depth: int) -> DataFrame:
-    """Every octant in pre-order with its place in the walk, ranges sorted where they are read."""
-    return coded(store.select(*COLUMNS), depth).repartitionByRange("code").sortWithinPartitions("code")
+    """Every octant in pre-order with its place in the walk, from 0: ranges of codes are numbered where they are read, behind the sizes of those before."""
+    dealt = coded(store.select(*COLUMNS), depth).repartitionByRange("code").withColumns({"range": F.spark_partition_id().cast("long"), "one": F.lit(1).cast("long"), "all": F.lit(0)})
+    walk = prefix_sum(written(dealt, "walk"), ["all"], ["range"], [F.col("code")], "one", "place")
+    return walk.withColumn("place", F.col("place") - 1).drop("range", "one", "all")
 
 
 def warm(store: DataFrame) -> DataFrame:

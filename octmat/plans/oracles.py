@@ -86,12 +86,12 @@ def covering(points: str, store: str = "oct", depth: int = D) -> str:
     return f"{points} q JOIN {store} o ON q.z >= o.z AND q.z < o.z + (1 << (3 * ({depth} - o.level)))"
 
 
-def measures(samples: str, store: str, depth: int = D) -> str:
-    """Decibels of each property; samples have z."""
+def measures(samples: str, store: str, depth: int = D, weight: str = "1") -> str:
+    """Decibels of each property; samples have z. ``weight`` is an expression of a sample q."""
     cols = []
     for p in PROPS:
-        e = f"nullif(sum((o.{p} - q.{p}) * (o.{p} - q.{p})) / count(*), 0)"
-        cols += [f"round(coalesce(sum((o.{p} - q.{p}) * (o.{p} - q.{p})) / count(*), 0), 6) AS mse_{p}", f"round(10 * log10(sum(q.{p} * q.{p}) / count(*) / {e}), 6) AS snr_{p}", f"round(10 * log10(max(q.{p} * q.{p}) / {e}), 6) AS psnr_{p}"]
+        e = f"sum({weight} * (o.{p} - q.{p}) * (o.{p} - q.{p})) / sum({weight})"
+        cols += [f"round(coalesce({e}, 0), 6) AS mse_{p}", f"round(10 * log10(sum({weight} * q.{p} * q.{p}) / sum({weight}) / nullif({e}, 0)), 6) AS snr_{p}", f"round(10 * log10(max(q.{p} * q.{p}) / nullif({e}, 0)), 6) AS psnr_{p}"]
     return f"SELECT count(*) AS samples, {', '.join(cols)} FROM {covering(samples, store, depth)}"
 
 

@@ -13,8 +13,8 @@ from octmat.functions.threshold import FACTORS, PROPS, Thresholds
 from octmat.operators import accuracy, local, lookup, rounds, service, stack, store
 from octmat.plans import oracles as sql
 from octmat.plans.oracles import OCT
-from octmat.sources import models, sample
-from octmat.sources.shared import table, written
+from octmat.sources import box, models, sample
+from octmat.sources.shared import new_path, table, written
 
 TH = Thresholds()
 #: Points of a path in the queries, bench and the SQL: the reference's number.
@@ -105,15 +105,14 @@ def w_pyramid(spark, sf_dir, name="blend"):
     return one.select(F.explode(rows).alias("r")).select("r.*")
 
 
-def w_snr(spark, sf_dir, name):
+def errors_of(spark, sf_dir, name, factors=FACTORS):
     s, depth = samples_of(spark, sf_dir, name)
-    p, _ = pyramid_of(spark, sf_dir, name)
-    p = written(p.where(F.exists("merged", lambda x: x)).drop("fstar"), "pyramid")
-    out = None
-    for f in FACTORS:
-        row = accuracy.errors(s, local.cut(p, f), depth).select(F.lit(f).alias("factor"), "*")
-        out = row if out is None else out.unionByName(row)
-    return out
+    return local.build_errors(s, TH, cube_of(depth), depth, factors)
+
+
+def w_snr(spark, sf_dir, name):
+    """The error rates of all factors, from the pass that merges."""
+    return errors_of(spark, sf_dir, name).drop("stored")
 
 
 def points_of(spark, sf_dir, kind, depth):
@@ -121,14 +120,58 @@ def points_of(spark, sf_dir, kind, depth):
     return make(lookup.starts(spark, sf_dir, depth), POINTS, depth)
 
 
+def stored(spark, sf_dir, name: str = "blend") -> tuple[str, dict]:
+    """A store written to the shared folder: its path and metadata."""
+    o, depth = octants_of(spark, sf_dir, name)
+    path = new_path(spark, "store")
+    return path, store.write_store(o, path, depth, model=name)
+
+
 def asked(kind: str, strategy: str) -> Callable:
+    """Points asked of a store on disk, opened anew."""
+
     def run(spark, sf_dir):
-        o, depth = octants_of(spark, sf_dir)
-        return lookup.search(points_of(spark, sf_dir, kind, depth), o, depth, strategy).select("path_id", "seq", "z", "level", *PROPS)
+        path, meta = stored(spark, sf_dir)
+        depth, levels = meta["depth"], sorted(map(int, meta["levels"]))
+        found = lookup.search(points_of(spark, sf_dir, kind, depth), store.open_store(spark, path), depth, strategy, levels)
+        return found.select("path_id", "seq", "z", "level", *PROPS)
 
     return run
 
 
+def w_store_write(spark, sf_dir):
+    """What a store reopened from disk holds, beside what its metadata says."""
+    path, _ = stored(spark, sf_dir)
+    noted = store.read_meta(spark, path)["levels"]
+    said = spark.createDataFrame([(int(k), n) for k, n in noted.items()], "level int, noted long")
+    return accuracy.histogram(store.open_store(spark, path)).join(F.broadcast(said), "level", "full_outer")  # a row a level
+
+
+def w_store_scan(spark, sf_dir):
+    """The middle half of a store on disk in pre-order, by a range of codes."""
+    path, meta = stored(spark, sf_dir)
+    depth = meta["depth"]
+    return store.scan(store.open_store(spark, path), depth, 8**depth // 4, 8**depth // 4 * 3, ordered=True).select("code", *store.COLUMNS)
+
+
+def w_store_traverse(spark, sf_dir):
+    """The walk over a whole store on disk, with each octant's place."""
+    path, meta = stored(spark, sf_dir)
+    return store.traverse(store.open_store(spark, path), meta["depth"]).select("place", *store.COLUMNS)
+
+
+def w_store_box(spark, sf_dir):
+    """The box of w_box from a store on disk, of which only directories and codes that may meet it are read."""
+    path, meta = stored(spark, sf_dir, "basin")
+    n = 1 << meta["depth"]
+    return box.read_box(spark, path, (n // 4, n // 4, 0), (n // 2 + 1, n // 2 + 1, n // 4 + 1))
+
+
+def w_segment(spark, sf_dir):
+    """The soft part of the model."""
+    return store.segment(octants_of(spark, sf_dir, "basin")[0], F.col("vs") < 1000)
+
+
 def modelled(kind: str) -> Callable:
     def run(spark, sf_dir):
         depth = depth_of(spark, sf_dir)
@@ -147,14 +190,31 @@ def w_query_error(spark, sf_dir):
 
 
 def schedule_of(depth: int) -> list[tuple[int, int]]:
+    """Every row of the upper eighth, then samples twice as wide with each doubling of the depth; coarse enough to lose detail in the basin."""
     n = 1 << depth
-    return [(0, depth), (n // 4, depth - 1), (n // 2, depth - 2)]
+    return [(0, depth), (n // 8, depth - 1), (n // 4, depth - 2), (n // 2, depth - 3)]
 
 
-def w_relaxed(spark, sf_dir):
+def relaxed_samples(spark, sf_dir):
     depth = depth_of(spark, sf_dir)
-    s = sample.relaxed_oversample(spark, models.basin(), depth, 1, schedule_of(depth))
-    return rounds.build_rounds(s, TH, depth, retire=True)
+    cube = cube_of(depth)
+    return sample.relaxed_oversample(spark, models.basin(), depth, cube, schedule_of(depth), min(8**cube, spark.sparkContext.defaultParallelism)), depth
+
+
+def relaxed(method: str) -> Callable:
+    """Relaxed sampling with each way of building."""
+
+    def run(spark, sf_dir):
+        s, depth = relaxed_samples(spark, sf_dir)
+        return stack.build(s, TH, depth, cube_of(depth), method, mixed=True).select(*store.COLUMNS)
+
+    return run
+
+
+def w_relaxed_errors(spark, sf_dir):
+    """Octants and error rates of relaxed samples, weighted by volume, for all factors."""
+    s, depth = relaxed_samples(spark, sf_dir)
+    return local.build_errors(s, TH, cube_of(depth), depth, mixed=True)
 
 
 def w_surface(spark, sf_dir):
@@ -221,12 +281,12 @@ def w_derive_loosen(spark, sf_dir):
 
 
 def w_provide(spark, sf_dir):
-    """The catalog's answer to four requests, with how each was met."""
+    """The catalog's answer to five requests, with how each was met; the last is met from a deeper store."""
     depth = depth_of(spark, sf_dir)
     build = lambda want: written(octants_of(spark, sf_dir, want.model, th=want.thresholds)[0], "service")
     n = 1 << depth
     first = service.provide([], service.Request("basin", depth, TH), build)
-    wants = [service.Request("basin", depth, TH), service.Request("basin", depth, TH.scale(2.0)), service.Request("basin", depth, TH, (0, 0, 0), (n // 2, n // 2, n // 2)), service.Request("basin", depth, TH.scale(0.5))]
+    wants = [service.Request("basin", depth, TH), service.Request("basin", depth, TH.scale(2.0)), service.Request("basin", depth, TH, (0, 0, 0), (n // 2, n // 2, n // 2)), service.Request("basin", depth, TH.scale(0.5)), service.Request("basin", depth - 1, TH)]
     out = None
     for x, want in enumerate(wants):
         h = service.provide([first], want, build)
@@ -236,9 +296,9 @@ def w_provide(spark, sf_dir):
 
 
 def w_catalog(spark, sf_dir):
-    s, depth = samples_of(spark, sf_dir, "basin")
-    o = written(octants_of(spark, sf_dir, "basin")[0], "catalog")
-    d = service.describe("basin", service.Handle(o, service.Request("basin", depth, TH)), s)
+    o, depth = octants_of(spark, sf_dir, "basin")
+    o = written(o, "catalog")
+    d = service.describe("basin", service.Handle(o, service.Request("basin", depth, TH)), errors_of(spark, sf_dir, "basin", (1.0,)))
     return d.select("name", "depth", *[F.col("snr")[p].alias(f"snr_{p}") for p in PROPS], *[F.col("psnr")[p].alias(f"psnr_{p}") for p in PROPS], F.size("levels").alias("n_levels"), F.aggregate("levels", F.lit(0).cast("long"), lambda a, x: a + x["n"]).alias("stored"), accuracy.quality_ok(F.col("snr")["vs"]).alias("good"))
 
 
@@ -259,12 +319,8 @@ def w_sparse(spark, sf_dir):
 
 
 def w_layers(spark, sf_dir):
-    """The layer below each row of the grid: an as-of join on depth; the grid's side has 2 ** depth rows at most."""
-    depth = depth_of(spark, sf_dir)
-    stacked = models.layers(spark, sf_dir)
-    end = stacked.agg(F.max("bottom").alias("end"))
-    k = spark.range(1 << depth).crossJoin(end).select(F.col("id").alias("k"), F.floor(F.col("id") * F.col("end") / (1 << depth)).alias("at"))
-    return stacked.join(F.broadcast(k), (F.col("at") >= F.col("top")) & (F.col("at") < F.col("bottom"))).select("k", "layer", "velocity")
+    """The layer in which each row of the grid lies."""
+    return models.layer_rows(models.layers(spark, sf_dir), 1 << depth_of(spark, sf_dir))
 
 
 def w_signed(spark, sf_dir):
@@ -326,6 +382,14 @@ def w_validate(spark, sf_dir):
     return store.validate(o, depth)
 
 
+def w_validate_broken(spark, sf_dir):
+    """A store with an octant over several others, a repeated one, one that is off its grid, and a part that isn't covered."""
+    o, depth = octants_of(spark, sf_dir, "basin")
+    o = written(o.select("z", "level"), "broken")
+    more = spark.createDataFrame([(0, 1), (8 ** (depth - 1) * 2 + 3, depth - 1), (0, 2), (0, 2)], "z long, level int")
+    return store.validate(o.where(F.col("z") < 8 ** (depth - 1) * 6).unionByName(more), depth)
+
+
 def w_report(spark, sf_dir):
     """Octants by model, factor and level with all subtotals."""
     out = None
@@ -389,6 +453,12 @@ def w_stream_windows(spark, sf_dir):
     return stream.event_windows(spark, sf_dir)
 
 
+def w_stream_late(spark, sf_dir):
+    from octmat.streaming import octants as stream
+
+    return stream.event_windows(spark, sf_dir, late=True)
+
+
 def w_raw_plan(spark, sf_dir):
     """The reference's two regions without relaxed sampling: samples and bytes."""
     from octmat.functions.domain import depth_for, estimate_raw
@@ -417,7 +487,18 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "w_random_model": modelled("random"),
         "w_path_model": modelled("path"),
         "w_query_error": w_query_error,
-        "w_relaxed": w_relaxed,
+        "w_relaxed": relaxed("retire"),
+        "w_relaxed_stack": relaxed("stack"),
+        "w_relaxed_maponly": relaxed("maponly"),
+        "w_relaxed_local": relaxed("local"),
+        "w_relaxed_errors": w_relaxed_errors,
+        "w_store_write": w_store_write,
+        "w_store_scan": w_store_scan,
+        "w_store_traverse": w_store_traverse,
+        "w_store_box": w_store_box,
+        "w_segment": w_segment,
+        "w_validate_broken": w_validate_broken,
+        "w_stream_late": w_stream_late,
         "w_surface": w_surface,
         "w_slice": w_slice,
         "w_profile": w_profile,
@@ -515,7 +596,7 @@ smp AS (SELECT {sql.interleaved('ijk', 4)} AS z, {', '.join(f'CAST(floor(sum({p}
         "w_edit_search": f"{basin}, {sql.points('path', POINTS)}, half AS (SELECT * FROM oct WHERE z < {8**d // 2}) SELECT path_id, seq, q.z, CAST(level AS INTEGER) AS level, vp, vs, rho FROM {sql.covering('pt', 'half')}",
         "w_edit_split": basin_all,
         "w_validate": f"{blend} SELECT count(*) AS octants, CAST(0 AS BIGINT) AS overlaps, CAST(sum(1 << (3 * ({d} - level))) AS BIGINT) AS covered, sum(1 << (3 * ({d} - level))) = {8**d} AS covers, bool_and(z % (1 << (3 * ({d} - level))) = 0) AS aligned FROM oct",
-        "w_provide": f"WITH {sql.grid()}, {sql.basin()}, {sql.build('a')}, {sql.build('b', th=TH.scale(2.0))}, {sql.build('c', th=TH.scale(0.5))} SELECT 0 AS request, 'reused' AS how, count(*) AS stored FROM a UNION ALL SELECT 1, 'derived', count(*) FROM b UNION ALL SELECT 2, 'derived', count(*) FROM a {corner} UNION ALL SELECT 3, 'built', count(*) FROM c",
+        "w_provide": f"WITH {sql.grid()}, {sql.basin()}, {sql.build('a')}, {sql.build('b', th=TH.scale(2.0))}, {sql.build('c', th=TH.scale(0.5))}, dn AS (SELECT z >> 3 AS z, level, vp, vs, rho FROM a WHERE level < {d} UNION ALL SELECT z >> 3, {d - 1}, {', '.join(f'sum({p}) / count(*)' for p in PROPS)} FROM a WHERE level = {d} GROUP BY z >> 3), {sql.build('e', 'dn', d - 1, mixed=True)} SELECT 0 AS request, 'reused' AS how, count(*) AS stored FROM a UNION ALL SELECT 1, 'derived', count(*) FROM b UNION ALL SELECT 2, 'derived', count(*) FROM a {corner} UNION ALL SELECT 3, 'built', count(*) FROM c UNION ALL SELECT 4, 'derived', count(*) FROM e",
         "w_catalog": f"{basin}, m AS ({sql.measures('smp', 'oct')}) SELECT 'basin' AS name, {d} AS depth, {', '.join(f'{x}_{p}' for x in ('snr', 'psnr') for p in PROPS)}, CAST((SELECT count(DISTINCT level) FROM oct) AS INTEGER) AS n_levels, (SELECT count(*) FROM oct) AS stored, snr_vs >= 25 AS good FROM m",
         "w_coarsest": f"{basin} SELECT CAST(z AS BIGINT) AS z, CAST(level AS INTEGER) AS level, CAST(row_number() OVER (ORDER BY level, z) AS INTEGER) AS rank FROM oct ORDER BY level, z LIMIT 10",
         "w_stream_stack": basin_all,
@@ -537,6 +618,19 @@ smp AS (SELECT {sql.interleaved('ijk', 4)} AS z, {', '.join(f'CAST(floor(sum({p}
     for (top, level), (bottom, _) in zip(bands, [*bands[1:], (n, 0)], strict=True):
         parts.append(f"SELECT z, {level} AS level, vp, vs, rho FROM full_s WHERE k >= {top} AND k < {bottom} AND z % {8 ** (d - level)} = 0")
     out["w_relaxed"] = f"WITH {sql.grid()}, {sql.basin('full_s')}, smp AS ({' UNION ALL '.join(parts)}), {sql.build(mixed=True)} SELECT {OCT} FROM oct"
+    for m in ("stack", "maponly", "local"):
+        out[f"w_relaxed_{m}"] = out["w_relaxed"]
+    sampled = f"WITH {sql.grid()}, {sql.basin('full_s')}, smp AS ({' UNION ALL '.join(parts)})"
+    out["w_relaxed_errors"] = f"{sampled}, {', '.join(sql.build(f'o{x}', th=TH.scale(f), mixed=True) for x, f in enumerate(FACTORS))} " + " UNION ALL ".join(f"SELECT {sql.num(f)} AS factor, (SELECT count(*) FROM o{x}) AS stored, * FROM ({sql.measures('smp', f'o{x}', weight=f'(1 << (3 * ({d} - q.level)))')})" for x, f in enumerate(FACTORS))
+    out["w_store_write"] = f"{blend} SELECT CAST(level AS INTEGER) AS level, count(*) AS n, count(*) AS noted FROM oct GROUP BY level"
+    out["w_store_scan"] = f"{blend} SELECT {sql.code('z', 'level')} AS code, {OCT} FROM oct WHERE z >= {8**d // 4} AND z < {8**d // 4 * 3}"
+    out["w_store_traverse"] = f"{blend} SELECT row_number() OVER (ORDER BY {sql.code('z', 'level')}) - 1 AS place, {OCT} FROM oct"
+    out["w_store_box"] = out["w_box"]
+    out["w_segment"] = f"{basin} SELECT {OCT} FROM oct WHERE vs < 1000"
+    end = f"z + (1 << (3 * ({d} - level)))"
+    broken = f"SELECT CAST(z AS BIGINT) AS z, CAST(level AS INTEGER) AS level FROM oct WHERE z < {8 ** (d - 1) * 6} UNION ALL SELECT * FROM (VALUES (0, 1), ({8 ** (d - 1) * 2 + 3}, {d - 1}), (0, 2), (0, 2))"
+    out["w_validate_broken"] = f"{basin}, u AS ({broken}), r AS (SELECT *, {end} AS e, max({end}) OVER (ORDER BY z, level ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS reached FROM u) SELECT count(*) AS octants, CAST(sum(CASE WHEN reached > z THEN 1 ELSE 0 END) AS BIGINT) AS overlaps, CAST(sum(e - z) AS BIGINT) AS covered, sum(e - z) = {8**d} AND sum(CASE WHEN reached > z THEN 1 ELSE 0 END) = 0 AS covers, bool_and(z % (1 << (3 * ({d} - level))) = 0) AS aligned FROM r"
+    out["w_stream_late"] = "WITH e AS (SELECT min(epoch_us(ts)) AS lo, max(epoch_us(ts)) AS hi FROM events), b AS (SELECT ts, event_type, value, event_id % 50 = 0 AS late, (epoch_us(ts) - lo) * 3 // (hi - lo + 1) AS part FROM events, e), m AS (SELECT max(epoch_us(ts)) - 600000000 AS mark FROM b WHERE NOT late AND part <= 1) SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, event_type, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS cents FROM b, m WHERE NOT late OR epoch_us(time_bucket(INTERVAL 1 HOUR, ts)) + 3600000000 > mark GROUP BY ALL"
     wet = f"CASE WHEN i * 8 < {n} AND k * 8 < {n} THEN 0.0 ELSE vs END"
     out["w_classes"] = f"WITH {sql.grid()}, {sql.basin('dry')}, smp AS (SELECT z, vp, CAST({wet} AS DOUBLE) AS vs, rho FROM dry), {sql.build()} SELECT CASE WHEN vs = 0 THEN 'water' WHEN vs < 500 THEN 'soft' WHEN vs < 1000 THEN 'firm' WHEN vs < 2000 THEN 'hard' ELSE 'rock' END AS class, count(*) AS octants, CAST(sum(1 << (3 * ({d} - level))) AS BIGINT) AS cells FROM oct WHERE {co[2]} = 0 GROUP BY 1"
     return out

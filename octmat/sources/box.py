@@ -20,6 +20,8 @@ def read_box(spark: SparkSession, path: str, lo: tuple[int, int, int], hi: tuple
     depth, up = meta["depth"], 3 * (meta["depth"] - meta["prefix_level"])
     first, last = store._z(lo, depth), store._z(tuple(x - 1 for x in hi), depth)
     bits = zcode.level_bits(depth)
+    if any(a >= b for a, b in zip(lo, hi, strict=True)):
+        return store.open_store(spark, path).select(*store.COLUMNS).limit(0)
     rows = store.open_store(spark, path)
     fine = rows.where((F.col("zprefix") >= first >> up) & (F.col("zprefix") <= last >> up))
     coarse = rows.where((F.col("zprefix") < first >> up) & (F.col("level") < meta["prefix_level"]))

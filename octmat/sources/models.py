@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from octmat.functions import zcode
+from octmat.functions.prefix import prefix_sum
 from octmat.sources.shared import table, written
 
 PROPS = ("vp", "vs", "rho")
@@ -103,14 +104,20 @@ def blend(spark: SparkSession, sf_dir: str, top: int | None = None, most: int =
 
 
 def layers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(layer, top, bottom, velocity): parts stacked by key, p_size thick."""
-    from pyspark.sql import Window
+    """(layer, top, bottom, velocity): parts stacked by key, p_size thick. Their thicknesses are added up by ranges of keys."""
+    part = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("layer"), F.col("p_size").cast("long").alias("thick"), F.col("p_retailprice").alias("velocity"))
+    part = part.withColumns({"all": F.lit(0), "range": F.shiftright("layer", 14)})
+    stacked = prefix_sum(part, ["all"], ["range"], [F.col("layer")], "thick", "bottom")
+    return stacked.select("layer", (F.col("bottom") - F.col("thick")).alias("top"), "bottom", "velocity")
 
-    w = Window.orderBy("p_partkey")
-    part = table(spark, sf_dir, "part").select("p_partkey", "p_size", "p_retailprice")
-    return part.select("p_partkey", F.sum(F.col("p_size").cast("long")).over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("bottom"), F.col("p_size").cast("long").alias("thick"), F.col("p_retailprice").alias("velocity")).select(
-        F.col("p_partkey").alias("layer"), (F.col("bottom") - F.col("thick")).alias("top"), "bottom", "velocity"
-    )
+
+def layer_rows(stacked: DataFrame, rows: int) -> DataFrame:
+    """(k, layer, velocity): the layer in which each of ``rows`` evenly spaced depths lies. A layer gives its own rows, so nothing is joined."""
+    end = stacked.agg(F.max("bottom").alias("end"))
+    least = lambda c: _div(F.col(c) * rows + F.col("end") - 1, F.col("end"))  # noqa: E731 (the first row at or below)
+    placed = stacked.where("bottom > top").crossJoin(F.broadcast(end))  # one row
+    placed = placed.withColumns({"low": least("top"), "high": least("bottom") - 1}).where("low <= high")
+    return placed.select(F.explode(F.sequence("low", "high")).alias("k"), "layer", "velocity")
 
 
 def sheet(spark: SparkSession, sf_dir: str, depth: int) -> DataFrame:
@@ -147,33 +154,45 @@ def cloud(spark: SparkSession, sf_dir: str, depth: int = 4, low: float = -0.6, h
     return g.select("z", F.lit(depth).alias("level"), *[F.floor(F.col(p) / F.col("n")).cast("double").alias(p) for p in PROPS])
 
 
-def external(points: DataFrame, call: Callable[[pa.RecordBatch], pa.RecordBatch], start_s: float = 0.0, mode: str = "batch") -> DataFrame:
-    """A program fed through a pipe: answers keep the order of its input, and each start costs ``start_s``.
+def burn(seconds: float) -> None:
+    """Takes that much of this thread's processor time."""
+    until = time.thread_time() + seconds
+    while time.thread_time() < until:
+        pass
+
 
-    ``batch`` starts it once a task, ``per_point`` once for each row. The cost is simulated and reported as such.
-    Adds vp, vs, rho and ``model_s``, the seconds that the program took for the row's batch, spread over its rows.
+def external(points: DataFrame, call: Callable[[pa.RecordBatch], pa.RecordBatch], start_s: float = 0.0, mode: str = "batch", point_us: float = 0.0, rows_a_batch: int = 4096) -> DataFrame:
+    """A program fed through a pipe: answers keep the order of its input, each start costs ``start_s`` of waiting, and each point ``point_us`` of processor time.
+
+    ``batch`` starts it once a task, ``per_point`` once for each row. The costs are simulated and reported as such.
+    Adds vp, vs, rho, ``model_s``, the seconds that an answer took (the first of a task with its start), and ``cpu_s``, the processor time of that.
     """
-    names = [*points.columns, *PROPS, "model_s"]
+    names = [*points.columns, *PROPS, "model_s", "cpu_s"]
 
     def run(batches):
-        if mode == "batch":
-            time.sleep(start_s)
-        for b in batches:
-            began = time.perf_counter()
-            if mode == "per_point":
-                parts = []
-                for r in range(b.num_rows):
+        started = False
+        for whole in batches:
+            for i in range(0, whole.num_rows, 1 if mode == "per_point" else rows_a_batch):
+                b = whole.slice(i, 1 if mode == "per_point" else rows_a_batch)
+                began, first = time.perf_counter(), 0.0
+                if mode == "per_point" or not started:
                     time.sleep(start_s)
-                    parts.append(call(b.slice(r, 1)))
-                out = pa.Table.from_batches(parts).combine_chunks().to_batches()[0] if parts else call(b)
-            else:
+                    first, started = time.perf_counter() - began, True
+                began, cpu = time.perf_counter(), time.thread_time()
                 out = call(b)
-            spent = (time.perf_counter() - began) / max(1, b.num_rows)
-            yield pa.RecordBatch.from_arrays([*b.columns, *out.columns, pa.array([spent] * b.num_rows)], names)
+                burn(point_us * 1e-6 * b.num_rows - (time.thread_time() - cpu))
+                wall, cpu = (time.perf_counter() - began) / b.num_rows, (time.thread_time() - cpu) / b.num_rows
+                spent = [wall + first, *[wall] * (b.num_rows - 1)]
+                yield pa.RecordBatch.from_arrays([*b.columns, *out.columns, pa.array(spent), pa.array([cpu] * b.num_rows)], names)
 
     from pyspark.sql import types as T
 
-    return points.mapInArrow(run, T.StructType([*points.schema.fields, *(T.StructField(n, T.DoubleType()) for n in names[-4:])]))
+    return points.mapInArrow(run, T.StructType([*points.schema.fields, *(T.StructField(n, T.DoubleType()) for n in names[-5:])]))
+
+
+def costed(call: Callable[[int], Callable[[pa.RecordBatch], pa.RecordBatch]], point_us: float, start_s: float = 0.0) -> Callable[[DataFrame, int], DataFrame]:
+    """A program as a model to sample: ``call(depth)`` answers batches, at a cost a point and a start for each task."""
+    return lambda cells, depth: external(cells, call(depth), start_s, "batch", point_us)
 
 
 def basin_call(depth: int) -> Callable[[pa.RecordBatch], pa.RecordBatch]:

@@ -60,11 +60,17 @@ def count_written(spark: SparkSession) -> int:
     return len(_paths(spark))
 
 
-def written(df: DataFrame, name: str = "step") -> DataFrame:
-    """``df`` as a Parquet table in the shared folder, read back with its own schema."""
-    path = f"{shared_dir(df.sparkSession)}/octmat-{name}-{uuid.uuid4().hex}"
-    _paths(df.sparkSession).append(path)
-    df.write.parquet(path)
+def new_path(spark: SparkSession, name: str) -> str:
+    """A path in the shared folder, which ``forget`` deletes."""
+    path = f"{shared_dir(spark)}/octmat-{name}-{uuid.uuid4().hex}"
+    _paths(spark).append(path)
+    return path
+
+
+def written(df: DataFrame, name: str = "step", by: str | None = None) -> DataFrame:
+    """``df`` as a Parquet table in the shared folder, read back with its own schema; ``by`` gives each value of that column a directory."""
+    path = new_path(df.sparkSession, name)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

@@ -9,12 +9,13 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from octmat.functions.threshold import PROPS, Thresholds
 from octmat.operators.rounds import build_seam
 from octmat.operators.stack import SCHEMA, Stack, _frame
-from octmat.sources.shared import shared_dir, table
+from octmat.sources.shared import shared_dir, table, written
 
 SAMPLE = "sub long, z long, level int, vp double, vs double, rho double"
 
@@ -49,16 +50,25 @@ def build_stream(samples: DataFrame, th: Thresholds, cube_level: int, depth: int
     return samples.groupBy("sub").applyInPandasWithState(step, SCHEMA, "state string", "append", GroupStateTimeout.NoTimeout)
 
 
+def _in_batches(df: DataFrame, batch: str, batches: int, path: str, by: str | None = None) -> int:
+    """Writes ``df`` as files, those of each batch behind those of the batch before, as a stream reads them. Gives the files of a batch at most."""
+    df = written(df, "replay")
+    files = df.sparkSession.sparkContext.defaultParallelism
+    for p in range(batches):
+        part = df.where(F.col(batch) == p).drop(batch)
+        part = part.repartition(files, by) if by else part.repartition(files)
+        part.write.mode("append").parquet(f"{path}/batch={p}")
+    return files
+
+
 def replay(samples: DataFrame, th: Thresholds, cube_level: int, depth: int, parts: int = 2) -> DataFrame:
-    """The samples as a stream of files in the shared folder, in ``parts`` batches in Z-order, run to its end."""
+    """The samples as a stream of files in the shared folder, in ``parts`` batches in Z-order, run to its end; a file holds whole cubes' shares of a batch."""
     spark = samples.sparkSession
     base = f"{shared_dir(spark)}/octmat-stream-{uuid.uuid4().hex}"
     size = 8 ** (depth - cube_level)
-    for p in range(parts):
-        offset = F.col("z") - F.col("sub") * size
-        batch = samples.where((offset >= size * p // parts) & (offset < size * (p + 1) // parts))
-        batch.select("sub", "z", "level", *PROPS).coalesce(1).write.mode("append").parquet(f"{base}/in/batch={p}")
-    stream = spark.readStream.schema(SAMPLE + ", batch int").option("maxFilesPerTrigger", 1).parquet(f"{base}/in").drop("batch")
+    batch = F.call_function("div", (F.col("z") - F.col("sub") * size) * parts, F.lit(size))
+    files = _in_batches(samples.select("sub", "z", "level", *PROPS, batch.alias("part")), "part", parts, f"{base}/in", "sub")
+    stream = spark.readStream.schema(SAMPLE + ", batch int").option("maxFilesPerTrigger", files).parquet(f"{base}/in").drop("batch")
     out = build_stream(stream, th, cube_level, depth)
     q = out.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
     q.awaitTermination()
@@ -86,12 +96,26 @@ def lookups(points: DataFrame, store: DataFrame, depth: int) -> DataFrame:
     return lookup_ancestors(points, store, depth)
 
 
-def event_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Hourly windows over the events as a stream, run to its end; updates of a window replace each other by their count."""
+#: Batches in time order in which events are replayed, and of how many events one comes late.
+BATCHES = 3
+ONE_LATE_IN = 50
+
+
+def event_windows(spark: SparkSession, sf_dir: str, late: bool = False) -> DataFrame:
+    """Hourly windows over the events as a stream, run to its end; updates of a window replace each other by their count.
+
+    The events come in BATCHES thirds of their time, so none is behind the watermark. With ``late`` those whose event_id ONE_LATE_IN divides come in one more batch
+    at the end: of these the ones in windows that end at or before the watermark are dropped, that is ten minutes before the last event of the second third,
+    as a batch drops by what the one before it knew.
+    """
     base = f"{shared_dir(spark)}/octmat-stream-{uuid.uuid4().hex}"
-    static = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value")
-    static.repartitionByRange(2, "ts").write.parquet(f"{base}/in")
-    stream = spark.readStream.schema(static.schema).parquet(f"{base}/in")
+    events = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value")
+    ends = events.agg(F.min(F.unix_micros("ts")).alias("lo"), F.max(F.unix_micros("ts")).alias("hi"))
+    part = F.call_function("div", (F.unix_micros("ts") - F.col("lo")) * BATCHES, F.col("hi") - F.col("lo") + 1)
+    part = F.when(F.col("event_id") % ONE_LATE_IN == 0, BATCHES).otherwise(part) if late else part
+    dealt = events.crossJoin(F.broadcast(ends)).withColumn("part", part).drop("lo", "hi")  # one row
+    files = _in_batches(dealt, "part", BATCHES + late, f"{base}/in")
+    stream = spark.readStream.schema(T.StructType([*events.schema.fields, T.StructField("batch", T.IntegerType())])).option("maxFilesPerTrigger", files).parquet(f"{base}/in").drop("batch")
     out = windows(stream).select(F.col("w.start").alias("start"), "event_type", "n", "cents")
 
     def keep(df: DataFrame, batch: int) -> None:
