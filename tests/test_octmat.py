@@ -25,6 +25,9 @@ def basin(spark):
     return sample.oversample(spark, models.basin(), 4, 1, parts=4).cache()
 
 
+SCHEDULE = [(0, 4), (2, 3), (4, 2), (8, 1)]
+
+
 @pytest.fixture(scope="module")
 def octants(spark, basin):
     return stack.build(basin, TH, 4, 1, "stack").cache()
@@ -253,6 +256,55 @@ def test_store_as_data_source(spark, octants, tmp_path, lo, hi):
     assert read.option("lo", "3,3,3").option("hi", "3,4,4").load(path).count() == 0  # no cells in the box
 
 
+def test_store_is_made_once(spark, octants, tmp_path):
+    """Writing asks the octants once, however many ranges and counts it needs, and a box reads few files."""
+    calls = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            calls.add(b.num_rows)
+            yield b
+
+    path = str(tmp_path / "store")
+    note = store.write_store(octants.mapInArrow(counted, octants.schema), path, 4, files=8)
+    assert calls.value == octants.count() == sum(note["levels"].values()) and note["prefix_level"] == 1
+    store.write_store(octants, path, 4, prefix_level=2, files=8)
+    read = box.read_box(spark, path, (12, 12, 0), (14, 14, 2))
+    files = lambda df: {r[0] for r in df.select(F.col("_metadata.file_path")).distinct().collect()}
+    everything = store.open_store(spark, path)
+    assert 0 < len(files(everything.where(F.col("zprefix") == 54))) < len(files(everything)) / 4
+    assert rows(read) == rows(store.box(octants, (12, 12, 0), (14, 14, 2), 4))
+    plan = read._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [isnotnull(zprefix" in plan
+    assert "GreaterThanOrEqual(z," in store.box(everything, (12, 12, 0), (14, 14, 2), 4)._jdf.queryExecution().executedPlan().toString()
+    walk = store.traverse(everything, 4).orderBy("place").collect()
+    assert [r.place for r in walk] == list(range(octants.count())) and all(a.code < b.code for a, b in zip(walk, walk[1:], strict=False))
+    assert store.segment(everything, F.col("vs") < 1000).count() == octants.where("vs < 1000").count()
+
+
+@pytest.mark.parametrize("block", [None, 0, 1, 2])
+def test_validate_broken_stores(spark, octants, block):
+    """An octant over others counts each of these, whatever block they stand in."""
+    at = lambda *x: store.validate(spark.createDataFrame(list(x), "z long, level int"), 4, block_level=block).first()
+    leaves = [(0, 4), (9, 4), (4000, 4)]
+    one = at((0, 0), *leaves)
+    assert (one.overlaps, one.covered, one.covers) == (3, 4099, False)
+    assert at((0, 1), (8, 3), (16, 4), (17, 4), (512, 1)).overlaps == 3
+    assert at((8, 3), (8, 3)).overlaps == 1 and not at((3, 3), (64, 4)).aligned
+    assert at(*leaves).overlaps == 0 and not at(*leaves).covers
+    whole = store.validate(octants, 4, block_level=block).first()
+    assert whole.covers and whole.overlaps == 0
+    twice = store.validate(octants.unionByName(octants), 4, block_level=block).first()
+    assert twice.overlaps == octants.count() and not twice.covers
+    none = store.validate(octants.limit(0), 4, block_level=block).first()
+    assert (none.octants, none.overlaps, none.covers, none.aligned) == (0, 0, False, True)
+
+
+def test_prefixes_follow_the_store(octants):
+    assert [store.prefix_for(n, 13, 10_000) for n in (0, 80_000, 80_001, 10**9)] == [1, 1, 2, 6]
+    assert store.prefix_for(10**12, 3, 8) == 3
+
+
 def test_boxes(octants):
     n = 16
     assert rows(store.box(octants, (0, 0, 0), (n, n, n), 4)) == rows(octants)
@@ -276,7 +328,13 @@ def test_service(spark, basin, octants):
     assert part.how == "derived" and cells == 216
     assert service.provide([first], service.Request("basin", 4, TH.scale(0.5)), build).how == "built"
     assert len(built) == 2
-    d = service.describe("b", first, basin).first()
+    flat = service.provide([first], service.Request("basin", 3, TH), build)
+    v = store.validate(flat.octants, 3).first()
+    assert flat.how == "derived" and not flat.exact and v.covers and len(built) == 2
+    volume = zcode.cells(F.col("level"), 3)
+    assert math.isclose(flat.octants.agg(F.sum(F.col("vs") * volume)).first()[0] * 8, basin.agg(F.sum("vs")).first()[0])
+    assert service.provide([flat], service.Request("basin", 4, TH), build).how == "built"
+    d = service.describe("b", first, local.build_errors(basin, TH, 1, 4, (1.0,))).first()
     assert d.exact and d.snr["vs"] > 25 and sum(x.n for x in d.levels) == octants.count()
 
 
@@ -288,11 +346,86 @@ def test_external(spark):
     assert key(a) == key(b) == key(models.external(pts, models.basin_call(4), 0.001, "per_point"))
     slow = models.external(pts, models.basin_call(4), 0.005, "per_point")
     assert accuracy.latency(slow).first().mean_s > 0.004
-
-
-def test_relaxed_needs_whole_octants(spark):
+    started = accuracy.latency(models.external(pts, models.basin_call(4), 0.05)).first()
+    assert started.max_s > 0.05 > started.p50_s and started.queries == 64
+    dear = models.external(pts, models.basin_call(4), 0.0, "batch", 500.0, 8).agg(F.sum("cpu_s")).first()[0]
+    assert 0.03 < dear < 0.2
+
+
+def test_costed_model(spark, octants):
+    """A model with a cost a point gives the same octree; its processor time is summed up."""
+    cells = sample.lattice(spark, 4, 1, parts=4)
+    dear = models.costed(models.basin_call, 50.0)(cells, 4)
+    assert rows(stack.build(dear.select("sub", "z", "level", *PROPS), TH, 4, 1, "stack")) == rows(octants)
+    cpu = dear.agg(F.sum("cpu_s")).first()[0]
+    assert cpu >= 0.2
+    took = accuracy.time_build(lambda: octants, 2)
+    assert len(took["runs"]) == 2 and took["mean"] > 0
+    assert accuracy.quality_ok(F.lit(24.0)) is not None
+    good = spark.range(1).select(*[accuracy.quality_ok(F.lit(x).cast("double")) for x in (24.9, 25.0, None)]).first()
+    assert tuple(good) == (False, True, True)
+
+
+def test_moved_bytes(spark, basin):
+    """The stack moves at most a row a cube, the rounds every sample."""
+    moved = {}
+    for method in ("stack", "rounds"):
+        before = accuracy.shuffled_bytes(spark)
+        stack.build(basin, TH, 4, 1, method).write.format("noop").mode("overwrite").save()
+        moved[method] = accuracy.shuffled_bytes(spark) - before
+    assert moved["rounds"] > 20 * moved["stack"]
+
+
+@pytest.mark.parametrize("schedule", [[(0, 4), (3, 3)], [(0, 3), (8, 4)], [(1, 4)], [(0, 4), (8, 0)]])
+def test_relaxed_needs_whole_octants(spark, schedule):
     with pytest.raises(ValueError):
-        sample.relaxed_oversample(spark, models.basin(), 4, 1, [(0, 4), (3, 3)])
+        sample.relaxed_lattice(spark, 4, 1, schedule)
+
+
+def test_relaxed_lattice(spark):
+    """Every cell of a band at its level, in Z-order within cubes, and no row between cubes."""
+    df = sample.relaxed_lattice(spark, 4, 1, SCHEDULE, 4).select("sub", "z", "level", "i", "j", "k", F.spark_partition_id().alias("part")).collect()
+    want = set()
+    for (top, level), (bottom, _) in zip(SCHEDULE, [*SCHEDULE[1:], (16, 0)], strict=True):
+        edge = 1 << 4 - level
+        want |= {(i, j, k, level) for i in range(0, 16, edge) for j in range(0, 16, edge) for k in range(top, bottom, edge)}
+    assert {(r.i, r.j, r.k, r.level) for r in df} == want and len(df) == len(want)
+    assert all(a.part != b.part or (a["sub"], a.z) < (b["sub"], b.z) for a, b in zip(df, df[1:], strict=False))
+    assert all(r["sub"] == r.z >> 9 for r in df)
+
+
+def test_relaxed_builders_agree(spark, octants):
+    """Mixed levels through the rounds, the stack as blocks and row by row, and the columns; the schedule loses octants and detail."""
+    s = sample.relaxed_oversample(spark, models.basin(), 4, 1, SCHEDULE, 4).cache()
+    want = rows(rounds.build_rounds(s, TH, 4, retire=True))
+    for method in ("stack", "maponly", "local", "rounds"):
+        assert rows(stack.build(s, TH, 4, 1, method, mixed=True)) == want, method
+    assert sorted((z, level, *v) for z, level, v in stack.build_serial([(r.z, r.level, (r.vp, r.vs, r.rho)) for r in s.collect()], TH, 4)) == want
+    assert len(want) < octants.count() and want != rows(octants)
+    for plan in (stack.stack_cubes(s, TH, 1, 4, True), local.build_cubes(sample.relaxed_oversample(spark, models.basin(), 4, 1, SCHEDULE, 4), TH, 1, 4, True)):
+        assert "Exchange" not in plan._jdf.queryExecution().executedPlan().toString()
+
+
+def test_mixed_stack_takes_gaps(spark, basin):
+    """Cubes that lack cells, and cells without data, as the rounds merge them."""
+    part = basin.where("z % 7 <> 3 or z > 2000").withColumn("vs", F.when(F.col("z") != 2500, F.col("vs")))
+    assert rows(stack.build_stack(part, TH, 1, 4, mixed=True)) == rows(rounds.build_rounds(part, TH, 4, retire=True))
+
+
+@pytest.mark.parametrize("mixed", [False, True])
+def test_errors_from_the_build(spark, basin, mixed):
+    """The rates that the merging pass carries are those of stored against sampled values, without a join on ancestors."""
+    s = sample.relaxed_oversample(spark, models.basin(), 4, 1, SCHEDULE, 4).cache() if mixed else basin
+    built = local.build_errors(s, TH, 1, 4, mixed=mixed)
+    assert "Join" not in built._jdf.queryExecution().executedPlan().toString()
+    got = {r.factor: r.asDict() for r in built.collect()}
+    assert sorted(got) == list(FACTORS)
+    for f in FACTORS:
+        o = stack.build(s, TH.scale(f), 4, 1, "stack", mixed=mixed)
+        want = accuracy.errors(s, o, 4, "volume" if mixed else "octant").first().asDict()
+        assert got[f]["stored"] == o.count() and got[f]["samples"] == want["samples"]
+        for k, v in want.items():
+            assert got[f][k] == v or math.isclose(got[f][k], v, rel_tol=1e-6), (f, k)
 
 
 def test_stream_equals_batch(spark, basin, octants):
@@ -317,6 +450,22 @@ def test_stream_drops_late_rows(spark, tmp_path):
     assert not late  # the first hour is closed: its late row is dropped
 
 
+def test_stream_batches(spark, tmp_path):
+    """Events in time order lose nothing; late ones are dropped by the watermark of the batch before."""
+    import datetime as dt
+
+    from octmat.streaming import octants as stream
+
+    t = dt.datetime(2024, 1, 1)
+    rows_ = [(i, t + dt.timedelta(minutes=i * 6), 1, "a", 1.0) for i in range(1, 151)]  # 15 hours; 50, 100 and 150 can be late
+    spark.createDataFrame(rows_, "event_id long, ts timestamp, user_id long, event_type string, value double").write.parquet(str(tmp_path / "events.parquet"))
+    on_time = {r.start: r.n for r in stream.event_windows(spark, str(tmp_path)).collect()}
+    late = {r.start: r.n for r in stream.event_windows(spark, str(tmp_path), late=True).collect()}
+    assert sum(on_time.values()) == 150
+    # the second third ends near 10:00; its watermark closes the windows of event 50 (5:00), not those of 100 (10:00) and 150
+    assert sum(late.values()) == 149 and on_time[t + dt.timedelta(hours=5)] - late[t + dt.timedelta(hours=5)] == 1
+
+
 def test_overlay_and_sets(spark, octants, basin):
     other = stack.build(basin, TH.scale(4.0), 4, 1, "stack").cache()
     both = store.overlay(octants, other, 4)
