@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from octmat.llm.memory import freeing
 from octmat.sources.shared import table
 
 ORDER = 4
@@ -281,7 +282,7 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*b.columns, *[pa.array(c, k) for c, k in zip(zip(*said, strict=True), kinds, strict=True)]], names)
 
     made = [T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType()), T.StructField("bits_a_char", T.DoubleType()), T.StructField("accepted", T.BooleanType())]
-    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, *made]))
+    return docs.mapInArrow(freeing(run), T.StructType([*docs.schema.fields, *made]))
 
 
 def op4(spark, sf_dir):

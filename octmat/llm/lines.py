@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from octmat.llm import bloom
+from octmat.llm.memory import freeing
 from octmat.sources.shared import table, written
 
 BLANK = b" \t\n\x0b\x0c\r"
@@ -75,7 +76,7 @@ def seen_twice(docs: DataFrame, m: int, least: int, most_bytes: int) -> np.ndarr
         for parts in _hashed(batches, least):
             yield bloom.rows_of(bloom.blocks_of(parts, m, HASHES, TaskContext.get().partitionId() // 64))
 
-    return bloom.gathered(bloom.merged(docs.select("text").mapInArrow(run, bloom.SCHEMA)), m, "again", most_bytes)
+    return bloom.gathered(bloom.merged(docs.select("text").mapInArrow(freeing(run), bloom.SCHEMA)), m, "again", most_bytes)
 
 
 def seen_twice_by_slice(docs: DataFrame, lines: int, least: int, bits: int, most_bytes: int) -> DataFrame:
@@ -98,8 +99,8 @@ def seen_twice_by_slice(docs: DataFrame, lines: int, least: int, bits: int, most
             bloom.put(once, h, HASHES)
             yield pa.RecordBatch.from_arrays([pa.array(h[twice].view(np.int64))], ["hash"])
 
-    sent = docs.select("text").mapInArrow(send, "hash long, twice boolean")
-    return sent.repartition(slices, "hash").mapInArrow(run, "hash long").distinct()
+    sent = docs.select("text").mapInArrow(freeing(send), "hash long, twice boolean")
+    return sent.repartition(slices, "hash").mapInArrow(freeing(run), "hash long").distinct()
 
 
 def suspects(docs: DataFrame, lines: int, min_docs: int, least: int, bits: int, most_bytes: int) -> DataFrame:
@@ -126,7 +127,7 @@ def suspects(docs: DataFrame, lines: int, min_docs: int, least: int, bits: int,
                         ids.append(doc), at.append(i), found.append(k), marks.append(x)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(at, pa.int32()), pa.array(found, pa.binary()), pa.array(marks, pa.int64())], ["doc_id", "pos", "key", "hash"])
 
-    out = docs.select("text", F.col("doc_id").cast("long")).mapInArrow(look, "doc_id long, pos int, key binary, hash long")
+    out = docs.select("text", F.col("doc_id").cast("long")).mapInArrow(freeing(look), "doc_id long, pos int, key binary, hash long")
     if small or min_docs < 2:
         return out.drop("hash")
     again = written(seen_twice_by_slice(docs, lines, least, bits, max(most_bytes, bloom.BLOCK_BITS // 8)), "again")
@@ -171,7 +172,7 @@ def drop_repeated_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1,
                 columns[at] = pa.array(out, pa.binary()).cast(pa.string())
                 yield pa.RecordBatch.from_arrays(columns, [*names, *MADE])
 
-    return docs.mapInArrow(drop, schema)
+    return docs.mapInArrow(freeing(drop), schema)
 
 
 def _drop_by_join(docs: DataFrame, dropped: DataFrame, least: int, keep: str) -> DataFrame:

@@ -20,6 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from octmat.llm.graph import components
+from octmat.llm.memory import free, freeing
 from octmat.sources.shared import table, written
 
 WORDS = 5
@@ -111,7 +112,7 @@ def shingled(docs: DataFrame) -> DataFrame:
                 sizes = pa.array([len(s) for s in sets], pa.int64())
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(keys, pa.binary()), pa.array(sigs, pa.binary()), sizes], ["doc_id", "mark", "key", "sig", "size"])
 
-    return docs.select(F.col("doc_id").cast("long"), mark().alias("mark"), "text").mapInArrow(run, "doc_id long, mark long, key binary, sig binary, size long")
+    return docs.select(F.col("doc_id").cast("long"), mark().alias("mark"), "text").mapInArrow(freeing(run), "doc_id long, mark long, key binary, sig binary, size long")
 
 
 def mark(text: str = "text") -> Column:
@@ -248,7 +249,7 @@ def _and_end(batches):
 def candidates(classes: DataFrame, runs: int) -> DataFrame:
     """(a, b): links that span the classes which met in a small bucket of any run and look similar there."""
     roots = F.array(*[F.lit(r + 1).cast("long") for r in range(runs)])
-    now = classes.select("rep", F.lit(0).cast("long").alias("path"), F.explode(roots).alias("slot"), "sig").mapInArrow(_split, "rep long, path long, slot long")
+    now = classes.select("rep", F.lit(0).cast("long").alias("path"), F.explode(roots).alias("slot"), "sig").mapInArrow(freeing(_split), "rep long, path long, slot long")
     leaves = None
     for level in range(1, LEVELS + 1):
         now = written(now, "paths")
@@ -263,10 +264,10 @@ def candidates(classes: DataFrame, runs: int) -> DataFrame:
         more = met.where("not leaf")
         if last or more.isEmpty():
             break
-        now = more.join(classes.select("rep", "sig"), "rep").select("rep", "path", "slot", "sig").mapInArrow(_split, "rep long, path long, slot long")
+        now = more.join(classes.select("rep", "sig"), "rep").select("rep", "path", "slot", "sig").mapInArrow(freeing(_split), "rep long, path long, slot long")
     rows = tiled(leaves.select("path", "rep", "n"), F.col("n") / TILE).join(classes.select("rep", "sig"), "rep")
     rows = rows.select("path", "i", "j", "b", "rep", "sig").repartition("path", "i", "j").sortWithinPartitions("path", "i", "j")
-    return rows.mapInArrow(_meet_all, "a long, b long").distinct()
+    return rows.mapInArrow(freeing(_meet_all), "a long, b long").distinct()
 
 
 def intersections(sets: list[np.ndarray]) -> np.ndarray:
@@ -301,6 +302,8 @@ def _check(keys: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
     linked = (5 * common >= 4 * (size[:, None] + size[None, :] - common)) & _pairs_mask(pdf["b"].to_numpy(), keys[1], keys[2])
     rep, parent = pdf["rep"].to_numpy(), forest(linked)
     to = np.where(parent >= 0, rep[parent], rep)
+    if len(sets) >= STEP:  # its matrices are the largest that a worker holds
+        free()
     return pd.DataFrame({"rep": rep, "n": linked @ pdf["copies"].to_numpy(), "a": rep, "b": to})
 
 
@@ -341,7 +344,7 @@ def classed(docs: DataFrame, recall: float) -> tuple[DataFrame, DataFrame]:
     blocks = F.greatest(F.col("size") / TILE, F.col("weight") / TILE_SHINGLES)
     n_members, n_tiles = members.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.greatest(F.ceil(blocks), F.lit(1))), F.lit(0))).first()
     texts = texts.join(small(members.select("rep", "key", "doc", "mark"), n_members), F.col("id").eqNullSafe(F.col("doc")) & (F.col("its") == F.col("mark")))
-    whole = texts.select("text", "key", "rep").mapInArrow(whole_sets, "rep long, shingles binary")
+    whole = texts.select("text", "key", "rep").mapInArrow(freeing(whole_sets), "rep long, shingles binary")
     tiles = tiled(members.select("root", "rep", "copies", "size", "weight"), blocks).select("root", "rep", "copies", "b", "i", "j")
     tiles = whole.join(small(tiles, n_tiles), "rep")
     checked = written(tiles.groupBy("root", "i", "j").applyInPandas(_check, "rep long, n long, a long, b long"), "checked")
